@@ -3,11 +3,14 @@
 from __future__ import annotations
 
 from catflow.llm.html_main import op7_html_main
+from catflow.llm.language import op4_language
+from catflow.llm.quality import op5_quality
+from catflow.llm.toxicity import op3_toxicity
 from catflow.llm.transport_stream import op1_transport_stream
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_transport_stream, op7_html_main)}
+    return {f.__name__: f for f in (op1_transport_stream, op3_toxicity, op4_language, op5_quality, op7_html_main)}
 
 
 def oracle_sql() -> dict[str, str]:
