@@ -3,15 +3,18 @@
 from __future__ import annotations
 
 from catflow.llm.html_main import op7_html_main
+from catflow.llm.inner_product import op10_inner_product
 from catflow.llm.language import op4_language
+from catflow.llm.mixing import ORACLE as MIXING_SQL
+from catflow.llm.mixing import op2_mixing
 from catflow.llm.quality import op5_quality
 from catflow.llm.toxicity import op3_toxicity
 from catflow.llm.transport_stream import op1_transport_stream
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_transport_stream, op3_toxicity, op4_language, op5_quality, op7_html_main)}
+    return {f.__name__: f for f in (op1_transport_stream, op2_mixing, op3_toxicity, op4_language, op5_quality, op7_html_main, op10_inner_product)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op2_mixing": MIXING_SQL}
