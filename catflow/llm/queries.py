@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from catflow.llm.html_main import op7_html_main
 from catflow.llm.inner_product import op10_inner_product
+from catflow.llm.jaccard import op8_jaccard
 from catflow.llm.language import op4_language
 from catflow.llm.lpf_dedup import op6_lpf_dedup
 from catflow.llm.mixing import ORACLE as MIXING_SQL
@@ -14,7 +15,7 @@ from catflow.llm.transport_stream import op1_transport_stream
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_transport_stream, op2_mixing, op3_toxicity, op4_language, op5_quality, op6_lpf_dedup, op7_html_main, op10_inner_product)}
+    return {f.__name__: f for f in (op1_transport_stream, op2_mixing, op3_toxicity, op4_language, op5_quality, op6_lpf_dedup, op7_html_main, op8_jaccard, op10_inner_product)}
 
 
 def oracle_sql() -> dict[str, str]:
