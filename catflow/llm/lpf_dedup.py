@@ -201,6 +201,20 @@ def _settle_equal(h, c, doc, pack):
     return h, c, doc, pack, ~later
 
 
+def _union(doc: np.ndarray, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The ranges of each document as maximal runs."""
+    if not len(doc):
+        return doc, a, b
+    order = np.lexsort((a, doc))
+    doc, a, b = doc[order], a[order], b[order]
+    nth = np.concatenate([[0], np.cumsum(doc[1:] != doc[:-1])])
+    wide = int(b.max()) + 1
+    reach = np.maximum.accumulate(b + nth * wide)
+    first = np.flatnonzero(np.concatenate([[True], a[1:] + nth[1:] * wide > reach[:-1]]))
+    last = np.append(first[1:], len(doc)) - 1
+    return doc[first], a[first], reach[last] - nth[last] * wide
+
+
 def contexts(docs: DataFrame, hot: np.ndarray) -> DataFrame:
     """h, c, doc, pack of every run (or window of a hot string), equal ones of a batch already settled as spans."""
     ship(docs.sparkSession)
@@ -226,7 +240,11 @@ def contexts(docs: DataFrame, hot: np.ndarray) -> DataFrame:
         if parts:
             h, c, doc, pack = (np.concatenate([p[i] for p in parts]).astype(np.int64) for i in range(4))
             h, c, doc, pack, keep = _settle_equal(h, c, doc, pack)
-            pack = np.where(keep, pack, pack & ~3 | SPAN_ROW)
+            start, n, _, _ = _unpack(pack[~keep])
+            d, x, y = _union(doc[~keep], start, start + n + LEAST - 1)
+            # settled spans go anywhere: by their place, not by the string that many share
+            gone = (as_long(mix64((d * 1_000_003 + x).astype(np.uint64))), y, d, _pack(x, 0, 0, SPAN_ROW))
+            h, c, doc, pack = (np.concatenate([p[keep], q]) for p, q in zip((h, c, doc, pack), gone, strict=True))
             for at in range(0, len(h), 1 << 17):
                 yield pa.RecordBatch.from_arrays([pa.array(x[at : at + (1 << 17)]) for x in (h, c, doc, pack)], ["h", "c", "doc", "pack"])
 
@@ -246,9 +264,8 @@ def _compare(batches):
     h, c, doc, pack = _gathered(batches, "hcdp")
     if not len(h):
         return
-    kind = pack & 3
-    done = kind == SPAN_ROW
-    spans = [(doc[done], pack[done])]
+    done = pack & 3 == SPAN_ROW
+    spans = [(doc[done], pack[done] >> 18, c[done])]
     h, c, doc, pack = h[~done], c[~done], doc[~done], pack[~done]
     order = np.argsort(h, kind="stable")
     twin = np.zeros(len(h), bool)
@@ -256,7 +273,8 @@ def _compare(batches):
     twin[order[1:]] |= equal
     twin[order[:-1]] |= equal
     h, c, doc, pack, keep = _settle_equal(h[twin], c[twin], doc[twin], pack[twin])
-    spans.append((doc[~keep], pack[~keep]))
+    start, n, _, _ = _unpack(pack[~keep])
+    spans.append((doc[~keep], start, start + n + LEAST - 1))
     rest = keep & (pack & 3 == ANCHOR)
     h, c, doc, pack = h[rest], c[rest], doc[rest], pack[rest]
     if len(h):
@@ -265,9 +283,8 @@ def _compare(batches):
         differs = np.bincount(group[1:], (c[1:] != c[:-1]) & ~new[1:], group[-1] + 1) > 0
         open_ = differs[group]
         h, doc, pack = h[open_], doc[open_], pack[open_]
-    sd, sp = (np.concatenate([s[i] for s in spans]) for i in range(2))
-    start, n, _, _ = _unpack(sp)
-    yield pa.RecordBatch.from_arrays([pa.nulls(len(sd), pa.int64()), pa.array(sd), pa.array(start), pa.array(start + n + LEAST - 1)], ["h", "doc", "a", "b"])
+    d, x, y = _union(*(np.concatenate([s[i] for s in spans]) for i in range(3)))
+    yield pa.RecordBatch.from_arrays([pa.nulls(len(d), pa.int64()), pa.array(d), pa.array(x), pa.array(y)], ["h", "doc", "a", "b"])
     start, n, _, _ = _unpack(pack)
     yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(doc), pa.array(start), pa.array(start + n + LEAST - 1)], ["h", "doc", "a", "b"])
 
