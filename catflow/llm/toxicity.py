@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from catflow.llm.common import fold, map_batches, table
+from catflow.llm.common import fold, map_batches, ship, table
 
 PUNCTUATION = "".join(chr(c) for c in range(33, 127) if not chr(c).isalnum()) + "«»“”„’‘…–—¿¡"
 ENDS = (".", "!", "?", "…")
@@ -163,12 +163,23 @@ def score(docs: DataFrame, model: SentenceModel) -> DataFrame:
         for batch in batches:
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([model.score(x.as_py(), reader) for x in batch.column(1)], pa.float64())], ["doc_id", "score"])
 
-    from catflow.llm.common import ship
-
     ship(docs.sparkSession)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, score double")
 
 
+def keep_clean(docs: DataFrame, model: SentenceModel, least: float = 0.5) -> DataFrame:
+    """The rows of `docs` whose score is below `least`, with all their columns."""
+    place = docs.columns.index("text")
+
+    def run(batches):
+        reader = model.reader()
+        for batch in batches:
+            yield batch.filter(pa.array([model.score(x.as_py(), reader) < least for x in batch.column(place)], pa.bool_()))
+
+    ship(docs.sparkSession)
+    return docs.mapInArrow(run, docs.schema)
+
+
 def offending(docs: DataFrame, model: SentenceModel, least: float = 0.5) -> DataFrame:
     """doc_id, first_token, end_token, probability of each sentence at or above `least` (tokens as `tokens` cuts them)."""
     reader = model.reader()
