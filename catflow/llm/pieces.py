@@ -24,6 +24,7 @@ from __future__ import annotations
 import re
 from dataclasses import dataclass, field
 from itertools import pairwise
+from struct import pack
 
 import numpy as np
 import pyarrow as pa
@@ -159,12 +160,55 @@ class Pieces:
             at = start[at]
         return ids[::-1]
 
+    def only_path(self, text: str) -> list[int] | None:
+        """The one path of a BPE lattice, found by following the longest piece that fits and going back where none does.
+
+        Every prefix of a text has one valid last piece, so an end from which no path goes on is never tried again."""
+        trie, pairs, n = self.trie(), self._pairs, len(text)
+        ids, trail, dead = [], [], set()
+        pos, left, ways = 0, -1, None
+        while pos < n:
+            if ways is None:
+                node, i, ways = trie.get(text[pos]), pos, []
+                while node is not None:
+                    i += 1
+                    if (t := node.get("")) is not None:
+                        ways.append((i, t))
+                    node = node.get(text[i]) if i < n else None
+                if not ways:
+                    ways.append((pos + 1, -2))
+            while ways:
+                to, t = ways.pop()
+                if to not in dead:
+                    if left < 0 or t < 0:
+                        break
+                    fits = pairs.get(left << 24 | t)
+                    if self.fits(left, t) if fits is None else fits:
+                        break
+            else:
+                if not trail:
+                    return None
+                dead.add(pos)
+                pos, left, ways = trail.pop()
+                ids.pop()
+                continue
+            trail.append((pos, left, ways))
+            ids.append(t)
+            pos, left, ways = to, t, None
+        if min(ids, default=0) >= 0:
+            return ids
+        ends = [p for p, _, _ in trail] + [n]
+        return [x for t, a, b in zip(ids, ends, ends[1:], strict=False) for x in ([t] if t >= 0 else [self.byte_ids[c] for c in text[a:b].encode()])]
+
     def unit(self, text: str) -> bytes:
         """Ids of a text between two safe cuts, as 32-bit numbers."""
         known = self._memo.get(text)
         if known is None:
-            _, start, piece = self.solve(text)
-            known = np.array(self.trace(text, start, piece, 0, len(text)), np.int32).tobytes()
+            ids = self.only_path(text) if self.merges else None
+            if ids is None:
+                _, start, piece = self.solve(text)
+                ids = self.trace(text, start, piece, 0, len(text))
+            known = pack(f"{len(ids)}i", *ids)
             if len(self._memo) > 400_000:
                 self._memo.clear()
             self._memo[text] = known
@@ -365,7 +409,7 @@ def encoded(docs: DataFrame, model: Pieces, key: str = "doc_id", giant: int = GI
 
     tables = chunks.select("row", "part", "before", "body", "after").mapInArrow(matrices, "row long, part int, a array<int>, t array<int>, b array<int>, u array<int>, w array<double>")
     states = tables.groupBy("row").applyInPandas(borders, "row long, part int, a int, t int, b int, u int")
-    parts = chunks.select("row", "key", "part", "body", "after").join(states, ["row", "part"]).mapInArrow(traced, "row long, key long, part int, ids array<int>")
+    parts = chunks.select("row", "key", "part", "body", "after").join(states, ["row", "part"]).select("row", "key", "part", "body", "after", "a", "t", "b", "u").mapInArrow(traced, "row long, key long, part int, ids array<int>")
     # repeated rows have equal chunks: each comes as often as its first chunk
     joined = parts.groupBy("row", "key").agg(F.array_sort(F.collect_list(F.struct("part", "ids"))).alias("x"), F.sum((F.col("part") == 0).cast("int")).alias("times"))
     once = joined.select("key", F.flatten(F.transform(F.filter("x", lambda s, i: (i == 0) | (F.get("x", i - 1)["part"] != s["part"])), lambda s: s["ids"])).alias("ids"), F.explode(F.sequence(F.lit(1), "times")).alias("_nth"))
