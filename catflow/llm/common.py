@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Bytes of text worked on at once inside a Python worker.
-SLAB = 1 << 20
+SLAB = 1 << 19
 _OWN_DIR: list[str] = []
 
 
