@@ -69,9 +69,9 @@ def click_to_purchase(stream: DataFrame, late: str = "2 hours") -> DataFrame:
     return click.join(buy, F.expr("cu = pu AND pt > ct AND pt <= ct + INTERVAL 1 HOUR")).select("click", "purchase", F.col("cu").alias("user_id"))
 
 
-def stream_tuples(stream: DataFrame, length: int = 4) -> DataFrame:
-    """e0..e{length-1} per user: the last length - 1 items of each user are the state, dropped after a day of silence.
-    Rows of a user must come in order of time across batches."""
+def stream_tuples(stream: DataFrame, length: int = 4, late: str = "1 day") -> DataFrame:
+    """e0..e{length-1} per user: the last length - 1 items of each user are the state, dropped when the watermark is a
+    day past the user's last row. Rows of a user must come in order of time across batches."""
     ship(stream.sparkSession)
 
     def windows(key, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
@@ -82,12 +82,12 @@ def stream_tuples(stream: DataFrame, length: int = 4) -> DataFrame:
         rows = pd.concat(list(frames)).sort_values(["ts", "event_id"])
         items = kept + rows["event_type"].tolist()
         state.update(("\t".join(items[-(length - 1) :]),))
-        state.setTimeoutDuration(86_400_000)
+        state.setTimeoutTimestamp(max(int(rows["ts"].max().timestamp() * 1000) + 86_400_000, state.getCurrentWatermarkMs() + 1))
         out = [items[i : i + length] for i in range(len(items) - length + 1)]
         yield pd.DataFrame(out, columns=[f"e{j}" for j in range(length)])
 
     out = ", ".join(f"e{j} string" for j in range(length))
-    return stream.groupBy("user_id").applyInPandasWithState(windows, out, "last string", "append", GroupStateTimeout.ProcessingTimeTimeout)
+    return stream.withWatermark("ts", late).groupBy("user_id").applyInPandasWithState(windows, out, "last string", "append", GroupStateTimeout.EventTimeTimeout)
 
 
 def running_counts(spark: SparkSession, path: str, fields: list[str]) -> DataFrame:
