@@ -292,7 +292,7 @@ def representatives(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     """The rows of `docs` that stay when one document (the smallest id) of each component does."""
     kept = classes(docs, words, percent).where("doc = component").select("doc").distinct()
     key = F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST_ID))
-    return docs.withColumn("_doc", key).join(kept.withColumnRenamed("doc", "_doc"), "_doc", "left_semi").drop("_doc")
+    return docs.withColumn("_catflow_doc", key).join(kept.withColumnRenamed("doc", "_catflow_doc"), "_catflow_doc", "left_semi").drop("_catflow_doc")
 
 
 def op8_jaccard(spark, sf_dir):

@@ -353,11 +353,14 @@ def _joined(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return a[first], b[np.append(first[1:], len(a)) - 1]
 
 
+SPANS, PLACE = "_catflow_spans", "_catflow_doc"
+
+
 def with_spans(docs: DataFrame) -> DataFrame:
-    """The rows of `docs` with `_spans`: the ranges to remove (null: none)."""
-    keyed = docs.withColumn("doc", F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST_ID)))
-    spans = repeated_spans(keyed.select("doc", "text")).groupBy("doc").agg(F.collect_list(F.struct("a", "b")).alias("_spans"))
-    return keyed.join(spans.hint("shuffle_hash"), "doc", "left").drop("doc")
+    """The rows of `docs` with SPANS: the ranges to remove (null: none)."""
+    keyed = docs.withColumn(PLACE, F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST_ID)))
+    spans = repeated_spans(keyed.select(F.col(PLACE).alias("doc"), "text")).groupBy(F.col("doc").alias(PLACE)).agg(F.collect_list(F.struct("a", "b")).alias(SPANS))
+    return keyed.join(spans.hint("shuffle_hash"), PLACE, "left").drop(PLACE)
 
 
 def removals(docs: DataFrame) -> DataFrame:
@@ -377,7 +380,7 @@ def removals(docs: DataFrame) -> DataFrame:
         cols = list(zip(*rows, strict=True))
         yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(c, k) for c, k in zip(cols, (pa.int64(), pa.int64(), pa.int64(), pa.string()), strict=True)]], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
-    return map_batches(with_spans(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")).select("doc_id", "text", "_spans"), work, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return map_batches(with_spans(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")).select("doc_id", "text", SPANS), work, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
 
 
 def deduplicated(docs: DataFrame) -> DataFrame:
@@ -404,7 +407,7 @@ def deduplicated(docs: DataFrame) -> DataFrame:
         yield pa.RecordBatch.from_arrays([pa.array(out, pa.string()), *batch.columns[2:]], ["text", *batch.schema.names[2:]])
 
     rest = [c for c in names if c != "text"]
-    marked = with_spans(docs).select("text", "_spans", *[F.col(f"`{c}`") for c in rest])
+    marked = with_spans(docs).select("text", SPANS, *[F.col(f"`{c}`") for c in rest])
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields if f.name != "text")
     return map_batches(marked, work, f"text string, {fields}").select(*[F.col(f"`{c}`") for c in names])
 

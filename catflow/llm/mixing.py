@@ -122,12 +122,12 @@ def mixed_documents(docs: DataFrame, block_words: int = BLOCK_WORDS) -> DataFram
     text cut to the words taken in that lap (only the document where a source's target ends is cut)."""
     rows, _, pieces = mix(docs, block_words)
     same = Window.partitionBy("doc_id", "key", "size")
-    laps = pieces.groupBy("row", "lap").agg(F.max("to_word").alias("_words"))
-    wanted = rows.withColumn("_nth", F.row_number().over(same.orderBy("row"))).join(laps, "row").select(F.col("doc_id").alias("_id"), F.col("key").alias("_of"), F.col("size").alias("_all"), "_nth", "_words")
-    own = docs.withColumns({"_key": _source_key(), "_size": _size()}).withColumn("_row", F.row_number().over(Window.partitionBy("doc_id", "_key", "_size").orderBy("text")))
-    joined = own.join(wanted, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_key") == F.col("_of")) & (F.col("_size") == F.col("_all")) & (F.col("_row") == F.col("_nth")))
-    cut = F.when(F.col("_words") >= F.col("_size"), F.col("text")).otherwise(F.array_join(F.slice(F.regexp_extract_all("text", F.lit(f"({WORDS})")), F.lit(1), F.col("_words").cast("int")), " "))
-    return joined.select(*[cut.alias(c) if c == "text" else F.col(c) for c in docs.columns])
+    laps = pieces.groupBy("row", "lap").agg(F.max("to_word").alias("_catflow_words"))
+    wanted = rows.withColumn("_catflow_nth", F.row_number().over(same.orderBy("row"))).join(laps, "row").select(F.col("doc_id").alias("_catflow_id"), F.col("key").alias("_catflow_of"), F.col("size").alias("_catflow_all"), "_catflow_nth", "_catflow_words")
+    own = docs.withColumns({"_catflow_key": _source_key(), "_catflow_size": _size()}).withColumn("_catflow_row", F.row_number().over(Window.partitionBy("doc_id", "_catflow_key", "_catflow_size").orderBy("text")))
+    joined = own.join(wanted, F.col("doc_id").eqNullSafe(F.col("_catflow_id")) & (F.col("_catflow_key") == F.col("_catflow_of")) & (F.col("_catflow_size") == F.col("_catflow_all")) & (F.col("_catflow_row") == F.col("_catflow_nth")))
+    cut = F.when(F.col("_catflow_words") >= F.col("_catflow_size"), F.col("text")).otherwise(F.array_join(F.slice(F.regexp_extract_all("text", F.lit(f"({WORDS})")), F.lit(1), F.col("_catflow_words").cast("int")), " "))
+    return joined.select(*[cut.alias(c) if c == "text" else F.col(f"`{c}`") for c in docs.columns])
 
 
 ORACLE = r"""
