@@ -15,7 +15,7 @@ from catflow.operators import readout as ro
 from catflow.operators.combiners import Combiner
 from catflow.operators.encode import encode
 from catflow.operators.initial import init_many, init_over, init_random, init_uniform
-from catflow.operators.propagate import Spec, canonical_sign, columns, delta, run
+from catflow.operators.propagate import Spec, canonical_sign, columns, delta, gram_schmidt, mask_frequent, run
 from catflow.operators.sequence import sliding_tuples
 from catflow.operators.sets import start_sets, step_sets
 from catflow.sources.tables import load, plain_sql, sql
@@ -26,7 +26,6 @@ SQL: dict[str, str] = {}
 TWO, TF = plain_sql(wl.TWO), wl.TWO_FIELDS
 PARTS, PF = plain_sql(wl.PARTS), wl.PARTS_FIELDS
 HOURS, HF = plain_sql(wl.HOURS), wl.HOURS_FIELDS
-WEIGHT = [F.col("field_name"), F.col("value"), F.col("w1").alias("weight")]
 
 
 def query(sql_text: str | None = None, name: str | None = None):
@@ -40,7 +39,7 @@ def query(sql_text: str | None = None, name: str | None = None):
 
 
 def weights(enc, w):
-    return ro.named(enc, w).select(*WEIGHT)
+    return ro.named(enc, w).select("field_name", "value", F.col("w1").alias("weight"))
 
 
 def rows_of(spark, rows, schema):
@@ -130,14 +129,14 @@ def kernel_absmax(spark, sf_dir):
 # ---------------------------------------------------------------- starts
 
 
-@query(sqlgen.weights_sql(TWO, TF, "sum", 0))
-def init_uniform_two(spark, sf_dir):
+@query(sqlgen.weights_sql(TWO, TF, "sum", 0), name="init_uniform")
+def start_uniform(spark, sf_dir):
     enc = wl.two_communities(spark, sf_dir)
     return weights(enc, init_uniform(enc))
 
 
-@query(sqlgen.weights_sql(TWO, TF, "sum", 0, start="random", arg=5))
-def init_random_two(spark, sf_dir):
+@query(sqlgen.weights_sql(TWO, TF, "sum", 0, start="random", arg=5), name="init_random")
+def start_random(spark, sf_dir):
     enc = wl.two_communities(spark, sf_dir)
     return weights(enc, init_random(enc, 5))
 
@@ -146,21 +145,21 @@ def _nation(spark, sf_dir):
     return load(spark, sf_dir, "nation").where("n_nationkey = 0").first()["n_name"]
 
 
-@query()
-def init_over_two(spark, sf_dir):
+@query(name="init_over")
+def start_over(spark, sf_dir):
     enc = wl.two_communities(spark, sf_dir)
     name = enc.nodes.where("field = 0").agg(F.min("value")).first()[0]
     return weights(enc, init_over(enc, "cust_nation", name))
 
 
-SQL["init_over_two"] = f"""WITH {sqlgen.tuples_sql(TWO, TF)}, v AS (SELECT min(f0) AS v FROM t),
+SQL["init_over"] = f"""WITH {sqlgen.tuples_sql(TWO, TF)}, v AS (SELECT min(f0) AS v FROM t),
 near AS ({' UNION '.join(f"SELECT {i} AS field, f{i} AS value FROM t, v WHERE f0 = v.v" for i in range(4))}),
 s AS (SELECT n.field, n.field_name, n.value, CASE WHEN near.value IS NULL THEN 0.0 ELSE 1.0 END AS w FROM nodes n LEFT JOIN near ON n.field = near.field AND n.value = near.value)
 SELECT field_name, value, round(w / sqrt(sum(w * w) OVER (PARTITION BY field)), 6) + 0.0 AS weight FROM s"""
 
 
-@query(sqlgen.weights_sql(TWO, TF, "sum", 0, start="many", arg=[1, 2, 3], cols=("w1", "w2", "w3"), start_norm="none", select="SELECT n.field_name, n.value, round(w1, 6) + 0.0 AS w1, round(w2, 6) + 0.0 AS w2, round(w3, 6) + 0.0 AS w3 FROM {last} JOIN nodes n USING (field, value)"))
-def init_many_two(spark, sf_dir):
+@query(sqlgen.weights_sql(TWO, TF, "sum", 0, start="many", arg=[1, 2, 3], cols=("w1", "w2", "w3"), start_norm="none", select="SELECT n.field_name, n.value, round(w1, 6) + 0.0 AS w1, round(w2, 6) + 0.0 AS w2, round(w3, 6) + 0.0 AS w3 FROM {last} JOIN nodes n USING (field, value)"), name="init_many")
+def start_many(spark, sf_dir):
     enc = wl.two_communities(spark, sf_dir)
     return ro.named(enc, init_many(enc, [1, 2, 3])).select("field_name", "value", "w1", "w2", "w3")
 
@@ -174,8 +173,7 @@ _TOP = "(SELECT f1 FROM t GROUP BY f1 ORDER BY sum(cnt) DESC, f1 LIMIT 1)"
 def mask_top(spark, sf_dir):
     """Hide the most frequent value of a field."""
     enc = wl.encoded(spark, sf_dir, wl.PARTS, PF)
-    top = enc.nodes.where("field = 1").orderBy(F.desc("freq"), "value").first()["value"]
-    return weights(enc, run(enc, init_uniform(enc), Spec(Combiner.absmax()).mask("p_type", [top]), 2).weights)
+    return weights(enc, run(enc, init_uniform(enc), mask_frequent(enc, Spec(Combiner.absmax()), "p_type", 1), 2).weights)
 
 
 @query(sqlgen.weights_sql(PARTS, PF, "sum", 2, augments=((1, "__TOP__", 0.5),)).replace("'__TOP__'", _TOP))
@@ -250,6 +248,17 @@ query(_two_basins("global"), "basins_two_round1")(_basins("global"))
 query(_two_basins("field"), "basins_two_field_round1")(_basins("field"))
 
 
+@query(_two_basins("global"))
+def basins_two_sequential(spark, sf_dir):
+    """The same by the sequential procedure."""
+    from catflow.operators.propagate import normalise, propagate
+
+    enc = wl.encoded(spark, sf_dir, wl.PARTS, PF)
+    w = gram_schmidt(init_random(enc, 5, m=2), "global", enc.k)
+    w = gram_schmidt(normalise(propagate(enc, w, Combiner.sum())), "global", enc.k)
+    return ro.named(enc, w).select("field_name", "value", "w1", "w2")
+
+
 @query()
 def basins_five(spark, sf_dir):
     enc = wl.two_communities(spark, sf_dir)
@@ -341,6 +350,31 @@ def trajectory(spark, sf_dir):
     return wl.w17_trajectory(spark, sf_dir, rounds=3)
 
 
+@query(sqlgen.weights_sql(PARTS, PF, "absmax", 1, select="SELECT CAST(0 AS INTEGER) AS run_id, CAST(1 AS INTEGER) AS basin, n.field_name, n.value, round(w1, 6) + 0.0 AS weight FROM {last} JOIN nodes n USING (field, value)"))
+def sink_weights(spark, sf_dir):
+    """Weights in long form, stored by run and basin, and read back with a partition filter."""
+    import uuid
+
+    from catflow.operators.propagate import long_form
+    from catflow.sources.tables import shared_dir
+
+    enc = wl.encoded(spark, sf_dir, wl.PARTS, PF)
+    path = f"{shared_dir(spark)}/weights-{uuid.uuid4().hex}"
+    long_form(run(enc, init_uniform(enc), Spec(Combiner.absmax()), 1).weights).write.partitionBy("run_id", "basin").parquet(path)
+    back = spark.read.parquet(path).where("run_id = 0 and basin = 1").join(enc.nodes, ["field", "node_id"])
+    return back.select("run_id", "basin", "field_name", "value", (F.round("weight", 6) + F.lit(0.0)).alias("weight"))
+
+
+@query()
+def plan_costs(spark, sf_dir):
+    """What one round costs: scans, exchanges, broadcasts and Python steps of its plan."""
+    from catflow.operators.propagate import propagate
+    from catflow.plans.costs import plan_costs as costs
+
+    enc = wl.two_communities(spark, sf_dir)
+    return costs(propagate(enc, init_uniform(enc), Combiner.absmax()))
+
+
 # ---------------------------------------------------------------- starts over a node, sequences
 
 

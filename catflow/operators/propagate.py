@@ -194,6 +194,29 @@ def orthonormalise(w: DataFrame, scope: str = "global", k: int = 1, passes: int
     return w
 
 
+def gram_schmidt(w: DataFrame, scope: str = "global", k: int = 1) -> DataFrame:
+    """The sequential procedure, one aggregate for each configuration: the reference for `orthonormalise`."""
+    names = columns(w)
+    by = ["field"] if scope == "field" else []
+    length = 1.0 if scope == "field" else float(np.sqrt(k))
+    for i, c in enumerate(names):
+        for done in names[:i]:
+            dots = w.groupBy(*by).agg(F.sum(F.col(c) * F.col(done)).alias("_dot"), F.sum(F.col(done) * F.col(done)).alias("_sq"))
+            w = w.join(F.broadcast(dots), by) if by else w.crossJoin(F.broadcast(dots))
+            w = w.withColumn(c, F.col(c) - F.col(done) * F.col("_dot") / F.nullif("_sq", F.lit(0.0))).select("field", "node_id", *names)
+        if i:
+            size = w.groupBy(*by).agg(F.sqrt(F.sum(F.col(c) * F.col(c))).alias("_size"))
+            w = w.join(F.broadcast(size), by) if by else w.crossJoin(F.broadcast(size))
+            w = w.withColumn(c, F.col(c) * length / F.nullif("_size", F.lit(0.0))).select("field", "node_id", *names)
+    return w
+
+
+def mask_frequent(enc: Encoded, spec: Spec, fld: str, q: int) -> Spec:
+    """Mask the q most frequent values of a field."""
+    top = enc.nodes.where(F.col("field_name") == fld).orderBy(F.desc("freq"), "value").limit(q).collect()
+    return spec.mask(fld, [r["value"] for r in top])
+
+
 def step(enc: Encoded, w: DataFrame, spec: Spec) -> DataFrame:
     """One application of the map: combine and add, rescale, focus, orthonormalise."""
     w = focus(normalise(propagate(enc, w, spec.combiner), spec.norm, spec.norm_scope), enc, spec)

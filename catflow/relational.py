@@ -311,29 +311,38 @@ def contingency(t):
 
 # ---------------------------------------------------------------- windows
 
-_CN = Window.partitionBy("c_nationkey").orderBy(F.desc("c_acctbal"))
-_CK = Window.partitionBy("c_nationkey").orderBy("c_custkey")
-_EV = Window.partitionBy("user_id").orderBy("ts", "event_id")
+
+def _cn():
+    return Window.partitionBy("c_nationkey").orderBy(F.desc("c_acctbal"))
+
+
+def _ck():
+    return Window.partitionBy("c_nationkey").orderBy("c_custkey")
+
+
+def _ev():
+    return Window.partitionBy("user_id").orderBy("ts", "event_id")
+
 
 
 @op("SELECT c_custkey, row_number() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey) AS rn, rank() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC) AS rk, dense_rank() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC) AS dr FROM customer")
 def win_rank(t):
-    return t.customer.select("c_custkey", F.row_number().over(Window.partitionBy("c_nationkey").orderBy(F.desc("c_acctbal"), "c_custkey")).cast("long").alias("rn"), F.rank().over(_CN).cast("long").alias("rk"), F.dense_rank().over(_CN).cast("long").alias("dr"))
+    return t.customer.select("c_custkey", F.row_number().over(Window.partitionBy("c_nationkey").orderBy(F.desc("c_acctbal"), "c_custkey")).cast("long").alias("rn"), F.rank().over(_cn()).cast("long").alias("rk"), F.dense_rank().over(_cn()).cast("long").alias("dr"))
 
 
 @op("SELECT c_custkey, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd, ntile(4) OVER w AS quarter FROM customer WINDOW w AS (PARTITION BY c_nationkey ORDER BY c_custkey)")
 def win_dist(t):
-    return t.customer.select("c_custkey", F.round(F.percent_rank().over(_CK), 6).alias("pr"), F.round(F.cume_dist().over(_CK), 6).alias("cd"), F.ntile(4).over(_CK).cast("long").alias("quarter"))
+    return t.customer.select("c_custkey", F.round(F.percent_rank().over(_ck()), 6).alias("pr"), F.round(F.cume_dist().over(_ck()), 6).alias("cd"), F.ntile(4).over(_ck()).cast("long").alias("quarter"))
 
 
 @op("SELECT event_id, lag(event_type) OVER w AS before, lead(event_type) OVER w AS after FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
 def win_lag_lead(t):
-    return t.events.select("event_id", F.lag("event_type").over(_EV).alias("before"), F.lead("event_type").over(_EV).alias("after"))
+    return t.events.select("event_id", F.lag("event_type").over(_ev()).alias("before"), F.lead("event_type").over(_ev()).alias("after"))
 
 
 @op("SELECT event_id, first_value(event_id) OVER w AS first, last_value(event_id) OVER w AS last, nth_value(event_id, 2) OVER w AS second FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
 def win_first_last(t):
-    w = _EV.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    w = _ev().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     return t.events.select("event_id", F.first("event_id").over(w).alias("first"), F.last("event_id").over(w).alias("last"), F.nth_value("event_id", 2).over(w).alias("second"))
 
 
@@ -344,7 +353,7 @@ def win_running(t):
 
 @op("SELECT event_id, round(avg(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 3 PRECEDING AND 3 FOLLOWING), 6) AS moving FROM events")
 def win_moving(t):
-    return t.events.select("event_id", F.round(F.avg("value").over(_EV.rowsBetween(-3, 3)), 6).alias("moving"))
+    return t.events.select("event_id", F.round(F.avg("value").over(_ev().rowsBetween(-3, 3)), 6).alias("moving"))
 
 
 @op(f"SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY {_SEC} RANGE BETWEEN 7200 PRECEDING AND CURRENT ROW) AS recent FROM events")
@@ -368,8 +377,8 @@ def win_dedup(t):
 
 @op(f"WITH g AS (SELECT event_id, user_id, ts, CASE WHEN {_SEC} - lag({_SEC}) OVER (PARTITION BY user_id ORDER BY ts, event_id) <= 1800 THEN 0 ELSE 1 END AS fresh FROM events) SELECT event_id, CAST(sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS BIGINT) AS session FROM g")
 def win_sessionise(t):
-    g = _events(t).select("event_id", "user_id", "ts", F.when(c("s") - F.lag("s").over(_EV) <= 1800, 0).otherwise(1).alias("fresh"))
-    return g.select("event_id", F.sum("fresh").over(_EV).alias("session"))
+    g = _events(t).select("event_id", "user_id", "ts", F.when(c("s") - F.lag("s").over(_ev()) <= 1800, 0).otherwise(1).alias("fresh"))
+    return g.select("event_id", F.sum("fresh").over(_ev()).alias("session"))
 
 
 # ---------------------------------------------------------------- sort, limit, top-k

@@ -16,7 +16,7 @@ from catflow.operators import readout as ro
 from catflow.operators.combiners import Combiner
 from catflow.operators.encode import collisions, encode, key_like
 from catflow.operators.initial import init_from, init_many, init_over, init_random, init_uniform
-from catflow.operators.propagate import Degenerate, Spec, canonical_sign, columns, delta, gram, normalise, orthonormalise, propagate, run
+from catflow.operators.propagate import Degenerate, Spec, canonical_sign, columns, delta, gram, gram_schmidt, normalise, orthonormalise, propagate, run
 from catflow.operators.sequence import sliding_tuples
 from catflow.operators.sets import incidence, propagate_sets, start_sets
 from catflow.plans.kernel import run_kernel
@@ -139,6 +139,9 @@ def test_basins_are_orthogonal(spark, ortho):
     assert delta(alone, w.select("field", "node_id", "w1")).first()["delta"] < 1e-9
     kernel = run_kernel(enc, init_random(enc, 1, m=3), Spec(m=3, ortho=ortho), 2)
     assert max(r["delta"] for r in delta(kernel, w).collect()) < 1e-9
+    raw = init_random(enc, 3, m=3)
+    apart = delta(orthonormalise(raw, ortho, enc.k), gram_schmidt(raw, ortho, enc.k)).collect()
+    assert max(r["delta"] for r in apart) < 1e-9
     with pytest.raises(Degenerate):
         orthonormalise(init_uniform(enc, m=2), ortho)
     signed = canonical_sign(w)

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import duckdb
 import numpy as np
+import pandas as pd
 import pytest
 
 from tests.conftest import SMALL
@@ -33,7 +34,7 @@ def cells(df):
     df = df[sorted(df.columns)]
     out = []
     for row in df.itertuples(index=False):
-        out.append(tuple("null" if v is None or v != v else repr(float(v) + 0.0) if isinstance(v, (int, float, np.number)) and not isinstance(v, bool) else str(v) for v in row))
+        out.append(tuple("null" if pd.isna(v) else repr(float(v) + 0.0) if isinstance(v, (int, float, np.number)) and not isinstance(v, bool) else str(v) for v in row))
     return sorted(out)
 
 
