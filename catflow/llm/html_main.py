@@ -30,6 +30,8 @@ DROPPED = frozenset("script style noscript template title head nav header footer
 CLOSES = {"li": ("li", ("ul", "ol", "menu")), "dt": ("dt dd", ("dl",)), "dd": ("dt dd", ("dl",)), "tr": ("tr td th", ("table",)), "td": ("td th", ("tr", "table")), "th": ("td th", ("tr", "table"))}
 #: Names (class, id, role) of what is never the article, and of what often is.
 OUTSIDE = re.compile(r"(?:^|[\s_-])(?:ads?|adv|adverts?|advertis\w*|adsense|sponsor\w*|promo\w*|banner|nav\w*|menu\w*|breadcrumbs?|header|masthead|topbar|footer|foot|sidebar|side|aside|rail|widget\w*|related|recommend\w*|outbrain|share\w*|sharing|social|comments?|commentlist|respond|replies|reply|disqus|cookies?|consent|gdpr|notices?|alert|popup|modal|overlay|newsletter|subscri\w*|signup|login|search\w*|pagination|pager|toolbar|skip|copyright|legal|disclaimer|contentinfo|complementary|navigation|tags)(?:$|[\s_-])", re.I)
+#: Class names that tell what a layout has, not what an element is ("has-sidebar").
+LAYOUT = re.compile(r"(?:has|with|without|no|not|page|layout|site)[_-]|.*[_-](?:wrapper|wrap|layout|container|page)$", re.I)
 INSIDE = re.compile(r"article|body|content|entry|main|page|post|story|text", re.I)
 NAMES = re.compile(r"""(?:^|\s)(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
 UNSEEN = re.compile(r"""(?:^|\s)(?:hidden(?=[\s=/]|\Z)|aria-hidden\s*=\s*["']?true|style\s*=\s*["'][^"']*(?:display\s*:\s*none|visibility\s*:\s*hidden))""", re.I)
@@ -41,7 +43,8 @@ COMMAS = re.compile("[,،、，]")
 class _Page:
     """Elements as parallel lists (parent before child) and the blocks of text in page order."""
 
-    def __init__(self, source: str):
+    def __init__(self, source: str, by_name: bool = True):
+        self._by_name = by_name
         self.parent, self.tag, self.names, self.skip = [-1], ["#root"], [""], [False]
         self.blocks: list[tuple[int, str, int]] = []
         self._stack, self._pieces, self._links, self._link_chars = [0], [], 0, 0
@@ -65,7 +68,8 @@ class _Page:
         names, out = "", tag in DROPPED
         if rest and not rest.isspace():
             names = " ".join(a or b or c for a, b, c in NAMES.findall(rest))
-            out = out or (tag not in ("body", "html", "article", "main") and bool(OUTSIDE.search(names))) or bool(UNSEEN.search(rest))
+            named = self._by_name and tag not in ("body", "html", "article", "main") and any(OUTSIDE.search(x) and not LAYOUT.match(x) for x in names.split())
+            out = out or named or bool(UNSEEN.search(rest))
         block = tag in BLOCKS
         if not (block or out or tag == "a"):
             return
@@ -146,6 +150,8 @@ class _Page:
 def main_blocks(source: str | None) -> list[str]:
     """The blocks of a page's main text, in page order."""
     page = _Page(source or "")
+    if not page.blocks and source:
+        page = _Page(source, by_name=False)  # a name must not take the whole page away
     if not page.blocks:
         return []
     n = len(page.tag)

@@ -251,6 +251,9 @@ def test_main_text():
     assert html_main.main_text(None) == html_main.main_text("") == html_main.main_text("<p></p><br>") == ""
     assert html_main.main_text("<p>cut off <b") == "cut off"
     assert html_main.main_text("<article><p>Text that is &lt;kept&gt; &amp here.</article>") == "Text that is <kept> & here."
+    wide = '<div class="layout has-sidebar"><p>An article, in a layout that has a sidebar.</p></div><div class="sidebar">Side, text, here, and more of it.</div>'
+    assert html_main.main_text(wide) == "An article, in a layout that has a sidebar."
+    assert html_main.main_text('<div class="menu"><p>All there is.</p></div>') == "All there is."
     deep = "<div>" * 3000 + "<p>Deep, but still a paragraph of text.</p>"
     assert html_main.main_text(deep) == "Deep, but still a paragraph of text."
 
