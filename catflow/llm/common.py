@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import ctypes
 import os
+import sys
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -48,6 +50,25 @@ def settle(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def _trim() -> None:
+    """Give freed memory back to the system, so that workers waiting for their next task stay small."""
+    pa.default_memory_pool().release_unused()
+    if sys.platform == "linux" and (trim := getattr(ctypes.CDLL(None), "malloc_trim", None)):
+        trim(0)
+
+
+def lean(run: Callable) -> Callable:
+    """A function over record batches that trims its worker's memory at the end of each task."""
+
+    def trimmed(batches):
+        try:
+            yield from run(batches)
+        finally:
+            _trim()
+
+    return trimmed
+
+
 def map_batches(df: DataFrame, fn: Callable[[pa.RecordBatch], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
     """mapInArrow with one call of `fn` per record batch."""
     ship(df.sparkSession)
@@ -57,7 +78,7 @@ def map_batches(df: DataFrame, fn: Callable[[pa.RecordBatch], Iterator[pa.Record
             if batch.num_rows:
                 yield from fn(batch)
 
-    return df.mapInArrow(run, schema)
+    return df.mapInArrow(lean(run), schema)
 
 
 def slabs(sizes: np.ndarray, limit: int = SLAB) -> Iterator[tuple[int, int]]:

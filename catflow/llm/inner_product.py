@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from catflow.llm.common import settle, ship, table
+from catflow.llm.common import lean, settle, ship, table
 
 TABLES, FUNCTIONS, BLOCK = 4, 6, 4096
 #: Cell widths that are tried, in units of a projection's standard deviation.
@@ -114,7 +114,7 @@ def _truth(rows: DataFrame, q: np.ndarray, q_ids: np.ndarray, size: int, k: int)
                 at = {v: i for i, v in enumerate(ids.tolist())}
                 yield pa.RecordBatch.from_arrays([pa.array(qi), pa.array(near), pa.array(score), pa.array([x[at[v]] for v in near.tolist()], pa.list_(pa.float64()))], ["q", "vec_id", "score", "v"])
 
-    found = rows.mapInArrow(run, "q long, vec_id long, score double, v array<double>")
+    found = rows.mapInArrow(lean(run), "q long, vec_id long, score double, v array<double>")
     best = found.withColumn("n", F.row_number().over(Window.partitionBy("q").orderBy(F.desc("score"), "vec_id"))).where(F.col("n") <= k)
     return best.select("q", "v").collect()
 
@@ -201,12 +201,12 @@ def search(vectors: DataFrame, every: int = 20, k: int = 20, key: str = "vec_id"
                 take = np.tile(np.repeat(np.arange(len(ids)), order.shape[-1]), TABLES)
                 yield pa.RecordBatch.from_arrays([pa.array(keys.ravel()), pa.array(ids[take])], ["bucket", "vec_id"])
 
-    base = settle(rows.mapInArrow(hashed, "bucket long, vec_id long, v array<double>").select("bucket", "vec_id", F.col("v").cast("array<float>").alias("f"), F.when(F.col("v") != F.col("v").cast("array<float>").cast("array<double>"), F.col("v")).alias("d")), "ann-base")
+    base = settle(rows.mapInArrow(lean(hashed), "bucket long, vec_id long, v array<double>").select("bucket", "vec_id", F.col("v").cast("array<float>").alias("f"), F.when(F.col("v") != F.col("v").cast("array<float>").cast("array<double>"), F.col("v")).alias("d")), "ann-base")
     blocks = base.groupBy("bucket").agg(F.count("*").alias("n")).select("bucket", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
     vector = F.coalesce("d", F.col("f").cast("array<double>"))
     held = base.join(blocks, "bucket").select("bucket", F.pmod(F.xxhash64("vec_id"), F.col("blocks")).cast("int").alias("block"), F.lit(0).alias("kind"), "vec_id", vector.alias("v"))
     asked = rows.where(F.pmod("vec_id", F.lit(every)) == 0)
-    visits = asked.mapInArrow(probed, "bucket long, vec_id long").join(blocks, "bucket").select("vec_id", "bucket", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"))
+    visits = asked.mapInArrow(lean(probed), "bucket long, vec_id long").join(blocks, "bucket").select("vec_id", "bucket", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"))
     visits = visits.join(asked, "vec_id").select("bucket", "block", F.lit(1).alias("kind"), "vec_id", "v")
     dealt = held.unionByName(visits).repartition("bucket", "block").sortWithinPartitions("bucket", "block", "kind")
 
@@ -244,7 +244,7 @@ def search(vectors: DataFrame, every: int = 20, k: int = 20, key: str = "vec_id"
         if len(best[0]):
             yield out(best)
 
-    found = dealt.mapInArrow(ranked, "query_id long, vec_id long, score double")
+    found = dealt.mapInArrow(lean(ranked), "query_id long, vec_id long, score double")
     merged = found.groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
     place = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
     return merged.withColumn("rank", place).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")

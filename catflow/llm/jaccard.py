@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from catflow.llm.common import as_long, map_batches, mix64, settle, ship, slabs, table, utf8_column
+from catflow.llm.common import as_long, lean, map_batches, mix64, settle, ship, slabs, table, utf8_column
 
 LAST_ID = (1 << 63) - 1
 COUNTER_BITS, CHUNK = 20, 1 << 14
@@ -132,7 +132,7 @@ def counters(docs: DataFrame, words: int) -> np.ndarray:
             yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int32()), pa.array([v.tobytes() for v in total.values()], pa.binary())], ["chunk", "counts"])
 
     out = np.zeros(1 << COUNTER_BITS, np.int64)
-    for r in docs.mapInArrow(count, "chunk int, counts binary").repartition("chunk").mapInArrow(add, "chunk int, counts binary").collect():
+    for r in docs.mapInArrow(lean(count), "chunk int, counts binary").repartition("chunk").mapInArrow(lean(add), "chunk int, counts binary").collect():
         out[r["chunk"] * CHUNK : (r["chunk"] + 1) * CHUNK] += np.frombuffer(r["counts"], np.int64)
     return out
 
@@ -270,7 +270,7 @@ def classes(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
     one = rows.join(heads.where("n > 0").select(F.col("head").alias("doc")).distinct(), "doc", "left_semi")
     members = one.select("doc", "n", "cold", F.posexplode("prefix").alias("pos", "token")).select("token", F.col("pos").cast("long").alias("pos"), "doc", "n", (F.col("pos") < F.col("cold")).alias("rare"))
     shape = "token long, pos long, doc long, n long, hub long, hub_n long, hub_pos long"
-    rare = members.where("rare").select("token", "pos", "doc", "n").repartition("token").mapInArrow(_with_hubs, shape)
+    rare = members.where("rare").select("token", "pos", "doc", "n").repartition("token").mapInArrow(lean(_with_hubs), shape)
     often = members.where("not rare").select("token", "pos", "doc", "n")
     hubs = often.groupBy("token").agg(F.min(F.struct("pos", "doc", "n")).alias("h"), F.count("*").alias("m")).where("m > 1").select("token", F.col("h.doc").alias("hub"), F.col("h.n").alias("hub_n"), F.col("h.pos").alias("hub_pos"))
     multi = settle(rare.unionByName(often.join(hubs, "token")), "jaccard-groups")

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from catflow.llm.common import fold, ship, slabs, table, utf8_column
+from catflow.llm.common import fold, lean, ship, slabs, table, utf8_column
 
 PIECE = 1024
 BLANK, OTHER, FIRST = 0, 1, 2
@@ -197,7 +197,7 @@ def identify(docs: DataFrame, model: Languages) -> DataFrame:
                 score, pick = np.zeros(batch.num_rows), np.zeros(batch.num_rows, int)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(names[pick], pa.string()), pa.array(score, pa.float64())], ["doc_id", "lang_pred", "score"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, lang_pred string, score double")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(lean(run), "doc_id long, lang_pred string, score double")
 
 
 def op4_language(spark, sf_dir):

@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from catflow.llm.common import SLAB, as_long, map_batches, mix64, settle, ship, slabs, table, utf8_column
+from catflow.llm.common import SLAB, as_long, lean, map_batches, mix64, settle, ship, slabs, table, utf8_column
 
 LEAST, GRAM = 100, 32
 SPAN = LEAST - GRAM + 1
@@ -337,11 +337,11 @@ def hot_strings(docs: DataFrame, least_docs: int = 4000, most_docs: int = 1_000_
 
 def repeated_spans(docs: DataFrame) -> DataFrame:
     """doc, a, b: byte ranges that a string standing earlier covers (overlapping ones are not joined). docs: doc, text."""
-    found = settle(contexts(docs, hot_strings(docs)).repartition("h").mapInArrow(_compare, "h long, doc long, a long, b long"), "lpf-contexts")
+    found = settle(contexts(docs, hot_strings(docs)).repartition("h").mapInArrow(lean(_compare), "h long, doc long, a long, b long"), "lpf-contexts")
     open_ = found.where(F.col("h").isNotNull()).groupBy("doc").agg(F.collect_list(F.struct("h", "a", "b")).alias("runs"))
     texts = docs.select("doc", "text").join(open_.hint("shuffle_hash"), "doc")
     dealt = map_batches(texts.select("doc", "text", "runs"), _with_bytes, "h long, doc long, a long, context binary").repartition("h")
-    return found.where(F.col("h").isNull()).select("doc", "a", "b").unionByName(dealt.mapInArrow(_suffixes, "doc long, a long, b long"))
+    return found.where(F.col("h").isNull()).select("doc", "a", "b").unionByName(dealt.mapInArrow(lean(_suffixes), "doc long, a long, b long"))
 
 
 def _joined(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:

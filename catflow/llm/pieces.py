@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from catflow.llm.common import settle, ship, table
+from catflow.llm.common import lean, settle, ship, table
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
@@ -372,7 +372,7 @@ def encoded(docs: DataFrame, model: Pieces, key: str = "doc_id", giant: int = GI
             ids = [None if not x.is_valid else own.encode(x.as_py()) for x in batch.column(1)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(ids, pa.list_(pa.int32()))], ["key", "ids"])
 
-    short = rows.where(F.col("text").isNull() | ~long_).mapInArrow(whole, "key long, ids array<int>")
+    short = rows.where(F.col("text").isNull() | ~long_).mapInArrow(lean(whole), "key long, ids array<int>")
     near = model.longest
     marked = F.concat(F.lit(MARK), F.translate("text", " ", MARK))
     cut = rows.where(long_).select(F.xxhash64("key", "text").alias("row"), "key", marked.alias("m")).withColumn("part", F.explode(F.sequence(F.lit(0), F.floor((F.length("m") - 1) / chunk).cast("int"))))
@@ -407,9 +407,9 @@ def encoded(docs: DataFrame, model: Pieces, key: str = "doc_id", giant: int = GI
             ids = [own.traced(body, after, (a, t), (b, u)) for _, _, _, body, after, a, t, b, u in zip(*cols, strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), batch.column(2), pa.array(ids, pa.list_(pa.int32()))], ["row", "key", "part", "ids"])
 
-    tables = chunks.select("row", "part", "before", "body", "after").mapInArrow(matrices, "row long, part int, a array<int>, t array<int>, b array<int>, u array<int>, w array<double>")
+    tables = chunks.select("row", "part", "before", "body", "after").mapInArrow(lean(matrices), "row long, part int, a array<int>, t array<int>, b array<int>, u array<int>, w array<double>")
     states = tables.groupBy("row").applyInPandas(borders, "row long, part int, a int, t int, b int, u int")
-    parts = chunks.select("row", "key", "part", "body", "after").join(states, ["row", "part"]).select("row", "key", "part", "body", "after", "a", "t", "b", "u").mapInArrow(traced, "row long, key long, part int, ids array<int>")
+    parts = chunks.select("row", "key", "part", "body", "after").join(states, ["row", "part"]).select("row", "key", "part", "body", "after", "a", "t", "b", "u").mapInArrow(lean(traced), "row long, key long, part int, ids array<int>")
     # repeated rows have equal chunks: each comes as often as its first chunk
     joined = parts.groupBy("row", "key").agg(F.array_sort(F.collect_list(F.struct("part", "ids"))).alias("x"), F.sum((F.col("part") == 0).cast("int")).alias("times"))
     once = joined.select("key", F.flatten(F.transform(F.filter("x", lambda s, i: (i == 0) | (F.get("x", i - 1)["part"] != s["part"])), lambda s: s["ids"])).alias("ids"), F.explode(F.sequence(F.lit(1), "times")).alias("_nth"))
@@ -426,7 +426,7 @@ def decoded(tokens: DataFrame, model: Pieces, key: str = "doc_id") -> DataFrame:
         for batch in batches:
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([own.decode(x.values.to_numpy()) if x.is_valid else None for x in batch.column(1)], pa.string())], [key, "text"])
 
-    return tokens.select(key, "ids").mapInArrow(run, f"{key} long, text string")
+    return tokens.select(key, "ids").mapInArrow(lean(run), f"{key} long, text string")
 
 
 def op9_pieces(spark, sf_dir, model_file: str = MODEL):
@@ -445,4 +445,4 @@ def op9_pieces(spark, sf_dir, model_file: str = MODEL):
             texts = [None if x is None else hashlib.sha256(own.decode(x).encode()).hexdigest() for x in cells]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([None if x is None else len(x) for x in cells], pa.int64()), pa.array(hexes, pa.string()), pa.array(texts, pa.string())], ["doc_id", "n_pieces", "ids_sha256", "decoded_sha256"])
 
-    return encoded(table(spark, sf_dir, "documents"), model).mapInArrow(digest, "doc_id long, n_pieces long, ids_sha256 string, decoded_sha256 string")
+    return encoded(table(spark, sf_dir, "documents"), model).mapInArrow(lean(digest), "doc_id long, n_pieces long, ids_sha256 string, decoded_sha256 string")

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from catflow.llm.common import fold, ship, slabs, table, utf8_column
+from catflow.llm.common import fold, lean, ship, slabs, table, utf8_column
 
 NAMES = ["log_bytes", "word_length", "upper_share", "digit_share", "exclaim_per_word", "mark_per_word", "pipe_per_word", "stop_per_word", "comma_per_word", "wide_share", "log_line", "repeated_lines", "distinct_words", "common_word", "short_words", "bracket_per_word"]
 _KINDS = 12
@@ -182,7 +182,7 @@ def measure(docs: DataFrame) -> DataFrame:
             x = features(batch.column(1))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(list(x), pa.list_(pa.float64()))], ["doc_id", "x"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, x array<double>")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(lean(run), "doc_id long, x array<double>")
 
 
 def train(docs: DataFrame, labels: DataFrame, label: str = "quality", max_rows: int = 16_000) -> AdditiveModel:
@@ -202,7 +202,7 @@ def score(docs: DataFrame, model: AdditiveModel) -> DataFrame:
         for batch in batches:
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(model.score(features(batch.column(1))), pa.float64())], ["doc_id", "score"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, score double")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(lean(run), "doc_id long, score double")
 
 
 def op5_quality(spark, sf_dir):

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from catflow.llm.common import fold, map_batches, ship, table
+from catflow.llm.common import fold, lean, map_batches, ship, table
 
 PUNCTUATION = "".join(chr(c) for c in range(33, 127) if not chr(c).isalnum()) + "«»“”„’‘…–—¿¡"
 ENDS = (".", "!", "?", "…")
@@ -164,7 +164,7 @@ def score(docs: DataFrame, model: SentenceModel) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([model.score(x.as_py(), reader) for x in batch.column(1)], pa.float64())], ["doc_id", "score"])
 
     ship(docs.sparkSession)
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, score double")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(lean(run), "doc_id long, score double")
 
 
 def keep_clean(docs: DataFrame, model: SentenceModel, least: float = 0.5) -> DataFrame:
@@ -177,7 +177,7 @@ def keep_clean(docs: DataFrame, model: SentenceModel, least: float = 0.5) -> Dat
             yield batch.filter(pa.array([model.score(x.as_py(), reader) < least for x in batch.column(place)], pa.bool_()))
 
     ship(docs.sparkSession)
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(lean(run), docs.schema)
 
 
 def offending(docs: DataFrame, model: SentenceModel, least: float = 0.5) -> DataFrame:
