@@ -75,8 +75,8 @@ def sums(tuples: DataFrame, k: int, w: np.ndarray, combiner: Combiner) -> np.nda
     return out
 
 
-def run_kernel(enc: Encoded, start: DataFrame, spec: Spec, iters: int, store: tuple[DataFrame, DataFrame] | None = None) -> DataFrame:
-    """field, node_id, w1..wm after `iters` rounds from `start`."""
+def run_kernel(enc: Encoded, start: DataFrame, spec: Spec, iters: int, store: tuple[DataFrame, DataFrame] | None = None, watch=None) -> DataFrame:
+    """field, node_id, w1..wm after `iters` rounds from `start`. watch(round, fields, values, weights) sees every round."""
     from catflow.operators.propagate import columns
 
     tuples, nodes = store or dense(enc)
@@ -107,11 +107,13 @@ def run_kernel(enc: Encoded, start: DataFrame, spec: Spec, iters: int, store: tu
     hidden = np.array([(int(f), v) in masked for f, v in zip(fld, values, strict=True)])
     more = np.array([extra.get((int(f), v), 0.0) for f, v in zip(fld, values, strict=True)])
     w = orthogonal(scale(w))
-    for _ in range(iters):
+    for n in range(iters):
         w = scale(sums(tuples, enc.k, w, spec.combiner))
         w[hidden] = 0
         w[:, : w.shape[1] if spec.augment_all else 1] += more[:, None]
         w = orthogonal(w)
+        if watch:
+            watch(n + 1, fld, values, w)
     spark = enc.nodes.sparkSession
     table = pa.table({"d": pa.array(np.arange(len(w), dtype=np.int32)), **{c: w[:, j] for j, c in enumerate(names)}})
     return nodes.join(F.broadcast(spark.createDataFrame(table)), "d").select("field", "node_id", *names)
