@@ -13,7 +13,7 @@ the best k of each query.
 
 Scores are inner products of the original vectors in double precision; ties go to the smaller id. Vectors that are
 null, zero, hold null or non-finite components, or are not of the commonest length take no part, nor do null ids;
-repeated rows of one id count once. Without candidates a query returns no row.
+repeated rows of one id count once, and an id with several vectors by the best of them. Without candidates a query returns no row.
 """
 
 from __future__ import annotations
@@ -70,37 +70,43 @@ class Index:
 
 
 def usable(df: DataFrame, key: str, column: str) -> DataFrame:
+    """The rows that take part, one for each id and vector, written once for the fit and the search."""
     v = F.col(column).cast("array<double>")
     fine = F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists(v, lambda x: x != 0)
-    return df.where(F.col(key).isNotNull() & F.col(column).isNotNull()).select(F.col(key).cast("long").alias("vec_id"), v.alias("v")).where(fine)
+    some = df.where(F.col(key).isNotNull() & F.col(column).isNotNull()).where(fine).select(F.col(key).cast("long").alias("vec_id"), F.col(column).alias("v"))
+    return settle(some.distinct(), "ann-rows").select("vec_id", F.col("v").cast("array<double>").alias("v"))
 
 
 def _matrix(column: pa.Array, size: int) -> np.ndarray:
     return column.flatten().to_numpy(zero_copy_only=False).reshape(-1, size)
 
 
-def _best(q: np.ndarray, q_ids: np.ndarray, x: np.ndarray, ids: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(query position, id, score) of the k best rows of each query, its own row left out."""
+def _best(q: np.ndarray, q_ids: np.ndarray, x: np.ndarray, ids: np.ndarray, k: int) -> tuple[np.ndarray, ...]:
+    """(query position, id, score, row) of the k best ids of each query, its own left out; an id counts by its best row."""
     rough = q @ x.T
     rough[q_ids[:, None] == ids] = -np.inf
-    kth = -np.partition(-rough, min(k, rough.shape[1]) - 1, axis=1)[:, min(k, rough.shape[1]) - 1]
+    each = rough
+    if len(np.unique(ids)) < len(ids):
+        order = np.argsort(ids, kind="stable")
+        each = np.maximum.reduceat(rough[:, order], np.flatnonzero(np.diff(ids[order], prepend=ids[order[0]] - 1)), axis=1)
+    kth = -np.partition(-each, min(k, each.shape[1]) - 1, axis=1)[:, min(k, each.shape[1]) - 1]
     near = (rough >= (kth - 1e-9 * (1 + np.abs(kth)))[:, None]) & (rough > -np.inf)
     qi, xi = np.nonzero(near)
     exact = np.empty(len(qi))
     for at in range(0, len(qi), 65_536):
         exact[at : at + 65_536] = np.einsum("ij,ij->i", q[qi[at : at + 65_536]], x[xi[at : at + 65_536]])
-    return _cut(qi, ids[xi], exact, k)
+    return _cut(qi, ids[xi], exact, k, xi)
 
 
-def _cut(qi, ids, score, k):
-    order = np.lexsort((ids, -score, qi))
-    qi, ids, score = qi[order], ids[order], score[order]
+def _cut(qi, ids, score, k, *more):
+    """The k best ids of each query, each with its best row's score (and what else `more` says of rows)."""
+    order = np.lexsort((-score, ids, qi))
     fresh = np.ones(len(qi), bool)
-    fresh[1:] = (qi[1:] != qi[:-1]) | (ids[1:] != ids[:-1])
-    qi, ids, score = qi[fresh], ids[fresh], score[fresh]
-    first = np.searchsorted(qi, qi)
-    keep = np.arange(len(qi)) - first < k
-    return qi[keep], ids[keep], score[keep]
+    fresh[1:] = (qi[order][1:] != qi[order][:-1]) | (ids[order][1:] != ids[order][:-1])
+    order = order[fresh]
+    order = order[np.lexsort((ids[order], -score[order], qi[order]))]
+    keep = order[np.arange(len(order)) - np.searchsorted(qi[order], qi[order]) < k]
+    return tuple(part[keep] for part in (qi, ids, score, *more))
 
 
 def _truth(rows: DataFrame, q: np.ndarray, q_ids: np.ndarray, size: int, k: int) -> list:
@@ -110,11 +116,11 @@ def _truth(rows: DataFrame, q: np.ndarray, q_ids: np.ndarray, size: int, k: int)
         for batch in batches:
             ids, x = batch.column(0).to_numpy(), _matrix(batch.column(1), size)
             if len(ids):
-                qi, near, score = _best(q, q_ids, x, ids, k)
-                at = {v: i for i, v in enumerate(ids.tolist())}
-                yield pa.RecordBatch.from_arrays([pa.array(qi), pa.array(near), pa.array(score), pa.array([x[at[v]] for v in near.tolist()], pa.list_(pa.float64()))], ["q", "vec_id", "score", "v"])
+                qi, near, score, row = _best(q, q_ids, x, ids, k)
+                yield pa.RecordBatch.from_arrays([pa.array(qi), pa.array(near), pa.array(score), pa.array(list(x[row]), pa.list_(pa.float64()))], ["q", "vec_id", "score", "v"])
 
     found = rows.mapInArrow(lean(run), "q long, vec_id long, score double, v array<double>")
+    found = found.groupBy("q", "vec_id").agg(F.max("score").alias("score"), F.max_by("v", "score").alias("v"))
     best = found.withColumn("n", F.row_number().over(Window.partitionBy("q").orderBy(F.desc("score"), "vec_id"))).where(F.col("n") <= k)
     return best.select("q", "v").collect()
 
@@ -128,10 +134,10 @@ def fit(rows: DataFrame, every: int, k: int, recall: float = 0.95, fit_queries:
     rows = rows.where(F.size("v") == index.size)
     ship(rows.sparkSession)
     draw = F.crc32(F.concat(F.lit("ann:"), F.col("vec_id").cast("string")).cast("binary"))
-    some = rows.where(draw < F.lit(int(min(1.0, 2 * fit_rows / max(shape["n"], 1)) * (1 << 32)))).limit(fit_rows).collect()
+    some = rows.where(draw < F.lit(int(min(1.0, 2 * fit_rows / max(shape["n"], 1)) * (1 << 32)))).orderBy(draw, "vec_id").limit(fit_rows).collect()
     asked = rows.where(F.pmod("vec_id", F.lit(every)) == 0)
     n_asked = asked.count()
-    asked = asked.where(draw < F.lit(int(min(1.0, 2 * fit_queries / max(n_asked, 1)) * (1 << 32)))).limit(fit_queries).collect()
+    asked = asked.where(draw < F.lit(int(min(1.0, 2 * fit_queries / max(n_asked, 1)) * (1 << 32)))).orderBy(draw, "vec_id").limit(fit_queries).collect()
     if not asked or not some:
         return index
     q, q_ids = np.array([r["v"] for r in asked]), np.array([r["vec_id"] for r in asked])
@@ -234,7 +240,7 @@ def search(vectors: DataFrame, every: int = 20, k: int = 20, key: str = "vec_id"
                     own_ids, own_x = np.concatenate(ids), np.concatenate(x)
                     ids, x = [own_ids], [own_x]
                     for i in range(a, b, 512):
-                        qi, near, score = _best(vec[i : min(b, i + 512)], key_[i : min(b, i + 512)], own_x, own_ids, k)
+                        qi, near, score, _ = _best(vec[i : min(b, i + 512)], key_[i : min(b, i + 512)], own_x, own_ids, k)
                         found.append((key_[i : min(b, i + 512)][qi], near, score))
             if found:
                 best = list(_cut(*(np.concatenate([best[j], *(f[j] for f in found)]) for j in range(3)), k))

@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import functions as F
 
-from catflow.llm import toxicity
+from catflow.llm import inner_product, toxicity
 
 LARGE = "/root/testdata/sf0.1"
 
@@ -19,3 +20,20 @@ def test_toxicity_of_very_long_texts(spark):
     assert model.score(text, reader) < 0.5
     assert all(model.score(f"{text} . You are a {w} . {text}", reader) > 0.5 for w in ("worthless", "pathetic"))
     assert model.score(docs.where("doc_id = 634").first()["text"], reader) < 0.5
+
+
+def test_search_with_repeated_rows(spark):
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(120, 8))
+    near = [(i, v.tolist()) for i, v in enumerate(x)]
+    rows = spark.createDataFrame(near, "vec_id long, embedding array<double>")
+    index = inner_product.Index(8, float(np.linalg.norm(x, axis=1).max()) * (1 + 1e-12), 20.0, len(inner_product.PATTERNS))
+    many = rows.crossJoin(spark.range(25)).select("vec_id", "embedding")
+    shifted = rows.crossJoin(spark.range(25)).select("vec_id", F.transform("embedding", lambda v: v * (1 - F.col("id") / 1e6)).alias("embedding"))
+    score = x @ x.T
+    for table in (many, shifted):
+        got = inner_product.search(table, index=index).toPandas()
+        for q in range(0, 120, 20):
+            best = [i for i in np.argsort(-score[q], kind="stable") if i != q][:20]
+            assert got[got.query_id == q].sort_values("rank").vec_id.tolist() == best
+    assert (inner_product.search(many).groupBy("query_id").count().toPandas()["count"] == 20).all()
