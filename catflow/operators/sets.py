@@ -60,11 +60,6 @@ def step_sets(inc: DataFrame, w: DataFrame, combiner: Combiner) -> DataFrame:
     return normalise_sets(propagate_sets(inc, w, combiner))
 
 
-def token_sets(docs: DataFrame, low: int = 5, high: int = 400) -> DataFrame:
-    """set_id, node_id, cnt of the words of documents that between low and high documents hold; documents left without
-    a word drop out."""
-    words = incidence(docs.select("doc_id", F.regexp_extract_all(F.lower("text"), F.lit(r"(\w+)")).alias("words")), "doc_id", "words")
-    kept = words.groupBy("node_id").agg(F.count("*").alias("df")).where(F.col("df").between(low, high)).select("node_id")
-    return words.join(kept, "node_id")
-
-
+def token_sets(docs: DataFrame) -> DataFrame:
+    """set_id, node_id, cnt of all words of documents; documents without a word drop out."""
+    return incidence(docs.select("doc_id", F.regexp_extract_all(F.lower("text"), F.lit(r"(\w+)")).alias("words")), "doc_id", "words")
