@@ -25,6 +25,7 @@ from catflow.llm.common import fold, lean, ship, slabs, table, utf8_column
 
 PIECE = 1024
 BLANK, OTHER, FIRST = 0, 1, 2
+#: Letters (and the two first classes) up to which a language gets a full table.
 CLASSES = 64
 TOP = 0x110000
 
@@ -59,24 +60,62 @@ def suffix_automaton(seq: list[int]) -> list[dict[int, int]]:
     return nxt
 
 
+@dataclass
+class Automaton:
+    """One language's steps: next state * 2 + 1 if a phrase ends before this character. With few letters a table of
+    states by CLASSES; with more, the steps of the automaton by state and letter, and those of fresh phrases beside."""
+
+    local: np.ndarray  # the language's own number of each class; OTHER: a letter its sample lacks
+    table: np.ndarray | None
+    keys: np.ndarray
+    to: np.ndarray
+    fresh: np.ndarray
+
+    @classmethod
+    def of(cls, kinds: np.ndarray, classes: int) -> Automaton:
+        own = np.unique(kinds[kinds >= FIRST])
+        local = np.full(classes, OTHER, np.int32)
+        local[BLANK] = BLANK
+        local[own] = FIRST + np.arange(len(own))
+        auto = suffix_automaton(local[kinds[kinds != OTHER]].tolist())
+        width = max(CLASSES, FIRST + len(own))
+        fresh = np.full(width, 1, np.int32)  # an unknown character is a phrase of its own
+        for c, t in auto[0].items():
+            fresh[c] = 2 * t + 1
+        moves = [(s * width + c, 2 * t + (s == 0)) for s, row in enumerate(auto) for c, t in sorted(row.items())]
+        keys, to = np.array([m[0] for m in moves], np.int64), np.array([m[1] for m in moves], np.int32)
+        if width > CLASSES:
+            return cls(local, None, keys, to, fresh)
+        table_ = np.tile(fresh, len(auto))
+        table_[keys] = to
+        return cls(local, table_, keys[:0], to[:0], fresh)
+
+    def step(self, state: np.ndarray, kinds: np.ndarray) -> np.ndarray:
+        if self.table is not None:
+            return self.table[state * CLASSES + kinds]
+        key = state.astype(np.int64) * len(self.fresh) + kinds
+        at = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
+        return np.where(self.keys[at] == key, self.to[at], self.fresh[kinds])
+
+
 @dataclass
 class Languages:
     names: list[str]
-    classes: np.ndarray  # of code points below len(classes); above it: OTHER
+    classes: np.ndarray  # of code points: every letter of the samples has its own
     letters: np.ndarray  # which code points are letters
-    steps: np.ndarray  # (languages, states * CLASSES): next state * 2 + 1 if a phrase ends before this character
+    automata: list[Automaton]
 
     def fold(self, raw: bytes) -> np.ndarray:
         return self.classes[np.frombuffer(raw, np.uint32)]
 
 
-def letter_tables(text: str, classes: int = CLASSES) -> tuple[np.ndarray, np.ndarray]:
-    """Class of every code point: the commonest letters of `text` have their own, upper case joins lower case."""
+def letter_tables(text: str) -> tuple[np.ndarray, np.ndarray]:
+    """Class of every code point: all letters of `text` have their own, upper case joins lower case."""
     low = np.frombuffer(text.lower().encode("utf-32-le", "surrogatepass"), np.uint32)
     seen, count = np.unique(low, return_counts=True)
-    common = [int(c) for c in seen[np.lexsort((seen, -count))] if chr(c).isalpha()][: classes - FIRST]
+    common = [int(c) for c in seen[np.lexsort((seen, -count))] if chr(c).isalpha()]
     letters = np.fromiter((chr(c).isalpha() for c in range(TOP)), bool, TOP)
-    table_ = np.where(letters, OTHER, BLANK).astype(np.uint8)
+    table_ = np.where(letters, OTHER, BLANK).astype(np.int32)
     own = {c: FIRST + i for i, c in enumerate(common)}
     for c in common:
         table_[c] = own[c]
@@ -96,21 +135,8 @@ def squeeze(kinds: np.ndarray) -> np.ndarray:
 def learn(samples: dict[str, str]) -> Languages:
     names = sorted(samples)
     classes, letters = letter_tables("".join(samples[n] for n in names))
-    grids = []
-    for name in names:
-        kinds = squeeze(classes[np.frombuffer(samples[name].encode("utf-32-le", "surrogatepass"), np.uint32)])
-        auto = suffix_automaton(kinds[kinds != OTHER].tolist())
-        root = np.full(CLASSES, 1, np.int64)  # an unknown character is a phrase of its own
-        for c, t in auto[0].items():
-            root[c] = 2 * t + 1
-        grid = np.tile(root, (len(auto), 1))
-        for s, row in enumerate(auto):
-            for c, t in row.items():
-                grid[s, c] = 2 * t + (s == 0)
-        grid[:, OTHER] = 1
-        grids.append(grid.astype(np.int32).ravel())
-    size = max(map(len, grids), default=0)
-    return Languages(names, classes, letters, np.stack([np.pad(g, (0, size - len(g))) for g in grids]) if grids else np.zeros((0, 0), np.int32))
+    kinds = {n: squeeze(classes[np.frombuffer(samples[n].encode("utf-32-le", "surrogatepass"), np.uint32)]) for n in names}
+    return Languages(names, classes, letters, [Automaton.of(kinds[n], int(classes.max()) + 1) for n in names])
 
 
 def phrases(model: Languages, kinds: np.ndarray, starts: np.ndarray, stops: np.ndarray) -> np.ndarray:
@@ -119,10 +145,11 @@ def phrases(model: Languages, kinds: np.ndarray, starts: np.ndarray, stops: np.n
     starts, size = starts[order], (stops - starts)[order]
     out = np.zeros((len(model.names), len(order)), np.int64)
     active = np.searchsorted(-size, -np.arange(1, int(size.max(initial=0)) + 1), side="right")
-    for k, steps in enumerate(model.steps):
+    for k, own in enumerate(model.automata):
+        own_kinds = own.local[kinds]
         state, count = np.zeros(len(order), np.int32), np.zeros(len(order), np.int32)
         for i, n in enumerate(active.tolist()):
-            to = steps[state[:n] * CLASSES + kinds[starts[:n] + i]]
+            to = own.step(state[:n], own_kinds[starts[:n] + i])
             count[:n] += to & 1
             state[:n] = to >> 1
         out[k, order] = count
@@ -150,7 +177,7 @@ def parse_texts(model: Languages, texts: pa.Array) -> tuple[np.ndarray, np.ndarr
         owner = np.repeat(np.arange(b - a), pieces)
         starts = first[owner] + (np.arange(len(owner)) - np.repeat(np.cumsum(pieces) - pieces, pieces)) * PIECE
         stops = np.minimum(starts + PIECE, (first + size)[owner])
-        found = phrases(model, kinds.astype(np.int32), starts, stops)
+        found = phrases(model, kinds, starts, stops)
         for k in range(len(model.names)):
             total[a:b, k] = np.bincount(owner, found[:, k], b - a)
     return total, letters

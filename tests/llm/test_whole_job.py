@@ -3,9 +3,10 @@
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import functions as F
 
-from catflow.llm import inner_product, toxicity
+from catflow.llm import inner_product, language, toxicity
 
 LARGE = "/root/testdata/sf0.1"
 
@@ -37,3 +38,13 @@ def test_search_with_repeated_rows(spark):
             best = [i for i in np.argsort(-score[q], kind="stable") if i != q][:20]
             assert got[got.query_id == q].sort_values("rank").vec_id.tolist() == best
     assert (inner_product.search(many).groupBy("query_id").count().toPandas()["count"] == 20).all()
+
+
+def test_languages_with_many_letters_and_a_minority_script():
+    rng = np.random.default_rng(5)
+    many = ["".join(chr(0x4E00 + c) for c in rng.integers(0, 300, 4)) for _ in range(40)]
+    say = lambda words, n: " ".join(rng.choice(words, n))
+    greek = ["και", "το", "λόγος", "ψυχή", "θάλασσα"]
+    model = language.learn({"aa": say(["the", "and", "of"], 300), "el": say(greek, 20), "zh": say(many, 900)})
+    total, _ = language.parse_texts(model, pa.array([say(greek, 30), say(many, 30), say(["and", "the"], 30)]))
+    assert np.argmin(total, axis=1).tolist() == [1, 2, 0] and (np.sort(total, axis=1)[:, 0] < np.sort(total, axis=1)[:, 1]).all()
