@@ -5,8 +5,17 @@ each comma and up to three for its length; its container gets all of them, the n
 An element's points are lowered by the share of its text that is link text, and raised or lowered by its name and tag.
 The best container is kept, with those of its siblings that score near it or are plain paragraphs of prose.
 
-Null, empty or text-free pages give an empty text. Markup cut off at the end is dropped; unclosed elements end with
-their parents. Every page is read whole, in time linear in its length.
+Tags are read by state: unquoted attribute values may hold quotes, quoted ones may hold `>`, and a quote that never
+ends takes its value up to the next `>`. `<` before anything but a letter, `/`, `!` or `?` is text. Elements may nest to
+any depth; unclosed ones end with their parents and an end tag without its element is ignored. A tag or comment that
+the page's end cuts off is dropped, as are elements that are never part of an article: by tag, or by a class, id or role
+that names one (STRONG). Names that may also be an article's own (WEAK) lower a container's points; inside the chosen one
+they only remove what is mostly links.
+
+Null, empty or text-free pages give an empty text; so does a page whose text is all outside. Equal pages, and repeated
+rows of one id, give equal texts, one row each; a null id or url is returned as null. Of containers with equal points
+the first in page order is taken. Other columns of the table, whatever their names, are left out. Every page is read
+whole, in time linear in its length.
 """
 
 from __future__ import annotations
@@ -20,130 +29,205 @@ from pyspark.sql import functions as F
 
 from catflow.llm.common import map_batches, table
 
-TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']++|\"[^\"]*+\"|'[^']*+')*+)>|<(/?)([a-zA-Z][^\s/>]*)([^>]*)>", re.S)
-CUT_OFF = re.compile(r"</?[a-zA-Z][^<>]*\Z")
+TAG = re.compile(r"(/?)([a-zA-Z][^\s/>]*+)")
+ATTRIBUTE = re.compile(r"[\s/]*+(?:(>)|([^\s/>][^\s/>=]*+)(?:\s*+=\s*+(?:([\"'])|([^\s>]*+)))?+)")
 #: Fixed lists of the markup language.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style title textarea noscript template iframe noembed noframes xmp".split())
-BLOCKS = frozenset("html body main article section div p h1 h2 h3 h4 h5 h6 ul ol li dl dt dd table thead tbody tfoot tr td th caption blockquote pre figure figcaption address details summary center fieldset header footer nav aside form hr menu dialog hgroup search".split())
-DROPPED = frozenset("script style noscript template title head nav header footer aside form button select option optgroup datalist textarea input label iframe object embed svg canvas audio video map menu dialog search noembed noframes xmp".split())
-CLOSES = {"li": ("li", ("ul", "ol", "menu")), "dt": ("dt dd", ("dl",)), "dd": ("dt dd", ("dl",)), "tr": ("tr td th", ("table",)), "td": ("td th", ("tr", "table")), "th": ("td th", ("tr", "table"))}
-#: Names (class, id, role) of what is never the article, and of what often is.
-OUTSIDE = re.compile(r"(?:^|[\s_-])(?:ads?|adv|adverts?|advertis\w*|adsense|sponsor\w*|promo\w*|banner|nav\w*|menu\w*|breadcrumbs?|header|masthead|topbar|footer|foot|sidebar|side|aside|rail|widget\w*|related|recommend\w*|outbrain|share\w*|sharing|social|comments?|commentlist|respond|replies|reply|disqus|cookies?|consent|gdpr|notices?|alert|popup|modal|overlay|newsletter|subscri\w*|signup|login|search\w*|pagination|pager|toolbar|skip|copyright|legal|disclaimer|contentinfo|complementary|navigation|tags)(?:$|[\s_-])", re.I)
-#: Class names that tell what a layout has, not what an element is ("has-sidebar").
-LAYOUT = re.compile(r"(?:has|with|without|no|not|page|layout|site)[_-]|.*[_-](?:wrapper|wrap|layout|container|page)$", re.I)
+RAW = frozenset("script style title textarea noscript iframe noembed noframes xmp".split())
+BLOCKS = frozenset(
+    "html body main article section div p h1 h2 h3 h4 h5 h6 ul ol li dl dt dd table thead tbody tfoot tr td th caption blockquote pre"
+    " figure figcaption address details summary center fieldset header footer nav aside form hr menu dialog hgroup search".split()
+)
+DROPPED = frozenset(
+    "script style noscript template title head nav header footer aside form button select option optgroup datalist textarea input"
+    " label iframe object embed svg canvas audio video map menu dialog search noembed noframes xmp".split()
+)
+CLOSES = {"li": ("li", "ul ol menu"), "dt": ("dt dd", "dl"), "dd": ("dt dd", "dl"), "tr": ("tr td th", "table"), "td": ("td th", "tr table"), "th": ("td th", "tr table")}
+CLOSES = {k: (("p", *ends.split()), scope.split()) for k, (ends, scope) in CLOSES.items()}
+#: Elements that a start tag inside of them does not end with a paragraph around them.
+FENCES = ("button", "object", "select", "svg", "template", "canvas", "audio", "video")
+#: Names (class, id, role) of what is never the article, and of what may be a part of it.
+STRONG = re.compile(
+    r"(?:^|[\s_-])(?:ads?|adv|adverts?|advertis\w*|adsense|sponsor\w*|promo\w*|banner|nav\w*|menu\w*|breadcrumbs?|header|masthead|topbar|footer|sidebar"
+    r"|aside|comments?|commentlist|respond|replies|disqus|cookies?|consent|gdpr|notices?|newsletter|subscri\w*|signup|login|contentinfo|complementary)(?:$|[\s_-])",
+    re.I,
+)
+WEAK = re.compile(
+    r"(?:^|[\s_-])(?:foot|side|rail|widget\w*|related|recommend\w*|outbrain|share\w*|sharing|social|reply|alert|popup|modal|overlay|search\w*"
+    r"|pagination|pager|toolbar|skip|copyright|legal|disclaimer|tags)(?:$|[\s_-])",
+    re.I,
+)
+#: Names that tell what a layout has or which part of an article this is, not that it is outside ("has-sidebar", "entry-header").
+LAYOUT = re.compile(r"(?:has|with|without|no|not|page|layout|site)[_-]|.*[_-](?:wrapper|wrap|layout|container|page)$|(?:article|post|entry|story|content)[_-]+header$", re.I)
 INSIDE = re.compile(r"article|body|content|entry|main|page|post|story|text", re.I)
-NAMES = re.compile(r"""(?:^|\s)(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
-UNSEEN = re.compile(r"""(?:^|\s)(?:hidden(?=[\s=/]|\Z)|aria-hidden\s*=\s*["']?true|style\s*=\s*["'][^"']*(?:display\s*:\s*none|visibility\s*:\s*hidden))""", re.I)
+UNSEEN = re.compile(r"display\s*:\s*none|visibility\s*:\s*hidden", re.I)
 TAG_POINTS = {"article": 10.0, "main": 5.0, "div": 5.0, "section": 3.0, "pre": 3.0, "td": 3.0, "blockquote": 3.0, "ul": -3.0, "ol": -3.0, "dl": -3.0, "li": -3.0, "address": -3.0}
 LEAST = 25
 COMMAS = re.compile("[,،、，]")
 
 
 class _Page:
-    """Elements as parallel lists (parent before child) and the blocks of text in page order."""
+    """Elements as parallel lists (parent before child) and the blocks of text in page order.
+
+    The stack holds the open blocks, links and dropped elements; `_open_at` has the depths of each tag's open elements
+    and `_block_at` those of all blocks, so no end tag has to search the stack."""
 
     def __init__(self, source: str, by_name: bool = True):
         self._by_name = by_name
-        self.parent, self.tag, self.names, self.skip = [-1], ["#root"], [""], [False]
+        self.parent, self.tag, self.names, self.skip, self.weak = [-1], ["#root"], [""], [False], [False]
         self.blocks: list[tuple[int, str, int]] = []
-        self._stack, self._pieces, self._links, self._link_chars = [0], [], 0, 0
+        self._stack, self._pieces, self._link_chars = [0], [], 0
+        self._open_at: dict[str, list[int]] = {}
+        self._block_at = [0]
         self._read(source)
 
     def _flush(self) -> None:
+        """End the block of text that is being read; it belongs to the innermost open block."""
         if self._pieces:
             text = " ".join("".join(self._pieces).split())
-            node = self._stack[-1]
-            if text and not self.skip[node]:
-                self.blocks.append((node, text, min(self._link_chars, len(text))))
+            if text:
+                self.blocks.append((self._stack[self._block_at[-1]], text, min(self._link_chars, len(text))))
             self._pieces, self._link_chars = [], 0
 
     def _pop_to(self, depth: int) -> None:
-        self._flush()
-        for node in self._stack[depth:]:
-            self._links -= self.tag[node] == "a"
-        del self._stack[depth:]
-
-    def _open(self, tag: str, rest: str) -> None:
-        names, out = "", tag in DROPPED
-        if rest and not rest.isspace():
-            names = " ".join(a or b or c for a, b, c in NAMES.findall(rest))
-            named = self._by_name and tag not in ("body", "html", "article", "main") and any(OUTSIDE.search(x) and not LAYOUT.match(x) for x in names.split())
-            out = out or named or bool(UNSEEN.search(rest))
-        block = tag in BLOCKS
+        """Close the elements from `depth` up. What is not shown neither ends nor starts a block of text."""
+        for at in range(len(self._stack) - 1, depth - 1, -1):
+            node = self._stack[at]
+            if self._block_at[-1] == at:
+                if not self.skip[node]:
+                    self._flush()
+                self._block_at.pop()
+            self._open_at[self.tag[node]].pop()
+            del self._stack[at]
+
+    def _open(self, tag: str, attributes: dict[str, str]) -> None:
+        names, out, weak = "", tag in DROPPED, False
+        if attributes:
+            names = " ".join(attributes[k] for k in ("class", "id", "role") if attributes.get(k))
+            if names and self._by_name and tag not in ("body", "html", "article", "main"):
+                own = [x for x in names.split() if not LAYOUT.match(x)]
+                out = out or any(STRONG.search(x) for x in own)
+                weak = any(WEAK.search(x) for x in own)
+            out = out or "hidden" in attributes or attributes.get("aria-hidden", "").lower() == "true" or bool(UNSEEN.search(attributes.get("style", "")))
+        block, above = tag in BLOCKS, self._stack[-1]
         if not (block or out or tag == "a"):
             return
-        if block:
-            self._flush()
-        self.parent.append(self._stack[-1])
+        if tag == "a":
+            self._close("a")  # links do not nest
+            above = self._stack[-1]
+        if not self.skip[above]:
+            if block:
+                self._flush()
+            elif out:
+                self._pieces.append(" ")
+        out = out or self.skip[above]
+        self.parent.append(above)
         self.tag.append(tag)
         self.names.append(names)
-        self.skip.append(out or self.skip[self._stack[-1]])
-        if out and not block:
-            before, self._pieces = self._pieces, []  # what stands before a dropped inline element stays with its block
-            self._held.append((len(self._stack), before))
+        self.skip.append(out)
+        self.weak.append(weak)
+        self._open_at.setdefault(tag, []).append(len(self._stack))
+        if block:
+            self._block_at.append(len(self._stack))
         self._stack.append(len(self.tag) - 1)
-        self._links += tag == "a"
 
     def _close(self, tag: str) -> None:
-        for depth in range(len(self._stack) - 1, max(0, len(self._stack) - 200), -1):
-            node = self._stack[depth]
-            if self.tag[node] == tag:
-                if tag in BLOCKS:
-                    self._pop_to(depth)
-                else:
-                    for inner in self._stack[depth:]:
-                        self._links -= self.tag[inner] == "a"
-                    del self._stack[depth:]
-                    while self._held and self._held[-1][0] >= len(self._stack):
-                        self._pieces = self._held.pop()[1] + [" "]
-                return
-            if self.tag[node] in BLOCKS and tag not in BLOCKS:
-                return
+        depths = self._open_at.get(tag)
+        if depths and (tag in BLOCKS or depths[-1] > self._block_at[-1]):
+            hidden = tag not in BLOCKS and self.skip[self._stack[depths[-1]]]
+            self._pop_to(depths[-1])
+            if hidden and not self.skip[self._stack[-1]]:
+                self._pieces.append(" ")
 
     def _implied(self, tag: str) -> None:
-        ends, scope = CLOSES.get(tag, ("", ()))
-        for depth in range(len(self._stack) - 1, max(0, len(self._stack) - 50), -1):
-            at = self.tag[self._stack[depth]]
-            if at == "p" or at in ends.split():
-                self._pop_to(depth)
-                if at != "p" or not ends:
-                    return
-            elif at in scope or (not ends and at in BLOCKS):
+        """End what the start of a block ends: a paragraph, an item by an item, a cell or a row by the next."""
+        fence = max((self._open_at[t][-1] for t in FENCES if self._open_at.get(t)), default=0) if self.skip[self._stack[-1]] else 0
+        if tag not in CLOSES:
+            if self.tag[self._stack[self._block_at[-1]]] == "p" and self._block_at[-1] > fence:
+                self._pop_to(self._block_at[-1])
+            return
+        ends, scope = CLOSES[tag]
+        while True:
+            depth, inner = max(((self._open_at[t][-1], t) for t in ends if self._open_at.get(t)), default=(0, ""))
+            if depth <= max([fence, *(self._open_at[t][-1] for t in scope if self._open_at.get(t))]):
                 return
+            self._pop_to(depth)
+            if inner != "p":
+                return
+
+    def _attributes(self, source: str, at: int) -> tuple[dict[str, str], int]:
+        """The attributes from `at` on (the first of a name counts) and the place after the tag (the end: cut off)."""
+        found: dict[str, str] = {}
+        while m := ATTRIBUTE.match(source, at):
+            at = m.end()
+            if m[1]:
+                return found, at
+            value = m[4] or ""
+            if quote := m[3]:
+                end = source.find(quote, at) if at < self._last[quote] else -1
+                if end >= 0:
+                    value, at = source[at:end], end + 1
+                else:
+                    end = source.find(">", at)
+                    value, at = (source[at:end], end) if end >= 0 else ("", len(source))
+            found.setdefault(m[2].lower(), value)
+        return found, len(source)
+
+    def _text(self, text: str) -> None:
+        if text and not self.skip[self._stack[-1]]:
+            text = _html.unescape(text) if "&" in text else text
+            self._pieces.append(text)
+            if self._open_at.get("a"):
+                self._link_chars += len(text)
 
     def _read(self, source: str) -> None:
-        self._held: list = []
+        self._last = {q: source.rfind(q) + 1 for q in "\"'"}  # no quote of this kind from here on
         at, n = 0, len(source)
         while at < n:
-            m = TOKEN.search(source, at)
-            text = source[at : m.start()] if m else CUT_OFF.sub("", source[at:])
-            if text and not self.skip[self._stack[-1]]:
-                text = _html.unescape(text) if "&" in text else text
-                self._pieces.append(text)
-                if self._links:
-                    self._link_chars += len(text)
-            if not m:
+            start = source.find("<", at)
+            if start < 0:
+                self._text(source[at:])
                 break
-            at = m.end()
-            end, tag, rest = (m[1], m[2], m[3]) if m[2] else (m[4], m[5], m[6])
-            if not tag:
+            m = TAG.match(source, start + 1)
+            if not m:
+                after = source[start + 1 : start + 2]
+                if not after or after not in "!?/":
+                    self._text(source[at : start + 1])
+                    at = start + 1
+                    continue
+                self._text(source[at:start])
+                if source.startswith("<!--", start):
+                    quick = source.startswith((">", "->"), start + 4)  # a comment that ends at once
+                    stop = source.find(">" if quick else "-->", start + 4)
+                    at = stop + (1 if quick else 3) if stop >= 0 else n
+                else:
+                    stop = source.find(">", start + 2)
+                    at = stop + 1 if stop >= 0 else n
                 continue
-            tag = tag.lower()
+            self._text(source[at:start])
+            tag, rest = m[2].lower(), {}
+            if source[m.end() : m.end() + 1] == ">":
+                at = m.end() + 1
+            else:
+                rest, at = self._attributes(source, m.end())
+                if at == n and source[-1] != ">":
+                    break
             if tag in VOID:
-                if tag == "br":
-                    self._pieces.append(" ")
-                elif tag == "hr":
-                    self._flush()
-            elif end:
+                if not self.skip[self._stack[-1]]:
+                    if tag == "br":
+                        self._pieces.append(" ")
+                    elif tag == "hr":
+                        self._flush()
+            elif m[1]:
                 self._close(tag)
             elif tag in RAW:
-                stop = re.compile(rf"</{tag}(?=[\s/>])[^>]*>", re.I).search(source, at)
-                at = stop.end() if stop else n
+                stop = re.compile(rf"</{tag}(?=[\s/>])", re.I).search(source, at)
+                at = self._attributes(source, stop.end())[1] if stop else n
             else:
                 if tag in BLOCKS:
                     self._implied(tag)
                 self._open(tag, rest)
+        self._pop_to(1)
         self._flush()
 
 
@@ -178,7 +262,7 @@ def main_blocks(source: str | None) -> list[str]:
 
     def score(node: int) -> float:
         bonus = TAG_POINTS.get(page.tag[node], 0.0) + (5.0 if INSIDE.search(page.names[node]) else 0.0)
-        return (points[node] + bonus) * (1.0 - links[node] / max(chars[node], 1))
+        return (points[node] + bonus - (8.0 if page.weak[node] else 0.0)) * (1.0 - links[node] / max(chars[node], 1))
 
     able = [i for i in range(n) if marked[i] and not page.skip[i]]
     if not able:
@@ -195,14 +279,14 @@ def main_blocks(source: str | None) -> list[str]:
     keep[best] = True
     if page.tag[best] not in ("article", "main"):
         for i in range(1, n):
-            if i != best and page.parent[i] == page.parent[best] and not page.skip[i] and chars[i]:
+            if i != best and page.parent[i] == page.parent[best] and not page.skip[i] and not page.weak[i] and chars[i]:
                 density = links[i] / chars[i]
                 near = marked[i] and score(i) >= max(10.0, 0.2 * top)
                 prose = page.tag[i] in ("p", "h1", "h2", "h3", "pre", "blockquote") and (density < 0.25 if chars[i] > 80 else density == 0)
                 keep[i] = near or prose
     for i in range(1, n):
         keep[i] = (keep[i] or (keep[page.parent[i]] if page.parent[i] > 0 or keep[0] else False)) and not page.skip[i]
-        if keep[i] and i != best and page.tag[i] in ("ul", "ol") and links[i] > 0.8 * chars[i]:
+        if keep[i] and i != best and (page.tag[i] in ("ul", "ol") and links[i] > 0.8 * chars[i] or page.weak[i] and links[i] > 0.5 * chars[i]):
             keep[i] = False
     return [t for node, t, _ in page.blocks if keep[node]]
 

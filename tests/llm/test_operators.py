@@ -258,6 +258,66 @@ def test_main_text():
     assert html_main.main_text(deep) == "Deep, but still a paragraph of text."
 
 
+def test_broken_attributes_lose_nothing():
+    text = html_main.main_text
+    prose = "A paragraph, of prose, that is long enough to be one."
+    assert text(f"<div id=main class=it's><p>{prose}</p><p>{prose}</p></div>") == f"{prose}\n\n{prose}"
+    assert text("<p title=rock'n>Alpha stands here.</p><p>Beta, that's here.</p><p>Gamma closes.</p>") == "Alpha stands here.\n\nBeta, that's here.\n\nGamma closes."
+    assert text(f"<article><p>{prose}</p><div class='side note'><p>{prose}</p></div></article>") == f"{prose}\n\n{prose}"
+    assert text("<article><p>1 < 2, 3 <4 and a <- b; x</y></p></article>") == "1 < 2, 3 <4 and a <- b; x"
+    assert text('<article><p title="a > b" hidden=">">no</p><p data-x="</p>">yes</p></article>') == "yes"
+    assert text('<article><p>Before <button>out<div>out</div></button> after</p><p>Held <label>out</p><p>end</article>') == "Before after\n\nHeld\n\nend"
+    assert text("<article>" + "<section>" * 400 + f"<p>{prose}" + "</section>" * 400 + f"<p>{prose}</article><p>{prose}") == f"{prose}\n\n{prose}"
+
+
+def test_known_articles_in_broken_markup():
+    """Pages made of known blocks, dressed in markup that is broken in ways which lose no text."""
+    rng = random.Random(12)
+    words = "the river, and of stone; light & shade it's \"so\" 5 < 6 né ☃".split(" ")
+    for _ in range(400):
+        blocks = [" ".join(rng.choice(words) for _ in range(rng.randrange(8, 40))) for _ in range(rng.randrange(2, 9))]
+        dress = ["", " class=it's", " title='a > b'", ' data-x="<p>"', " id=a/b", ' x="1"y=\'2\'', " / x = 3 ", ' =odd"', " class='side note'"]
+        page = "<!DOCTYPE html><html><head><title>no</title></head><body><!-- <p>no</p> --><nav><a href=/>no, no, no</a></nav>" + rng.choice(["<article>", "<main><div>", "<div class=ad>no, no, no and no</div><div class=post>"])
+        for block in blocks:
+            body = block.replace("&", "&amp;").replace("<", rng.choice(["&lt;", "<"]))
+            inner = body.split(" ")
+            at = rng.randrange(len(inner))
+            if "<" not in inner[at]:
+                inner[at] = rng.choice(["<b{0}>{1}</b>", "<i{0}>{1}", "</u>{1}", "<!-- x -->{1}", "<font{0}>{1}</font>"]).format(rng.choice(dress[:8]), inner[at])
+            tag = rng.choice(["p", "p", "section", "blockquote"])
+            page += f"<{tag}{rng.choice(dress)}>" + rng.choice([" ", "\n"]).join(inner) + (f"</{tag}>" if tag != "p" or rng.random() < 0.5 else "") + rng.choice(["", "</em>", "<script>if (a < b) '</p>'</script>", "<form><p>no, no</form>"])
+        page += rng.choice(["</article>", "</div></main>", "</div>", ""]) + "<footer>no, no</footer>"
+        assert html_main.main_text(page) == "\n\n".join(blocks), page
+
+
+@pytest.mark.parametrize("piece", ['<a b="', "<a b='x ", "<b <", "<!--", "<div>", "</div>", "<li>", "<td><p>", "<a>", "<button>", "<", "&", "<p title=\"x>y", "<script>"])
+def test_page_time_is_linear(piece):
+    import time
+
+    def best(n):
+        source = piece * (n // len(piece))
+        runs = []
+        for _ in range(3):
+            at = time.process_time()
+            html_main.main_text(source)
+            runs.append(time.process_time() - at)
+        return min(runs)
+
+    assert best(240_000) < 8 * best(60_000) + 0.05
+
+
+def test_main_text_of_odd_tables(spark):
+    schema = "page_id long, url string, html string, text string, n_chars long, source string"
+    assert html_main.extract(spark.createDataFrame([], schema)).count() == 0
+    long_page = "<article>" + "<p>Words, and more words, in a paragraph of some length.</p>" * 10_000 + "</article>"
+    rows = [(1, "u", long_page, "kept out", 5, None), (1, "u", long_page, "x", 6, "s"), (None, None, PAGE, None, None, None)]
+    got = html_main.extract(spark.createDataFrame(rows, schema)).collect()
+    want = "\n\n".join(["Words, and more words, in a paragraph of some length."] * 10_000)
+    assert [c for c in got[0].asDict()] == ["page_id", "url", "text", "n_chars"]
+    assert [r["text"] for r in got[:2]] == [want] * 2 and got[0]["n_chars"] == len(want)
+    assert got[2]["page_id"] is None and got[2]["url"] is None and got[2]["text"].startswith("Head & line")
+
+
 def test_main_text_of_pages(spark):
     got = html_main.op7_html_main(spark, SF).toPandas()
     assert (got.n_chars > 0).all() and (got.text.str.len() == got.n_chars).all()
