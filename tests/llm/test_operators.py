@@ -207,6 +207,57 @@ def test_longest_previous_factor():
         assert lpf_dedup.longest_previous_factor(t).tolist() == lpf_slowly(t)
 
 
+def test_windows_by_suffix_order():
+    """Windows of many short contexts, as one problem and in blocks of equal windows, against a set of strings."""
+    rng = random.Random(8)
+    for trial in range(12):
+        base = bytes(rng.choice(b"abcd") for _ in range(400))
+        rows = []
+        for i in range(30):
+            x = rng.randrange(250)
+            rows.append((rng.randrange(8), 1000 * i, base[x : x + rng.randrange(100, 150)] if rng.random() < 0.8 else bytes(rng.choice(b"ab") for _ in range(120))))
+        rows += rows[:3]  # the same places again
+        seen: dict = {}
+        for doc, at, body in sorted(rows):
+            for k in range(len(body) - 99):
+                seen.setdefault(body[k : k + 100], (doc, at + k))
+        want = {(doc, at + k) for doc, at, body in rows for k in range(len(body) - 99) if seen[body[k : k + 100]] < (doc, at + k)}
+        doc, at, body = (list(x) for x in zip(*rows, strict=True))
+        size = np.array([len(x) for x in body])
+        n, base_ = size - 99, np.cumsum(size) - size
+        own = np.repeat(np.arange(len(rows)), n)
+        step = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+        factors = lpf_dedup.window_factors(np.frombuffer(b"".join(body), np.uint8), base_[own] + step, np.array(doc)[own], np.array(at)[own] + step)
+        assert {(doc[o], at[o] + k) for o, k, f in zip(own, step, factors, strict=True) if f >= 100} == want
+        spans = [r for b in lpf_dedup._blocks(body, size, np.array(doc), np.array(at), most=500, block=64) for r in b.to_pylist()]
+        assert {(r["doc"], k) for r in spans for k in range(r["a"], r["b"])} == {(d, k + j) for d, k in want for j in range(100)}
+
+
+def test_one_large_text_of_a_template():
+    """A long text of one sentence, with numbers between: its contexts go in batches and its copies are compared."""
+    import resource
+
+    body = "".join(f"{i % 977} the same sentence of a template, which is much longer than the least length of a copy, stands here again; " for i in range(80_000))
+    batch = pa.RecordBatch.from_arrays([pa.array([7]), pa.array([body])], ["doc", "text"])
+    got = {}
+    fake = type("D", (), {"select": lambda s, *a: s, "sparkSession": type("S", (), {"sparkContext": type("C", (), {"broadcast": lambda s, x: type("B", (), {"value": x})(), "environment": {}})()})(), "mapInArrow": lambda s, f, schema: got.update(f=f)})()
+    lpf_dedup.contexts(fake, np.zeros(0, np.int64))
+    before = resource.getrusage(resource.RUSAGE_SELF).ru_maxrss
+    rows = [r for b in got["f"](iter([batch])) for r in zip(*(c.to_numpy() for c in b.columns), strict=True)]
+    assert resource.getrusage(resource.RUSAGE_SELF).ru_maxrss - before < 1_500_000
+    spans = sum(c - (pack >> 18) for _, c, _, pack in rows if pack & 3 == lpf_dedup.SPAN_ROW)
+    assert spans > 0.95 * len(body)
+
+
+def test_repeated_ids_with_other_texts(spark):
+    """A range is cut from the rows of an id that have its bytes."""
+    rng = random.Random(3)
+    one, two = ("".join(rng.choice("abcdefgh ") for _ in range(300)) for _ in range(2))
+    docs = spark.createDataFrame([(1, one), (2, one), (2, "short"), (2, two)], "doc_id long, text string")
+    got = {r["n_bytes"]: r["n_removed"] for r in lpf_dedup.removals(docs.where("text <> 'x'").repartition(3)).where("doc_id = 2").collect()}
+    assert got[5] == 0 and got[300] in (0, 300)
+
+
 def removals_slowly(rows):
     seen, out = set(), []
     for i, t in sorted(rows, key=lambda r: (r[0] is None, r[0] or 0)):
