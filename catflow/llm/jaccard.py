@@ -1,17 +1,19 @@
 """Near-duplicate documents by an exact Jaccard join on word shingles, and their connected components.
 
 Documents with equal shingle sets are one class and one document of each class goes on. Shingles are ordered rare-first
-(counts over the whole corpus in a table of fixed size, ties by hash); two sets that reach the threshold share a shingle
-of their prefixes, so documents are joined on prefix shingles. Pairs pass a length filter, a positional filter (what
-can still be shared after the common shingle) and a suffix filter (a lower bound of the symmetric difference from the
-shingles' counts in ranges of the hash), and each pair that is left is verified once on the whole texts.
+(counts over the whole corpus in cells of a table that grows with it; equal counts by hash); two sets that reach the threshold share a
+shingle of their prefixes, so documents are joined on prefix shingles. Pairs pass a length filter, a positional filter
+(what can still be shared after the common shingle) and a suffix filter (a lower bound of the symmetric difference from
+the shingles' counts in ranges of the hash), and each pair that is left is verified once on the whole texts.
 
 Only components are wanted, so not all pairs of a group are formed. First every member of a prefix shingle's group is
-compared with one hub, the member with the fewest rarer shingles; then, in groups whose members are still in different
-components, every pair across components. Pairs inside a component can't change it.
+compared with one hub, the member with the fewest rarer shingles; pairs inside a component can't change it. Then members
+of a group that are still in different components meet: in small groups by the shingle, in large ones by the shingle, a
+second shingle further on in prefixes that are longer by one (sets that reach the threshold and are not equal share two
+of those) and a band of sizes, so that a boilerplate shingle doesn't bring all its documents together.
 
-Groups of shingles below a count bound are formed inside tasks; commoner shingles, which rare-first order leaves in few
-prefixes, are joined by Spark, which splits skewed keys.
+Groups of shingles in cells below a constant count are formed inside tasks, which read them in order; commoner shingles,
+which rare-first order leaves in few prefixes, are joined by Spark, which splits skewed keys.
 
 Words are `[^\\x20\\x09-\\x0D]+` with A-Z in lower case. A text with fewer words than a shingle has its whole sequence as
 one; null texts and texts without words have an empty set and are linked with nothing. Rows that share an id count as
@@ -28,8 +30,11 @@ from pyspark.sql import functions as F
 from catflow.llm.common import as_long, lean, map_batches, mix64, settle, ship, slabs, table, utf8_column
 
 LAST_ID = (1 << 63) - 1
-COUNTER_BITS, CHUNK = 20, 1 << 14
-RANGES = 32
+CHUNK, RANGES = 1 << 14, 32
+#: Cells of counts: about one for CELL_BYTES of text, and their least and greatest number (as powers of two).
+CELL_BYTES, LEAST_BITS, MOST_BITS = 192, 16, 22
+#: From this count on a cell's shingles are common; groups with more pairs than MOST_PAIRS are large.
+COMMON, MOST_PAIRS = 10_000, 10_000
 _BYTE = np.random.default_rng(23).integers(0, 1 << 64, 256, np.uint64)
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
@@ -110,56 +115,70 @@ def _keyed(docs: DataFrame) -> DataFrame:
 
 
 def counters(docs: DataFrame, words: int) -> np.ndarray:
-    """How often the shingles of each of 2**COUNTER_BITS hash classes occur, over all documents."""
+    """How often the shingles of each hash class occur, over all documents; the number of classes is a power of two."""
     ship(docs.sparkSession)
+    size = docs.agg(F.sum(F.octet_length("text").cast("long")).alias("n")).first()["n"] or 0
+    bits = min(MOST_BITS, max(LEAST_BITS, (size // CELL_BYTES).bit_length()))
+    shape = "chunk int, counts binary"
 
     def count(batches):
-        own = np.zeros(1 << COUNTER_BITS, np.int64)
+        own = np.zeros(1 << bits, np.uint32)
         for batch in batches:
             raw, offsets = utf8_column(batch.column(1))
+            held = []
             for a, b in slabs(np.diff(offsets)):
-                _, h = shingles(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], words)
-                own += np.bincount((h >> np.uint64(64 - COUNTER_BITS)).astype(np.int64), minlength=len(own))
-        yield pa.RecordBatch.from_arrays([pa.array(range(len(own) // CHUNK), pa.int32()), pa.array([own[i : i + CHUNK].astype(np.int32).tobytes() for i in range(0, len(own), CHUNK)], pa.binary())], ["chunk", "counts"])
+                held.append((shingles(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], words)[1] >> np.uint64(64 - bits)).astype(np.int32))
+                if sum(map(len, held)) >= len(own) >> 2 or b == batch.num_rows:
+                    own += np.bincount(np.concatenate(held), minlength=len(own)).astype(np.uint32)
+                    held = []
+        cells = [own[i : i + CHUNK] for i in range(0, len(own), CHUNK)]
+        narrow = [np.uint8 if c.max() < 1 << 8 else np.uint16 if c.max() < 1 << 16 else np.uint32 for c in cells]
+        yield pa.RecordBatch.from_arrays([pa.array(range(len(cells)), pa.int32()), pa.array([c.astype(k).tobytes() for c, k in zip(cells, narrow, strict=True)], pa.binary())], ["chunk", "counts"])
 
     def add(batches):
         total: dict[int, np.ndarray] = {}
+        kinds = {CHUNK: np.uint8, 2 * CHUNK: np.uint16, 4 * CHUNK: np.uint32, 8 * CHUNK: np.int64}
         for batch in batches:
             for chunk, cell in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                more = np.frombuffer(cell.as_buffer(), np.int64 if len(cell.as_buffer()) == 8 * CHUNK else np.int32)
-                total[chunk] = total.get(chunk, 0) + more.astype(np.int64)
+                total[chunk] = total.get(chunk, 0) + np.frombuffer(cell.as_buffer(), kinds[len(cell.as_buffer())]).astype(np.int64)
         if total:
-            yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int32()), pa.array([v.tobytes() for v in total.values()], pa.binary())], ["chunk", "counts"])
+            yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int32()), pa.array([np.minimum(v, (1 << 31) - 1).astype(np.uint32).tobytes() for v in total.values()], pa.binary())], shape.replace(" int", "").replace(" binary", "").split(", "))
 
-    out = np.zeros(1 << COUNTER_BITS, np.int64)
-    for r in docs.mapInArrow(lean(count), "chunk int, counts binary").repartition("chunk").mapInArrow(lean(add), "chunk int, counts binary").collect():
-        out[r["chunk"] * CHUNK : (r["chunk"] + 1) * CHUNK] += np.frombuffer(r["counts"], np.int64)
+    out = np.zeros(1 << bits, np.int64)
+    for r in docs.mapInArrow(lean(count), shape).repartition("chunk").mapInArrow(lean(add), shape).collect():
+        out[r["chunk"] * CHUNK : (r["chunk"] + 1) * CHUNK] += np.frombuffer(r["counts"], np.uint32)
     return out
 
 
+def rare_first(row: np.ndarray, h: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(row, hash, count) of the distinct shingles, by row, count and the whole hash: one order over all documents."""
+    order = _grouped(row, h)
+    row, h = row[order], h[order]
+    fresh = np.ones(len(h), bool)
+    fresh[1:] = (h[1:] != h[:-1]) | (row[1:] != row[:-1])
+    row, h = row[fresh], h[fresh]
+    count = counts[(h >> np.uint64(65 - len(counts).bit_length())).astype(np.int64)]
+    order = np.argsort(count, kind="stable")
+    narrow = row[order]
+    order = order[np.argsort(narrow.astype(np.uint16) if len(narrow) and row.max() < 65536 else narrow, kind="stable")]
+    return row[order], h[order], count[order]
+
+
 def profiles(docs: DataFrame, words: int, percent: int, counts: np.ndarray) -> DataFrame:
-    """doc, n (set size), sig1, sig2 (hash of the set), prefix (rare-first), cold (how many of them are not common),
-    spread (shingles in each range of the hash)."""
+    """doc, n (set size), sig1, sig2 (hash of the set), prefix (rare-first, one longer than pairs need), cold (how many
+    of them are not common), spread (shingles in each range of the hash)."""
     ship(docs.sparkSession)
-    common = max(10_000, 8 * int(counts.mean()))
-    shared = docs.sparkSession.sparkContext.broadcast(np.minimum(counts, (1 << 31) - 1).astype(np.int32))
+    shared = docs.sparkSession.sparkContext.broadcast(counts.astype(np.int32))  # at most 2**MOST_BITS numbers
 
     def work(batch):
         ids = batch.column(0)
         raw, offsets = utf8_column(batch.column(1))
         known = shared.value
         for a, b in slabs(np.diff(offsets)):
-            row, h = shingles(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], words)
-            count = known[(h >> np.uint64(64 - COUNTER_BITS)).astype(np.int64)]
-            key = np.minimum(count, (1 << 20) - 1).astype(np.uint64) << np.uint64(44) | h >> np.uint64(20)
-            order = _grouped(row, key)
-            row, h, count = row[order], h[order], count[order]
-            fresh = np.ones(len(h), bool)
-            fresh[1:] = (h[1:] != h[:-1]) | (row[1:] != row[:-1])
-            row, h, count = row[fresh], h[fresh], count[fresh]
+            row, h, count = rare_first(*shingles(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a], words), known)
             n = np.bincount(row, minlength=b - a)
             head = np.cumsum(n) - n
-            length = np.where(n > 0, n - -(-percent * n // 100) + 1, 0)
+            length = np.where(n > 0, np.minimum(n - -(-percent * n // 100) + 2, n), 0)
             at = np.repeat(head, length) + (np.arange(length.sum()) - np.repeat(np.cumsum(length) - length, length))
             full = np.flatnonzero(n)
             sig = np.zeros((2, b - a), np.uint64)
@@ -167,7 +186,7 @@ def profiles(docs: DataFrame, words: int, percent: int, counts: np.ndarray) -> D
                 sig[0, full] = np.add.reduceat(mix64(h), head[full])
                 sig[1, full] = np.add.reduceat(mix64(h ^ _STEP), head[full])
             spread = np.bincount(row * RANGES + (h >> np.uint64(5) & np.uint64(RANGES - 1)).astype(np.int64), minlength=(b - a) * RANGES).astype(np.int32)
-            cold = np.bincount(np.repeat(np.arange(b - a), length), count[at] < common, b - a).astype(np.int32)
+            cold = np.bincount(np.repeat(np.arange(b - a), length), count[at] < COMMON, b - a).astype(np.int32)
             yield pa.RecordBatch.from_arrays([
                 ids.slice(a, b - a), pa.array(n.astype(np.int64)), pa.array(as_long(sig[0])), pa.array(as_long(sig[1])),
                 pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(length)]).astype(np.int32)), pa.array(as_long(h[at]))), pa.array(cold),
@@ -177,24 +196,38 @@ def profiles(docs: DataFrame, words: int, percent: int, counts: np.ndarray) -> D
     return map_batches(docs.select("doc", "text"), work, "doc long, n long, sig1 long, sig2 long, prefix array<long>, cold int, spread array<int>")
 
 
+MEMBERS = ["token", "pos", "doc", "n"]
+HUBBED = [*MEMBERS, "hub", "hub_n", "hub_pos"]
+
+
 def _with_hubs(batches):
-    """Members of the groups of at least two, with their hub (fewest rarer shingles, then smaller id)."""
-    parts = [[b.column(i).to_numpy() for i in range(4)] for b in batches if b.num_rows]
-    if not parts:
-        return
-    token, pos, doc, n = (np.concatenate([p[i] for p in parts]) for i in range(4))
-    order = np.argsort(token, kind="stable")
-    twin = np.zeros(len(order), bool)
-    equal = token[order[1:]] == token[order[:-1]]
-    twin[1:] |= equal
-    twin[:-1] |= equal
-    order = order[twin]
-    token, pos, doc, n = token[order], pos[order], doc[order], n[order]
-    order = np.lexsort((doc, pos, token))
-    token, pos, doc, n = token[order], pos[order], doc[order], n[order]
-    new = np.concatenate([[True], token[1:] != token[:-1]])[: len(token)]
-    hub = np.maximum.accumulate(np.where(new, np.arange(len(token)), 0)) if len(token) else np.zeros(0, int)
-    yield pa.RecordBatch.from_arrays([pa.array(x) for x in (token, pos, doc, n, doc[hub], n[hub], pos[hub])], ["token", "pos", "doc", "n", "hub", "hub_n", "hub_pos"])
+    """Members (sorted by token, pos, doc) of groups of at least two, with their hub: the first of the group, which has
+    the fewest rarer shingles, then the smaller id. Only the hub and the last row stay between batches."""
+    last = hub = None  # the row that waits for its successor, and its group's first
+    for batch in batches:
+        cols = [batch.column(i).to_numpy() for i in range(4)]
+        if not len(cols[0]):
+            continue
+        if last is not None:
+            cols = [np.concatenate([[x], c]) for x, c in zip(last, cols, strict=True)]
+        token = cols[0]
+        start = np.ones(len(token), bool)
+        start[1:] = token[1:] != token[:-1]
+        first = np.maximum.accumulate(np.where(start, np.arange(len(token)), 0))
+        of = [c[first] for c in cols]
+        if hub is not None and hub[0] == token[0]:
+            for c, x in zip(of, hub, strict=True):
+                c[first == 0] = x
+        alone = start.copy()
+        alone[:-1] &= start[1:]
+        if hub is not None and hub[0] == token[0] and hub != tuple(c[0] for c in cols):
+            alone[0] = False
+        hub, last = tuple(int(c[-1]) for c in of), tuple(int(c[-1]) for c in cols)
+        keep = ~alone
+        keep[-1] = False
+        yield pa.RecordBatch.from_arrays([pa.array(c[keep]) for c in (*cols, of[2], of[3], of[1])], HUBBED)
+    if last is not None and last != hub:
+        yield pa.RecordBatch.from_arrays([pa.array([x]) for x in (*last, hub[2], hub[3], hub[1])], HUBBED)
 
 
 def _possible(percent: int, n1: str, pos1: str, n2: str, pos2: str):
@@ -249,16 +282,24 @@ def components(links: DataFrame) -> DataFrame:
             return label
 
 
-def _cross(multi: DataFrame, label: DataFrame, percent: int) -> DataFrame:
-    """Pairs of members of one group that are in different components."""
-    own = multi.join(label.withColumnRenamed("node", "doc"), "doc", "left").select("token", "pos", "doc", "n", F.coalesce("label", "doc").alias("label"))
+def _cross(multi: DataFrame, label: DataFrame, info: DataFrame, percent: int) -> DataFrame:
+    """Pairs of members of one group that are in different components. (Below 51 percent sets of one and two shingles may
+    be linked, which share no second one.)"""
+    own = multi.join(label.withColumnRenamed("node", "doc"), "doc", "left").select(*MEMBERS, F.coalesce("label", "doc").alias("label"))
     shares = own.groupBy("token", "label").agg(F.count("*").alias("m"))
-    main = shares.groupBy("token").agg(F.max_by("label", F.struct("m", "label")).alias("main"), F.count("*").alias("labels")).where("labels > 1").select("token", "main")
-    split = own.join(main, "token")
-    left = split.where("label <> main").select("token", *[F.col(c).alias(f"{c}_a") for c in ("pos", "doc", "n", "label")])
-    right = split.select("token", "main", *[F.col(c).alias(f"{c}_b") for c in ("pos", "doc", "n", "label")])
+    main = shares.groupBy("token").agg(F.max_by("label", F.struct("m", "label")).alias("main"), F.count("*").alias("labels"), F.sum("m").alias("all"), F.max("m").alias("most")).where("labels > 1")
+    split = settle(own.join(main.select("token", "main", (((F.col("all") - F.col("most")) * F.col("all") > MOST_PAIRS) & F.lit(percent > 50)).alias("large")), "token"), "jaccard-split")
+    narrow = split.where("not large").select("token", F.lit(0).cast("long").alias("second"), F.lit(0).alias("band"), "main", "pos", "doc", "n", "label")
+    band = F.floor(F.log("n") / F.log(F.lit(100.0 / percent)) / F.lit(1 + 1e-9)).cast("int")
+    far = split.where("large").join(info.select("doc", "prefix"), "doc")
+    far = far.select("token", F.explode(F.expr("slice(prefix, cast(pos as int) + 2, size(prefix))")).alias("second"), band.alias("band"), "main", "pos", "doc", "n", "label")
+    side = lambda df, x: df.select("token", "second", "band", "main", *[F.col(c).alias(f"{c}_{x}") for c in ("pos", "doc", "n", "label")])
+    left = side(narrow.unionByName(far).where("label <> main"), "a").drop("main")
+    # sizes of a linked pair are in the same or in neighbouring bands
+    right = side(narrow.unionByName(far.withColumn("band", F.explode(F.array(F.col("band") - 1, F.col("band"), F.col("band") + 1)))), "b")
+    met = left.join(right, ["token", "second", "band"])
     once = (F.col("label_a") != F.col("label_b")) & ((F.col("label_b") == F.col("main")) | (F.col("doc_a") < F.col("doc_b")))
-    met = left.join(right, (left["token"] == right["token"]) & once & _possible(percent, "n_a", "pos_a", "n_b", "pos_b"))
+    met = met.where(once & _possible(percent, "n_a", "pos_a", "n_b", "pos_b"))
     return met.select(F.least("doc_a", "doc_b").alias("a"), F.greatest("doc_a", "doc_b").alias("b")).distinct()
 
 
@@ -268,17 +309,19 @@ def classes(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
     rows = settle(profiles(keyed, words, percent, counters(keyed, words)), "jaccard-profiles")
     heads = settle(rows.groupBy("sig1", "sig2", "n").agg(F.min("doc").alias("head")), "jaccard-heads")
     one = rows.join(heads.where("n > 0").select(F.col("head").alias("doc")).distinct(), "doc", "left_semi")
-    members = one.select("doc", "n", "cold", F.posexplode("prefix").alias("pos", "token")).select("token", F.col("pos").cast("long").alias("pos"), "doc", "n", (F.col("pos") < F.col("cold")).alias("rare"))
-    shape = "token long, pos long, doc long, n long, hub long, hub_n long, hub_pos long"
-    rare = members.where("rare").select("token", "pos", "doc", "n").repartition("token").mapInArrow(lean(_with_hubs), shape)
-    often = members.where("not rare").select("token", "pos", "doc", "n")
-    hubs = often.groupBy("token").agg(F.min(F.struct("pos", "doc", "n")).alias("h"), F.count("*").alias("m")).where("m > 1").select("token", F.col("h.doc").alias("hub"), F.col("h.n").alias("hub_n"), F.col("h.pos").alias("hub_pos"))
+    used = F.col("n") - F.ceil(F.lit(percent) * F.col("n") / F.lit(100)) + 1
+    members = one.select("doc", "n", "cold", F.posexplode("prefix").alias("pos", "token")).where(F.col("pos") < used)
+    members = members.select("token", F.col("pos").cast("long").alias("pos"), "doc", "n", (F.col("pos") < F.col("cold")).alias("rare"))
+    rare = members.where("rare").select(*MEMBERS).repartition("token").sortWithinPartitions("token", "pos", "doc").mapInArrow(lean(_with_hubs), ", ".join(f"{c} long" for c in HUBBED))
+    often = members.where("not rare").select(*MEMBERS)
+    hubs = often.groupBy("token").agg(F.min(F.struct("pos", "doc", "n")).alias("h"), F.count("*").alias("m")).where("m > 1")
+    hubs = hubs.select("token", F.col("h.doc").alias("hub"), F.col("h.n").alias("hub_n"), F.col("h.pos").alias("hub_pos"))
     multi = settle(rare.unionByName(often.join(hubs, "token")), "jaccard-groups")
-    info = one.select("doc", "n", "spread")
+    info = one.select("doc", "n", "spread", "prefix")
     first = settle(multi.where((F.col("doc") != F.col("hub")) & _possible(percent, "n", "pos", "hub_n", "hub_pos")).select(F.least("doc", "hub").alias("a"), F.greatest("doc", "hub").alias("b")).distinct(), "jaccard-first")
     links = _verified(first, keyed, info, words, percent)
     label = components(links)
-    second = settle(_cross(multi, label, percent).join(first, ["a", "b"], "left_anti"), "jaccard-second")
+    second = settle(_cross(multi, label, info, percent).join(first, ["a", "b"], "left_anti"), "jaccard-second")
     if not second.isEmpty():
         more = _verified(second, keyed, info, words, percent)
         if not more.isEmpty():

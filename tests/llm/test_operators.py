@@ -402,6 +402,49 @@ def classes_slowly(rows, k, percent):
     return {i: (len(s), find(i)) for i, s in sets.items()}
 
 
+def test_rare_first_is_one_order_of_whole_hashes():
+    """Shingles whose hashes differ in the last bits only are told apart, and stand in the same order in all documents."""
+    base = np.uint64(5) << np.uint64(50)
+    h = np.array([2, 1, 2, 1, 2, 3, 1, 3, 2], np.uint64) + base
+    row = np.array([0, 0, 0, 0, 0, 1, 1, 1, 1])
+    got = jaccard.rare_first(row, h, np.arange(1 << 16) % 7)
+    assert got[0].tolist() == [0, 0, 1, 1, 1] and (got[1] - base).tolist() == [1, 2, 1, 2, 3]
+    counts = np.zeros(1 << 16, np.int64)
+    counts[int(h[0] >> np.uint64(48))] = 9
+    assert jaccard.rare_first(np.zeros(2, int), np.array([h[0], np.uint64(1)]), counts)[2].tolist() == [0, 9]
+
+
+def test_hubs_of_sorted_batches():
+    rng = random.Random(6)
+    for _ in range(60):
+        rows = sorted({(rng.randrange(9), rng.randrange(3), rng.randrange(40)) for _ in range(rng.randrange(30))})
+        rows = [(t, p, d, 100 + d) for t, p, d in rows]
+        cuts = sorted(rng.randrange(len(rows) + 1) for _ in range(4))
+        batches = [pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows[a:b]], pa.int64()) for i in range(4)], jaccard.MEMBERS) for a, b in zip([0, *cuts], [*cuts, len(rows)], strict=True)]
+        got = [tuple(r.values()) for b in jaccard._with_hubs(iter(batches)) for r in b.to_pylist()]
+        heads = {}
+        for r in rows:
+            heads.setdefault(r[0], r)
+        want = [(*r, heads[r[0]][2], heads[r[0]][3], heads[r[0]][1]) for r in rows if sum(x[0] == r[0] for x in rows) > 1]
+        assert sorted(got) == sorted(want)
+
+
+def test_large_groups_meet_by_a_second_shingle(spark, monkeypatch):
+    """Many documents that share their rarest shingles but are linked in pairs only."""
+    rng = random.Random(9)
+    monkeypatch.setattr(jaccard, "MOST_PAIRS", 0)
+    monkeypatch.setattr(jaccard, "counters", lambda docs, words: np.zeros(1 << 16, np.int64))
+    rows = []
+    for i in range(60):
+        own = [f"v{rng.randrange(30)}" for _ in range(rng.randrange(4, 60))]
+        rows.append((2 * i, " ".join(["line of all", *own])))
+        own[rng.randrange(len(own))] = "z"
+        rows.append((2 * i + 1, " ".join(["line of all", *own])))
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    for words, percent in ((3, 90), (1, 60)):
+        assert {r["doc"]: (r["n"], r["component"]) for r in jaccard.classes(df, words, percent).collect()} == classes_slowly(rows, words, percent)
+
+
 @pytest.mark.parametrize(("words", "percent"), [(3, 90), (5, 80)])
 def test_classes(spark, words, percent):
     rng = random.Random(7)
