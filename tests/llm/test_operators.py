@@ -158,6 +158,36 @@ def phrases_slowly(seq, text):
     return n
 
 
+def test_languages_taught_unequally():
+    """A language taught with 20 words keeps its own texts beside one taught with 200 times as much, and takes no others."""
+    rng = random.Random(14)
+    word = lambda letters: "".join(rng.choice(letters) for _ in range(rng.randrange(2, 9)))
+    large, small = ([word(x) for _ in range(250)] for x in ("aaeeiinorstlmbdc", "aaeeiouumnprtkgz"))
+    say = lambda words, n: " ".join(rng.choice(words) for _ in range(n))
+    model = language.learn({"large": say(large, 4000), "small": say(small, 20)})
+    for words, k in ((large, 0), (small, 1)):
+        total, _ = language.parse_texts(model, pa.array([say(words, 60) for _ in range(40)]))
+        assert (np.argmin(model.normalised(total), axis=1) == k).all()
+
+
+def test_pieces_of_long_texts_count_as_one(monkeypatch):
+    rng = random.Random(4)
+    model = language.learn({"x": "".join(rng.choice("abc ") for _ in range(4000)), "y": "abc" * 50})
+    texts = pa.array(["".join(rng.choice("abc ") for _ in range(n)) for n in (0, 1, 50, 51, 999, 5000)] + ["abc" * 700])
+    whole = language.parse_texts(model, texts)[0]
+    monkeypatch.setattr(language, "PIECE", 17)
+    assert (language.parse_texts(model, texts)[0] == whole).all()
+
+
+def test_sparse_rows():
+    rng = random.Random(5)
+    rows = [{c: rng.randrange(99) for c in rng.sample(range(40), rng.choice([0, 1, 1, 1, 2, 5, 30]))} for _ in range(300)]
+    base, owner, to = language.packed_rows(rows, 40)
+    assert base[0] == 0 and len(set(base)) == len(rows)
+    for b, row in zip(base, rows, strict=True):
+        assert {c: int(to[b + c]) for c in range(40) if owner[b + c] == b} == row
+
+
 def test_cross_parsing_is_greedy():
     rng = random.Random(3)
     sample = "".join(rng.choice("abcd ") for _ in range(300))
