@@ -2,24 +2,27 @@
 
 Largest inner product becomes least Euclidean distance: rows are divided by the greatest norm and get one more
 component that brings each to length 1; queries are divided by their own norms and get 0. A table hashes a vector with
-`functions` Gaussian projections cut into cells of width w. A query visits, in each of the tables, its own bucket and
+some Gaussian projections cut into cells of one width. A query visits, in each of the tables, its own bucket and
 the perturbed ones in the order of their estimated chance (the squared distances to the cell borders crossed).
 
-Cell width and number of probes are fitted: for at most `fit_queries` queries the true neighbours are found by brute
-force over all rows, and the cheapest setting that reaches `recall` on them is taken, its cost estimated on at most
-`fit_rows` rows. Every row is indexed in every table; buckets of more than `block` rows are split into blocks, to each
-of which the bucket's queries go, so a hot bucket is shared by many tasks and no pairs are written out: a task keeps
-the best k of each query.
+Tables, projections, cell width and number of probes are fitted: for at most `fit_queries` queries the true neighbours
+are found by brute force over all rows, and the cheapest setting that reaches `recall` on them is taken; its cost is what
+is compared, repeats over the tables counted, estimated on at most `fit_rows` rows. Without such a setting the cells are so
+wide that the probes reach all rows. Every row is indexed in every table; buckets of more than `block` rows are split
+into blocks, to each of which the bucket's queries go, so a hot bucket is shared by many tasks and no pairs are written
+out: a task keeps the best k of each query. Queries whose buckets held fewer than k candidates (and fewer than there are)
+are asked again, some thousands at a time, against all rows in blocks, so every query gets its k.
 
 Scores are inner products of the original vectors in double precision; ties go to the smaller id. Vectors that are
 null, zero, hold null or non-finite components, or are not of the commonest length take no part, nor do null ids;
-repeated rows of one id count once, and an id with several vectors by the best of them. Without candidates a query returns no row.
+repeated rows of one id count once, and an id with several vectors by the best of them.
 """
 
 from __future__ import annotations
 
 import itertools
 from dataclasses import dataclass
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -28,10 +31,15 @@ from pyspark.sql import functions as F
 
 from catflow.llm.common import lean, settle, ship, table
 
-TABLES, FUNCTIONS, BLOCK = 4, 6, 4096
-#: Cell widths that are tried, in units of a projection's standard deviation.
-WIDTHS = (0.6, 1.0, 1.5, 2.0, 3.0, 5.0)
-PATTERNS = np.array(sorted(itertools.product((0, -1, 1), repeat=FUNCTIONS), key=lambda p: (sum(map(abs, p)), p)), np.int64)
+BLOCK, AGAIN = 4096, 4096
+#: What is tried: tables, projections, cell widths in units of a projection's standard deviation.
+TABLES, FUNCTIONS, WIDTHS = (1, 2, 4), (4, 6, 8), (0.6, 1.0, 1.5, 2.0, 3.0, 5.0)
+
+
+@lru_cache
+def patterns(functions: int) -> np.ndarray:
+    """All perturbations by at most one cell on each projection, those of few projections first."""
+    return np.array(sorted(itertools.product((0, -1, 1), repeat=functions), key=lambda p: (sum(map(abs, p)), p)), np.int64)
 
 
 @dataclass
@@ -40,12 +48,15 @@ class Index:
     norm: float
     width: float = 2.0
     probes: int = 1
+    tables: int = 4
+    functions: int = 6
     seed: int = 7
 
     def cells(self, vectors: np.ndarray, query: bool) -> np.ndarray:
         """Position of each vector on each projection, in cell widths: (tables, rows, functions)."""
-        rng = np.random.default_rng(self.seed)
-        a, b = rng.normal(size=(TABLES, self.size + 1, FUNCTIONS)), rng.random((TABLES, FUNCTIONS))
+        rng = np.random.default_rng([self.seed, self.functions])
+        a, b = zip(*((rng.normal(size=(self.size + 1, self.functions)), rng.random(self.functions)) for _ in range(self.tables)), strict=True)
+        a, b = np.stack(a), np.stack(b)
         length = np.linalg.norm(vectors, axis=1)
         if query:
             wide = np.hstack([vectors / length[:, None], np.zeros((len(vectors), 1))])
@@ -56,18 +67,32 @@ class Index:
     def keys(self, cell: np.ndarray) -> np.ndarray:
         """Bucket number from whole cells (table first)."""
         out = np.zeros(cell.shape[:-1], np.int64)
-        for i in range(FUNCTIONS):
+        for i in range(self.functions):
             out = out * 128 + (np.clip(cell[..., i], -60, 60).astype(np.int64) + 64)
         return out
 
     def order(self, cell: np.ndarray) -> np.ndarray:
         """Patterns in the order of their estimated success, for each position: (..., patterns)."""
-        low = cell - np.floor(cell)
-        cost = np.zeros((*cell.shape[:-1], len(PATTERNS)))
-        for i in range(FUNCTIONS):
-            cost += np.where(PATTERNS[:, i] < 0, low[..., i : i + 1] ** 2, np.where(PATTERNS[:, i] > 0, (1 - low[..., i : i + 1]) ** 2, 0.0))
+        low, steps = cell - np.floor(cell), patterns(self.functions)
+        cost = np.zeros((*cell.shape[:-1], len(steps)))
+        for i in range(self.functions):
+            cost += np.stack([np.zeros(low.shape[:-1]), (1 - low[..., i]) ** 2, low[..., i] ** 2], axis=-1)[..., steps[:, i]]
         return np.argsort(cost, axis=-1, kind="stable")
 
+    def visits(self, vectors: np.ndarray) -> np.ndarray:
+        """Buckets that queries visit: (tables, queries, probes)."""
+        place = self.cells(vectors, True)
+        order = self.order(place)[..., : self.probes]
+        return self.named(self.keys(np.floor(place)[:, :, None, :] + patterns(self.functions)[order]))
+
+    def buckets(self, vectors: np.ndarray) -> np.ndarray:
+        """The bucket of each row in each table: (tables, rows)."""
+        return self.named(self.keys(np.floor(self.cells(vectors, False))))
+
+    def named(self, keys: np.ndarray) -> np.ndarray:
+        """Bucket numbers that tell tables apart."""
+        return keys * 8 + np.arange(self.tables).reshape(-1, *[1] * (keys.ndim - 1))
+
 
 def usable(df: DataFrame, key: str, column: str) -> DataFrame:
     """The rows that take part, one for each id and vector, written once for the fit and the search."""
@@ -109,20 +134,21 @@ def _cut(qi, ids, score, k, *more):
     return tuple(part[keep] for part in (qi, ids, score, *more))
 
 
-def _truth(rows: DataFrame, q: np.ndarray, q_ids: np.ndarray, size: int, k: int) -> list:
-    """True neighbours of a few queries, with their vectors: at most k for each query leave a batch."""
+def _truth(rows: DataFrame, q: np.ndarray, q_ids: np.ndarray, size: int, k: int) -> DataFrame:
+    """q (position of the query), rank, vec_id, score, v: true neighbours of some queries; at most k for each of them
+    leave a batch."""
 
     def run(batches):
         for batch in batches:
-            ids, x = batch.column(0).to_numpy(), _matrix(batch.column(1), size)
-            if len(ids):
-                qi, near, score, row = _best(q, q_ids, x, ids, k)
-                yield pa.RecordBatch.from_arrays([pa.array(qi), pa.array(near), pa.array(score), pa.array(list(x[row]), pa.list_(pa.float64()))], ["q", "vec_id", "score", "v"])
+            for a, b in itertools.product(range(0, batch.num_rows, BLOCK), range(0, len(q), 512)):
+                part = batch.slice(a, BLOCK)
+                x = _matrix(part.column(1), size)
+                qi, near, score, row = _best(q[b : b + 512], q_ids[b : b + 512], x, part.column(0).to_numpy(), k)
+                yield pa.RecordBatch.from_arrays([pa.array(qi + b), pa.array(near), pa.array(score), pa.array(list(x[row]), pa.list_(pa.float64()))], ["q", "vec_id", "score", "v"])
 
     found = rows.mapInArrow(lean(run), "q long, vec_id long, score double, v array<double>")
     found = found.groupBy("q", "vec_id").agg(F.max("score").alias("score"), F.max_by("v", "score").alias("v"))
-    best = found.withColumn("n", F.row_number().over(Window.partitionBy("q").orderBy(F.desc("score"), "vec_id"))).where(F.col("n") <= k)
-    return best.select("q", "v").collect()
+    return found.withColumn("rank", F.row_number().over(Window.partitionBy("q").orderBy(F.desc("score"), "vec_id"))).where(F.col("rank") <= k)
 
 
 def fit(rows: DataFrame, every: int, k: int, recall: float = 0.95, fit_queries: int = 64, fit_rows: int = 2000) -> Index | None:
@@ -141,36 +167,37 @@ def fit(rows: DataFrame, every: int, k: int, recall: float = 0.95, fit_queries:
     if not asked or not some:
         return index
     q, q_ids = np.array([r["v"] for r in asked]), np.array([r["vec_id"] for r in asked])
-    truth = _truth(rows, q, q_ids, index.size, k)
+    truth = _truth(rows, q, q_ids, index.size, k).select("q", "v").collect()
     near, of = np.array([r["v"] for r in truth]).reshape(-1, index.size), np.array([r["q"] for r in truth], int)
+    if not len(near):
+        return index
     base = np.array([r["v"] for r in some])
     best = None
-    for width in WIDTHS:
-        index.width = width
-        place, ranks = index.cells(q, True), np.full(len(near), len(PATTERNS), int)
-        if not len(near):
-            break
+    index.tables = max(TABLES)
+    for index.functions, index.width in itertools.product(FUNCTIONS, WIDTHS):
+        steps, powers = patterns(index.functions), 3 ** np.arange(index.functions)
+        place = index.cells(q, True)
         order = index.order(place)
-        cost = np.zeros(len(PATTERNS) + 1)
         near_cell, base_cell, whole = np.floor(index.cells(near, False)), np.floor(index.cells(base, False)), np.floor(place)
-        powers = 3 ** np.arange(FUNCTIONS)
-        code = np.argsort((PATTERNS + 1) @ powers)
-        for t in range(TABLES):
+        code = np.argsort((steps + 1) @ powers)
+        ranks, cost = np.full(len(near), len(steps), int), np.zeros(len(steps) + 1)
+        for t in range(index.tables):
             back = np.empty_like(order[t])
-            np.put_along_axis(back, order[t], np.arange(len(PATTERNS))[None], axis=1)
+            np.put_along_axis(back, order[t], np.arange(len(steps))[None], axis=1)
             step = near_cell[t] - whole[t][of]
             ok = (np.abs(step) <= 1).all(axis=1)
             ranks[ok] = np.minimum(ranks[ok], back[of[ok], code[((step[ok] + 1) @ powers).astype(int)]])
             for i in range(len(q)):
                 step = base_cell[t] - whole[t][i]
                 ok = (np.abs(step) <= 1).all(axis=1)
-                cost[:-1] += np.bincount(back[i, code[((step[ok] + 1) @ powers).astype(int)]], minlength=len(PATTERNS))
-        probes = int(np.sort(ranks)[min(len(ranks) - 1, int(np.ceil(recall * len(ranks))) - 1)]) + 1
-        if probes <= len(PATTERNS):
-            spent = float(np.cumsum(cost)[probes - 1]) + 0.02 * probes * TABLES * len(q)
-            if best is None or spent < best[0]:
-                best = (spent, width, probes)
-    index.width, index.probes = (best[1], best[2]) if best else (WIDTHS[-1] * 4, len(PATTERNS))
+                cost[:-1] += np.bincount(back[i, code[((step[ok] + 1) @ powers).astype(int)]], minlength=len(steps))
+            if t + 1 in TABLES:
+                probes = int(np.sort(ranks)[min(len(ranks) - 1, int(np.ceil(recall * len(ranks))) - 1)]) + 1
+                spent = float(np.cumsum(cost)[probes - 1]) + 0.02 * probes * (t + 1) * len(q)
+                if probes <= len(steps) and (best is None or spent < best[0]):
+                    best = (spent, t + 1, index.functions, index.width, probes)
+    widest = (0.0, 1, min(FUNCTIONS), WIDTHS[-1] * 8, len(patterns(min(FUNCTIONS))))
+    _, index.tables, index.functions, index.width, index.probes = best or widest
     return index
 
 
@@ -191,20 +218,15 @@ def search(vectors: DataFrame, every: int = 20, k: int = 20, key: str = "vec_id"
             ids, x = batch.column(0).to_numpy(), _matrix(batch.column(1), size)
             if not len(ids):
                 continue
-            cell = np.floor(own.cells(x, False))
-            keys = own.keys(cell) * 8 + np.arange(TABLES)[:, None]
-            yield pa.RecordBatch.from_arrays([pa.array(keys.ravel()), pa.array(np.tile(ids, TABLES)), pa.concat_arrays([batch.column(1)] * TABLES)], ["bucket", "vec_id", "v"])
+            yield pa.RecordBatch.from_arrays([pa.array(own.buckets(x).ravel()), pa.array(np.tile(ids, own.tables)), pa.concat_arrays([batch.column(1)] * own.tables)], ["bucket", "vec_id", "v"])
 
     def probed(batches):
         own = shared.value
         for batch in batches:
-            for at in range(0, batch.num_rows, 256):
-                part = batch.slice(at, 256)
-                ids, x = part.column(0).to_numpy(), _matrix(part.column(1), size)
-                place = own.cells(x, True)
-                order = own.order(place)[..., : own.probes]
-                keys = own.keys(np.floor(place)[:, :, None, :] + PATTERNS[order]) * 8 + np.arange(TABLES)[:, None, None]
-                take = np.tile(np.repeat(np.arange(len(ids)), order.shape[-1]), TABLES)
+            for at in range(0, batch.num_rows, 64):
+                part = batch.slice(at, 64)
+                ids, keys = part.column(0).to_numpy(), own.visits(_matrix(part.column(1), size))
+                take = np.tile(np.repeat(np.arange(len(ids)), keys.shape[-1]), own.tables)
                 yield pa.RecordBatch.from_arrays([pa.array(keys.ravel()), pa.array(ids[take])], ["bucket", "vec_id"])
 
     base = settle(rows.mapInArrow(lean(hashed), "bucket long, vec_id long, v array<double>").select("bucket", "vec_id", F.col("v").cast("array<float>").alias("f"), F.when(F.col("v") != F.col("v").cast("array<float>").cast("array<double>"), F.col("v")).alias("d")), "ann-base")
@@ -253,7 +275,31 @@ def search(vectors: DataFrame, every: int = 20, k: int = 20, key: str = "vec_id"
     found = dealt.mapInArrow(lean(ranked), "query_id long, vec_id long, score double")
     merged = found.groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
     place = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
-    return merged.withColumn("rank", place).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
+    ranked_ = settle(merged.withColumn("rank", place).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score"), "ann-found")
+    return _topped_up(ranked_, rows, asked, size, k)
+
+
+def _topped_up(found: DataFrame, rows: DataFrame, asked: DataFrame, size: int, k: int) -> DataFrame:
+    """`found`, where queries with fewer than k neighbours (and fewer than there are) get theirs from all rows."""
+    full = min(k, rows.select("vec_id").distinct().limit(k + 1).count() - 1)
+    enough = found.groupBy("query_id").count().where(F.col("count") >= full).select(F.col("query_id").alias("vec_id"))
+    short = settle(asked.join(enough, "vec_id", "left_anti"), "ann-short")
+    n = short.count() if full > 0 else 0
+    if not n:
+        return found
+    found = found.join(enough.withColumnRenamed("vec_id", "query_id"), "query_id", "left_semi")
+    parts = -(-n // AGAIN)
+    for part in range(parts):  # some thousands of queries at a time, however many there are
+        some = short.where(F.pmod(F.xxhash64("vec_id"), F.lit(parts)) == part).collect()
+        if some:
+            q, q_ids = np.array([r["v"] for r in some]), np.array([r["vec_id"] for r in some])
+            names = found.sparkSession.createDataFrame([(i, r["vec_id"]) for i, r in enumerate(some)], "q long, query_id long")
+            best = _truth(rows, q, q_ids, size, k).join(F.broadcast(names), "q")
+            merged = best.groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))  # an id with several vectors asks as one
+            place = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
+            again = merged.withColumn("rank", place).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
+            found = found.unionByName(settle(again, "ann-again"))
+    return found
 
 
 def op10_inner_product(spark, sf_dir):

@@ -590,6 +590,34 @@ def test_search(spark):
         assert r.score == pytest.approx(x[ids == r.query_id][0] @ x[ids == r.vec_id][0], abs=1e-12)
 
 
+def test_search_fills_up(spark, monkeypatch):
+    """Queries whose buckets are nearly empty still get their k, exactly; several passes give what one does."""
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(300, 8))
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    narrow = inner_product.Index(8, float(np.linalg.norm(x, axis=1).max()) * 1.01, width=0.05, probes=1, tables=1, functions=8)
+    for again in (4096, 4):
+        monkeypatch.setattr(inner_product, "AGAIN", again)
+        got = inner_product.search(df, index=narrow).toPandas()
+        for q in range(0, 300, 20):
+            s = x @ x[q]
+            s[q] = -99
+            assert got[got.query_id == q].sort_values("rank").vec_id.tolist() == np.argsort(-s, kind="stable")[:20].tolist()
+
+
+def test_search_takes_few_candidates_where_there_is_structure():
+    """On vectors in tight groups the probed buckets hold a small part of the rows and nearly all true neighbours."""
+    rng = np.random.default_rng(4)
+    centres = rng.normal(size=(40, 16))
+    centres /= np.linalg.norm(centres, axis=1)[:, None]
+    x = np.repeat(centres, 50, axis=0) + 0.02 * rng.normal(size=(2000, 16))
+    index = inner_product.Index(16, float(np.linalg.norm(x, axis=1).max()) * 1.01, width=0.8, probes=80, tables=4, functions=6)
+    rows, q = index.buckets(x), x[::50]
+    seen = [{i for t in range(4) for i in np.flatnonzero(np.isin(rows[t], v[t]))} for v in index.visits(q).transpose(1, 0, 2)]
+    near = [set(np.argsort(-(x @ v))[:20].tolist()) for v in q]
+    assert np.mean([len(s) for s in seen]) < 0.2 * len(x) and np.mean([len(s & n) / 20 for s, n in zip(seen, near, strict=True)]) >= 0.9
+
+
 def test_search_odd_vectors(spark):
     nan, inf = float("nan"), float("inf")
     rows = [(0, [1.0, 0.0]), (1, [3.0, 0.5]), (2, [3.0, -0.5]), (3, None), (4, [0.0, 0.0]), (5, [nan, 1.0]), (6, [inf, 1.0]), (7, [None, 1.0]), (8, [1.0]), (20, [0.0, -2.0]), (None, [1.0, 1.0]), (1, [3.0, 0.5])]
