@@ -94,6 +94,10 @@ class Index:
         return keys * 8 + np.arange(self.tables).reshape(-1, *[1] * (keys.ndim - 1))
 
 
+#: Those of the default number of projections.
+PATTERNS = patterns(Index.functions)
+
+
 def usable(df: DataFrame, key: str, column: str) -> DataFrame:
     """The rows that take part, one for each id and vector, written once for the fit and the search."""
     v = F.col(column).cast("array<double>")

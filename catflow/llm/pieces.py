@@ -7,7 +7,8 @@ two: the one path that is left is what the merges give. Either way the best path
 
 1. Each chunk yields a transfer matrix between boundary states: how far the piece over the left border reaches into the
    chunk and which piece it is, and the same at its right border.
-2. The matrices are combined from left to right; this gives the state at every border on the best path.
+2. Neighbouring matrices are multiplied, FAN at a time, in a tree whose nodes different tasks work on; then each node,
+   whose outer states are known from above, finds the states at its inner borders. No task sees more than FAN matrices.
 3. Each chunk is traced back on its own between its two states.
 
 At a safe cut (no piece stands across it: before a blank after a non-blank, and around characters that no longer piece
@@ -23,6 +24,7 @@ from __future__ import annotations
 
 import re
 from dataclasses import dataclass, field
+from functools import reduce
 from itertools import pairwise
 from struct import pack
 
@@ -36,7 +38,7 @@ from catflow.llm.common import lean, settle, ship, table
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
 #: Texts above GIANT characters are cut into chunks of CHUNK, which different tasks solve.
-GIANT, CHUNK = 65_536, 32_768
+GIANT, CHUNK, FAN = 65_536, 32_768, 16
 UNITS = re.compile(f"{MARK}*[^{MARK}\\n]+|{MARK}+|\\n")
 FREE = (0, -1)
 
@@ -327,9 +329,9 @@ class Pieces:
         return np.array(self.trace(text, start, piece, left[0], len(text)), np.int32)
 
 
-def combine(matrices: list[dict]) -> list[tuple[int, int]]:
-    """States at all borders of the best path through a row of transfer matrices (from FREE to FREE)."""
-    best, back = {FREE: 0.0}, []
+def combine(matrices: list[dict], first: tuple[int, int] = FREE, last: tuple[int, int] = FREE) -> list[tuple[int, int]]:
+    """States at all borders of the best path through a row of transfer matrices, between its outer states."""
+    best, back = {first: 0.0}, []
     for m in matrices:
         step: dict = {}
         for s, w in best.items():
@@ -338,7 +340,7 @@ def combine(matrices: list[dict]) -> list[tuple[int, int]]:
                     step[to] = (w + more, s)
         back.append({k: v[1] for k, v in step.items()})
         best = {k: v[0] for k, v in step.items()}
-    state, states = FREE, [FREE]
+    state, states = last, [last]
     for b in reversed(back):
         state = b[state]
         states.append(state)
@@ -357,14 +359,64 @@ def product(left: dict, right: dict) -> dict:
     return out
 
 
+def _flat(matrix: dict) -> list[list]:
+    """A matrix as five lists: left state, right state, weight."""
+    rows = [(a, t, b, u, w) for (a, t), to in matrix.items() for (b, u), w in to.items()]
+    return [list(x) for x in zip(*rows, strict=True)] or [[]] * 5
+
+
+def _matrix(a, t, b, u, w) -> dict:
+    out: dict = {}
+    for i in range(len(a)):
+        out.setdefault((a[i], t[i]), {})[b[i], u[i]] = w[i]
+    return out
+
+
+MATRIX = "row string, part int, a array<int>, t array<int>, b array<int>, u array<int>, w array<double>"
+BORDERS = "row string, part int, a int, t int, b int, u int"
+
+
+def border_states(tables: DataFrame, fan: int = FAN) -> DataFrame:
+    """row, part, a, t, b, u: the states left and right of each chunk on the best path, from the chunks' matrices (row,
+    part, a, t, b, u, w). Products go up a tree of `fan` children a node, states down again; repeated rows count once."""
+    import pandas as pd
+
+    def node(pdf):
+        pdf = pdf.sort_values("part").drop_duplicates("part")
+        return pdf.part.to_numpy(), [_matrix(*x) for x in zip(pdf.a, pdf.t, pdf.b, pdf.u, pdf.w, strict=True)]
+
+    def up(key, pdf):
+        _, matrices = node(pdf)
+        return pd.DataFrame([[key[0], key[1], *_flat(reduce(product, matrices))]], columns=["row", "part", *"atbuw"])
+
+    def down(key, pdf):
+        part, matrices = node(pdf)
+        outer = pdf.iloc[0]
+        states = combine(matrices, (outer.left_a, outer.left_t), (outer.right_a, outer.right_t))
+        return pd.DataFrame({"row": key[0], "part": part, "a": [s[0] for s in states[:-1]], "t": [s[1] for s in states[:-1]], "b": [s[0] for s in states[1:]], "u": [s[1] for s in states[1:]]})
+
+    above = (F.col("part") / fan).cast("int")
+    levels, widest = [settle(tables, "piece-matrices")], tables.agg(F.max("part")).first()[0] or 0
+    while widest >= fan:
+        levels.append(settle(levels[-1].groupBy("row", above.alias("part")).applyInPandas(up, MATRIX), "piece-products"))
+        widest //= fan
+    free = [F.lit(x).alias(f"{side}_{c}") for side in ("left", "right") for c, x in zip("at", FREE, strict=True)]
+    outer = levels[-1].select("row", above.alias("node"), *free).distinct()
+    for level in reversed(levels):
+        inner = level.withColumn("node", above).join(outer, ["row", "node"])
+        states = settle(inner.groupBy("row", "node").applyInPandas(down, BORDERS), "piece-states")
+        outer = states.select("row", F.col("part").alias("node"), *[F.col(c).alias(n) for c, n in zip("atbu", ("left_a", "left_t", "right_a", "right_t"), strict=True)])
+    return states
+
+
 def encoded(docs: DataFrame, model: Pieces, key: str = "doc_id", giant: int = GIANT, chunk: int = CHUNK) -> DataFrame:
-    """`key` (long), ids (null for a null text) of every row. Texts above `giant` characters go chunk by chunk."""
+    """`key` (long), ids (null for a null text) of every row. Texts above `giant` characters go chunk by chunk; where the
+    mark's own character stands in them, which becomes bytes and which nothing merges across, they are cut there first."""
     spark = docs.sparkSession
     ship(spark)
     shared = spark.sparkContext.broadcast(model)
     rows = docs.select(F.col(key).cast("long").alias("key"), "text")
-    # texts with the mark's own character are cut at it and need no chunks' states; they are rare
-    long_ = (F.length("text") > giant) & ~F.contains("text", F.lit(MARK))
+    long_ = F.length("text") > giant
 
     def whole(batches):
         own = shared.value
@@ -374,45 +426,40 @@ def encoded(docs: DataFrame, model: Pieces, key: str = "doc_id", giant: int = GI
 
     short = rows.where(F.col("text").isNull() | ~long_).mapInArrow(lean(whole), "key long, ids array<int>")
     near = model.longest
-    marked = F.concat(F.lit(MARK), F.translate("text", " ", MARK))
-    cut = rows.where(long_).select(F.xxhash64("key", "text").alias("row"), "key", marked.alias("m")).withColumn("part", F.explode(F.sequence(F.lit(0), F.floor((F.length("m") - 1) / chunk).cast("int"))))
-    at = F.col("part") * chunk
-    chunks = settle(cut.select("row", "key", "part", F.when(at > 0, F.expr(f"substring(m, part * {chunk} + 1 - {near}, {near})")).otherwise("").alias("before"), F.expr(f"substring(m, part * {chunk} + 1, {chunk})").alias("body"), F.expr(f"substring(m, (part + 1) * {chunk} + 1, {near})").alias("after")).repartition("row", "part"), "piece-chunks")
+    named = F.sha2(F.concat(F.coalesce(F.col("key").cast("string"), F.lit("-")), F.lit(":"), F.col("text")), 256)
+    spans = rows.where(long_).select(named.alias("row"), "key", F.posexplode(F.split("text", MARK, -1)).alias("seg", "m"))
+    spans = spans.withColumn("m", F.concat(F.when(F.col("seg") == 0, F.lit(MARK)).otherwise(""), F.translate("m", " ", MARK)))
+    cut = spans.where("m <> ''").withColumn("part", F.explode(F.sequence(F.lit(0), F.floor((F.length("m") - 1) / chunk).cast("int"))))
+    before = F.when(F.col("part") > 0, F.expr(f"substring(m, part * {chunk} + 1 - {near}, {near})")).otherwise("")
+    body, after = F.expr(f"substring(m, part * {chunk} + 1, {chunk})"), F.expr(f"substring(m, (part + 1) * {chunk} + 1, {near})")
+    cut = cut.select("row", "key", "seg", "part", before.alias("before"), body.alias("body"), after.alias("after"))
+    chunks = settle(cut.repartition("row", "seg", "part"), "piece-chunks").withColumn("span", F.concat_ws("#", "row", "seg"))
 
     def matrices(batches):
         own = shared.value
         for batch in batches:
-            for row, part, before, body, after in zip(*(batch.column(i).to_pylist() for i in range(5)), strict=True):
-                flat = [(a, t, b, u, w) for (a, t), to in own.transfer(before, body, after).items() for (b, u), w in to.items()]
-                a, t, b, u, w = zip(*flat, strict=True)
-                yield pa.RecordBatch.from_arrays([pa.array([row]), pa.array([part], pa.int32()), *(pa.array([list(map(int, x))], pa.list_(pa.int32())) for x in (a, t, b, u)), pa.array([list(w)], pa.list_(pa.float64()))], ["row", "part", "a", "t", "b", "u", "w"])
-
-    def borders(key_, pdf):
-        import pandas as pd
-
-        pdf = pdf.sort_values("part").drop_duplicates("part")
-        mats = []
-        for a, t, b, u, w in zip(pdf.a, pdf.t, pdf.b, pdf.u, pdf.w, strict=True):
-            m: dict = {}
-            for i in range(len(a)):
-                m.setdefault((a[i], t[i]), {})[b[i], u[i]] = w[i]
-            mats.append(m)
-        states = combine(mats)
-        return pd.DataFrame({"row": key_[0], "part": pdf.part, "a": [s[0] for s in states[:-1]], "t": [s[1] for s in states[:-1]], "b": [s[0] for s in states[1:]], "u": [s[1] for s in states[1:]]})
+            for row, part, left, inner, right in zip(*(batch.column(i).to_pylist() for i in range(5)), strict=True):
+                a, t, b, u, w = _flat(own.transfer(left, inner, right))
+                yield pa.RecordBatch.from_arrays([pa.array([row]), pa.array([part], pa.int32()), *(pa.array([list(map(int, x))], pa.list_(pa.int32())) for x in (a, t, b, u)), pa.array([w], pa.list_(pa.float64()))], ["row", "part", "a", "t", "b", "u", "w"])
 
     def traced(batches):
         own = shared.value
         for batch in batches:
-            cols = [batch.column(i).to_pylist() for i in range(9)]
-            ids = [own.traced(body, after, (a, t), (b, u)) for _, _, _, body, after, a, t, b, u in zip(*cols, strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), batch.column(2), pa.array(ids, pa.list_(pa.int32()))], ["row", "key", "part", "ids"])
-
-    tables = chunks.select("row", "part", "before", "body", "after").mapInArrow(lean(matrices), "row long, part int, a array<int>, t array<int>, b array<int>, u array<int>, w array<double>")
-    states = tables.groupBy("row").applyInPandas(borders, "row long, part int, a int, t int, b int, u int")
-    parts = chunks.select("row", "key", "part", "body", "after").join(states, ["row", "part"]).select("row", "key", "part", "body", "after", "a", "t", "b", "u").mapInArrow(lean(traced), "row long, key long, part int, ids array<int>")
+            cols = [batch.column(i).to_pylist() for i in range(4, 10)]
+            ids = [own.traced(inner, right, (a, t), (b, u)) for inner, right, a, t, b, u in zip(*cols, strict=True)]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:4], pa.array(ids, pa.list_(pa.int32()))], ["row", "key", "seg", "part", "ids"])
+
+    states = border_states(chunks.select(F.col("span").alias("row"), "part", "before", "body", "after").mapInArrow(lean(matrices), MATRIX)).withColumnRenamed("row", "span")
+    held = chunks.join(states, ["span", "part"]).select("row", "key", "seg", "part", "body", "after", "a", "t", "b", "u")
+    parts = held.mapInArrow(lean(traced), "row string, key long, seg int, part int, ids array<int>")
+    empty = spans.where("m = ''").select("row", "key", F.col("seg"), F.lit(0).alias("part"), F.array().cast("array<int>").alias("ids"))
+    mark = F.array(*[F.lit(model.byte_ids[b]) for b in MARK.encode()])
+    ids = F.when((F.col("seg") > 0) & (F.col("part") == 0), F.concat(mark, "ids")).otherwise(F.col("ids"))
+    parts = parts.unionByName(empty).select("row", "key", F.struct("seg", "part", ids.alias("ids")).alias("x"), ((F.col("seg") == 0) & (F.col("part") == 0)).cast("int").alias("first"))
     # repeated rows have equal chunks: each comes as often as its first chunk
-    joined = parts.groupBy("row", "key").agg(F.array_sort(F.collect_list(F.struct("part", "ids"))).alias("x"), F.sum((F.col("part") == 0).cast("int")).alias("times"))
-    once = joined.select("key", F.flatten(F.transform(F.filter("x", lambda s, i: (i == 0) | (F.get("x", i - 1)["part"] != s["part"])), lambda s: s["ids"])).alias("ids"), F.explode(F.sequence(F.lit(1), "times")).alias("_nth"))
+    joined = parts.groupBy("row", "key").agg(F.array_sort(F.collect_list("x")).alias("x"), F.sum("first").alias("times"))
+    fresh = F.filter("x", lambda s, i: (i == 0) | (F.get("x", i - 1)["part"] != s["part"]) | (F.get("x", i - 1)["seg"] != s["seg"]))
+    once = joined.select("key", F.flatten(F.transform(fresh, lambda s: s["ids"])).alias("ids"), F.explode(F.sequence(F.lit(1), "times")).alias("_nth"))
     return short.unionByName(once.select("key", "ids")).withColumnRenamed("key", key)
 
 

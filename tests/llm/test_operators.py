@@ -563,8 +563,22 @@ def test_chunks_give_the_best_path(model):
             assert total[pieces.FREE][pieces.FREE] == pytest.approx(weight)
 
 
+def test_states_come_from_a_tree(spark):
+    """Borders found by products in a tree are those found from left to right, for rows of many chunks."""
+    rng = random.Random(10)
+    own, rows, want = unigram(rng, 0), [], set()
+    for i, n in enumerate((1, 2, 3, 9, 10, 40)):
+        marked = "".join(rng.choice("abcd") for _ in range(6 * n))
+        tables = [own.transfer(marked[max(0, k - own.longest) : k], marked[k : k + 6], marked[k + 6 : k + 6 + own.longest]) for k in range(0, len(marked), 6)]
+        states = pieces.combine(tables)
+        want |= {(f"r{i}", k, *x, *y) for k, (x, y) in enumerate(zip(states, states[1:], strict=False))}
+        rows += [(f"r{i}", k, *pieces._flat(m)) for k, m in enumerate(tables)]
+    got = pieces.border_states(spark.createDataFrame([*rows, rows[0]], pieces.MATRIX).repartition(3), fan=3).collect()
+    assert {tuple(r) for r in got} == want and len(got) == len(want)
+
+
 def test_giant_texts_in_spark(spark, model, odd):
-    docs = odd.select("doc_id", "text").unionByName(spark.createDataFrame([(70, "nospace" * 700), (71, "x▁y " * 900), (70, "nospace" * 700), (72, "日本語☃" * 300), (73, "   " * 900)], "doc_id long, text string"))
+    docs = odd.select("doc_id", "text").unionByName(spark.createDataFrame([(70, "nospace" * 700), (71, "x▁y " * 900), (74, "▁" * 1500), (75, "▁a" + "b c" * 700 + "▁▁" + "no▁" * 300 + "▁"), (70, "nospace" * 700), (72, "日本語☃" * 300), (73, "   " * 900)], "doc_id long, text string"))
     got = sorted(((r["doc_id"], r["ids"]) for r in pieces.encoded(docs, model, giant=1000, chunk=500).collect()), key=str)
     assert got == sorted(((r["doc_id"], None if r["text"] is None else model.encode(r["text"]).tolist()) for r in docs.collect()), key=str)
     back = pieces.decoded(pieces.encoded(docs, model), model)
