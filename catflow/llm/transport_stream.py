@@ -3,10 +3,13 @@
 `multiplex` stores bytes losslessly as the elementary stream of one program: a program association packet, a program
 map packet, then one PES packet per access unit. Each access unit starts in a packet whose adaptation field holds the
 clock reference and, for every `GROUP`-th unit, the random-access flag. `demultiplex` reads any such stream: it takes
-the programs from the tables (CRC checked), counts breaks of the continuity counters, drops repeated packets, joins
-the payloads of each elementary stream and lists the time and random-access flag of every access unit.
+the programs from the tables (CRC checked; each table is parsed once, however often it is repeated), counts breaks of the
+continuity counters, drops repeated packets, joins the payloads of each elementary stream and lists the time and
+random-access flag of every access unit. Where the sync byte is missing it goes on with the packet after, if that stands
+in its place, or with the next place where three packets in a row begin.
 
-Null or empty input is stored as the padded payload of one block of spaces; equal texts give equal streams.
+Null or empty input is stored as the padded payload of one block of spaces; equal texts, also in repeated rows, give equal
+streams, one row each; a null id stays null. Other columns of the table, whatever their names, are left out.
 """
 
 from __future__ import annotations
@@ -117,8 +120,9 @@ def multiplex(payload: bytes) -> bytes:
 
 
 def sections(packets: np.ndarray, starts: np.ndarray, offsets: np.ndarray, table_id: int) -> list[tuple[int, bytes]]:
-    """(id, body) of the current sections of one kind; a section with a wrong CRC is left out."""
-    data, out = b"", []
+    """(id, body) of the current sections of one kind, each once, in the order of their last arrival; a section with a
+    wrong CRC is left out."""
+    data, out, fine = b"", {}, {}
     for row, first, at in zip(packets, starts.tolist(), offsets.tolist(), strict=True):
         piece = row[at:].tobytes()
         if first and piece:
@@ -131,38 +135,75 @@ def sections(packets: np.ndarray, starts: np.ndarray, offsets: np.ndarray, table
             if len(data) < size:
                 break
             section, data = data[:size], data[size:]
-            if section[0] == table_id and section_crc(section) == 0 and section[5] & 1:
-                out.append((section[3] << 8 | section[4], section[8:-4]))
-    return out
+            if section not in fine:
+                fine[section] = size >= 12 and section[0] == table_id and section_crc(section) == 0 and section[5] & 1
+            if fine[section]:
+                own = (section[3] << 8 | section[4], section[8:-4])
+                out.pop(own, None)
+                out[own] = None
+    return list(out)
+
+
+def packet_starts(data: np.ndarray) -> tuple[np.ndarray, int]:
+    """Where whole packets begin, and how often the sync byte was missing."""
+    last = len(data) - PACKET
+    if last < 0:
+        return np.zeros(0, np.int64), 0
+    even = np.arange(0, last + 1, PACKET)
+    if (data[even] == 0x47).all():
+        return even, 0
+    sync = np.concatenate([data == 0x47, np.ones(3 * PACKET, bool)])
+    n = len(data)
+    likely = np.flatnonzero((data == 0x47) & sync[PACKET : n + PACKET] & sync[2 * PACKET : n + 2 * PACKET])
+    found, lost, at = [], 0, 0
+    while at <= last:
+        rest = np.arange(at, last + 1, PACKET)
+        bad = np.flatnonzero(data[rest] != 0x47)
+        stop = bad[0] if len(bad) else len(rest)
+        found.append(rest[:stop])
+        if stop == len(rest):
+            break
+        lost, at = lost + 1, int(rest[stop])
+        if sync[at + PACKET] and sync[at + 2 * PACKET] and at + PACKET <= last:
+            at += PACKET
+        else:
+            after = np.searchsorted(likely, at + 1)
+            at = int(likely[after]) if after < len(likely) else n
+    return np.concatenate(found), lost
 
 
 def demultiplex(media: bytes) -> dict:
     """Programs, continuity and, for each elementary stream, its bytes and access units.
 
     Returns programs {number: {pid: stream type}}, packets, lost_sync, continuity_errors, and streams
-    {pid: {"data", "pts", "random_access", "unit_start"}}. Bytes after the last whole packet are ignored.
+    {pid: {"data", "pts", "random_access", "unit_start"}}. Bytes outside of whole packets are ignored.
     """
-    pk = np.frombuffer(media, np.uint8)[: len(media) // PACKET * PACKET].reshape(-1, PACKET)
-    good = (pk[:, 0] == 0x47) & (pk[:, 1] & 0x80 == 0)
-    lost, pk = int((~good).sum()), pk[good]
+    raw = np.frombuffer(media, np.uint8)
+    starts, lost = packet_starts(raw)
+    even = not lost and len(raw) >= PACKET
+    pk = raw[: len(raw) // PACKET * PACKET].reshape(-1, PACKET) if even else raw[starts[:, None] + np.arange(PACKET)]
+    good = pk[:, 1] & 0x80 == 0
+    lost, pk = lost + int((~good).sum()), pk if good.all() else pk[good]
     pid = (pk[:, 1].astype(np.int32) & 0x1F) << 8 | pk[:, 2]
     start = pk[:, 1] & 0x40 > 0
     has_field, has_data = pk[:, 3] & 0x20 > 0, pk[:, 3] & 0x10 > 0
     offset = np.minimum(4 + np.where(has_field, 1 + pk[:, 4].astype(np.int32), 0), PACKET)
     flags = np.where(has_field & (pk[:, 4] > 0), pk[:, 5], 0)
     pick = lambda p: (rows := np.flatnonzero((pid == p) & has_data), pk[rows], start[rows], offset[rows])[1:]
-    programs: dict[int, dict[int, int]] = {}
+    maps = {}
     for _, body in sections(*pick(0), 0):
         for at in range(0, len(body) - 3, 4):
-            number, target = body[at] << 8 | body[at + 1], (body[at + 2] & 0x1F) << 8 | body[at + 3]
-            if number:
-                for ident, map_body in sections(*pick(target), 2):
-                    if ident == number:
-                        at2, found = 4 + ((map_body[2] & 15) << 8 | map_body[3]), {}
-                        while at2 + 5 <= len(map_body):
-                            found[(map_body[at2 + 1] & 0x1F) << 8 | map_body[at2 + 2]] = map_body[at2]
-                            at2 += 5 + ((map_body[at2 + 3] & 15) << 8 | map_body[at2 + 4])
-                        programs[number] = found
+            maps[body[at] << 8 | body[at + 1]] = (body[at + 2] & 0x1F) << 8 | body[at + 3]
+    maps.pop(0, None)
+    programs: dict[int, dict[int, int]] = {}
+    for target in sorted(set(maps.values())):
+        for number, body in sections(*pick(target), 2):
+            if maps.get(number) == target and len(body) >= 4:
+                at, found = 4 + ((body[2] & 15) << 8 | body[3]), {}
+                while at + 5 <= len(body):
+                    found[(body[at + 1] & 0x1F) << 8 | body[at + 2]] = body[at]
+                    at += 5 + ((body[at + 3] & 15) << 8 | body[at + 4])
+                programs[number] = found
     errors, streams = 0, {}
     for target in sorted({p for x in programs.values() for p in x}):
         rows = np.flatnonzero((pid == target) & has_data)
@@ -221,7 +262,8 @@ def store_text(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Data
 
 
 def media_features(media: DataFrame) -> DataFrame:
-    """What the stored bytes tell when read back: payload, hashes, tables, continuity, times, random-access points."""
+    """What the stored bytes tell when read back: payload, hashes, tables, continuity, and of every access unit its time,
+    random-access flag and place in the payload."""
 
     def work(batch):
         rows = []
@@ -232,10 +274,12 @@ def media_features(media: DataFrame) -> DataFrame:
             data, pts, rap = es["data"], es["pts"], es["random_access"]
             step = np.diff(pts)
             feature = f"programs={len(seen['programs'])};packets={seen['packets']};breaks={seen['continuity_errors']};units={len(pts)};pts={pts[0] if len(pts) else -1}-{pts[-1] if len(pts) else -1};rap={int(rap.sum())};even={int(bool((step == TICKS).all()))}"
-            rows.append((len(data), hashlib.sha256(data).hexdigest(), zlib.crc32(data[-16:]), len(stored), hashlib.sha256(stored).hexdigest(), feature, seen["continuity_errors"], int(rap.sum())))
+            units = [{"pts": None if t < 0 else t, "random_access": r, "start": at} for t, r, at in zip(pts.tolist(), rap.tolist(), es["unit_start"].tolist(), strict=True)]
+            rows.append((len(data), hashlib.sha256(data).hexdigest(), zlib.crc32(data[-16:]), len(stored), hashlib.sha256(stored).hexdigest(), feature, seen["continuity_errors"], int(rap.sum()), units))
         cols = list(zip(*rows, strict=True))
-        kinds = [pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64(), pa.int64()]
-        names = ["payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "continuity_errors", "random_access_points"]
+        unit = pa.list_(pa.struct([("pts", pa.int64()), ("random_access", pa.bool_()), ("start", pa.int64())]))
+        kinds = [pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64(), pa.int64(), unit]
+        names = ["payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "continuity_errors", "random_access_points", "access_units"]
         yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *[pa.array(c, k) for c, k in zip(cols, kinds, strict=True)]], ["doc_id", "n_bytes", *names])
 
     def cut(batch):
@@ -243,7 +287,11 @@ def media_features(media: DataFrame) -> DataFrame:
         for at in range(0, batch.num_rows, step):
             yield from work(batch.slice(at, step))
 
-    return map_batches(media, cut, "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, continuity_errors long, random_access_points long")
+    schema = (
+        "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string,"
+        " feature string, continuity_errors long, random_access_points long, access_units array<struct<pts: long, random_access: boolean, start: long>>"
+    )
+    return map_batches(media, cut, schema)
 
 
 def access_units(media: DataFrame) -> DataFrame:
@@ -265,4 +313,4 @@ def access_units(media: DataFrame) -> DataFrame:
 def op1_transport_stream(spark, sf_dir):
     from catflow.llm.common import table
 
-    return media_features(store_text(table(spark, sf_dir, "documents"))).select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "continuity_errors", "random_access_points")
+    return media_features(store_text(table(spark, sf_dir, "documents")))
