@@ -11,7 +11,8 @@ than that number by three standard deviations. Words no clean text holds by chan
 
 The weights are learned from a bounded sample of labelled rows: about `max_per_label` documents of each label, whole
 and of any length, picked by the hash of their ids and weighted back to the labels' shares. Every whole text is
-scored. Null and empty texts, which have no sentence, get the leak. Without a labelled toxic row all scores are those
+scored, repeated rows and null ids like others, and each result comes with the sentences found offending. Null and empty
+texts, which have no sentence, get the leak. Without a labelled toxic row all scores are those
 of an empty vocabulary (near 0).
 """
 
@@ -88,16 +89,21 @@ class SentenceModel:
         return -np.expm1(-excess(self.bias, total)), stops
 
     def score(self, text: str | None, reader: dict) -> float:
+        return self.judged(text, reader)[0]
+
+    def judged(self, text: str | None, reader: dict, least: float = 0.5) -> tuple[float, list[dict]]:
+        """Score of a text, and the sentences at or above `least` that it comes from, as ranges of tokens."""
         toks = tokens(text or "")
         p, stops = self._sentences(toks, reader)
         some = np.flatnonzero(p > 0)
+        starts = np.concatenate([[0], stops[:-1]])
         if len(some):
-            starts = np.concatenate([[0], stops[:-1]])
             level = np.array([max(self.levels.get(f, 0.0) for t in set(toks[starts[i] : stops[i]]) for f in features(t)) for i in some])
             order = np.argsort(-level, kind="stable")
             expected = len(p) * (len(self.chance) - np.searchsorted(self.chance, level[order] - MARGIN)) / self.clean
             some = some[order[np.arange(1, len(some) + 1) > expected + 3 * np.sqrt(expected)]]
-        return float(-np.expm1(np.log1p(-np.minimum(p[some], 1 - 1e-12)).sum() - np.logaddexp(0, self.leak)))
+        found = [{"first_token": int(starts[i]), "end_token": int(stops[i]), "probability": float(p[i])} for i in np.sort(some) if p[i] >= least]
+        return float(-np.expm1(np.log1p(-np.minimum(p[some], 1 - 1e-12)).sum() - np.logaddexp(0, self.leak))), found
 
 
 def excess(bias: float, total: np.ndarray) -> np.ndarray:
@@ -252,16 +258,21 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", max_per_labe
     return learn(sorted(got, key=lambda x: (x[1], list(x[0].items()))), kept, firm)
 
 
+SENTENCES = pa.list_(pa.struct([("first_token", pa.int32()), ("end_token", pa.int32()), ("probability", pa.float64())]))
+
+
 def score(docs: DataFrame, model: SentenceModel) -> DataFrame:
-    """doc_id and score (0 to 1) of every row."""
+    """doc_id, score (0 to 1) and offending sentences (ranges of tokens as `tokens` cuts them) of every row."""
 
     def run(batches):
         reader = model.reader()
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([model.score(x.as_py(), reader) for x in batch.column(1)], pa.float64())], ["doc_id", "score"])
+            scores, found = zip(*(model.judged(x.as_py(), reader) for x in batch.column(1)), strict=True) if batch.num_rows else ([], [])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(scores, pa.float64()), pa.array(found, SENTENCES)], ["doc_id", "score", "offending"])
 
     ship(docs.sparkSession)
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(lean(run), "doc_id long, score double")
+    schema = "doc_id long, score double, offending array<struct<first_token: int, end_token: int, probability: double>>"
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(lean(run), schema)
 
 
 def keep_clean(docs: DataFrame, model: SentenceModel, least: float = 0.5) -> DataFrame:
@@ -277,22 +288,12 @@ def keep_clean(docs: DataFrame, model: SentenceModel, least: float = 0.5) -> Dat
     return docs.mapInArrow(lean(run), docs.schema)
 
 
-def offending(docs: DataFrame, model: SentenceModel, least: float = 0.5) -> DataFrame:
-    """doc_id, first_token, end_token, probability of each sentence at or above `least` (tokens as `tokens` cuts them)."""
-    reader = model.reader()
-
-    def work(batch):
-        out = []
-        for key, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-            p, stops = model.sentences(text.as_py() or "", reader)
-            out += [(key, int(stops[i - 1]) if i else 0, int(stops[i]), float(p[i])) for i in np.flatnonzero(p >= least)]
-        cols = list(zip(*out, strict=True)) or [[]] * 4
-        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.int64(), pa.int64(), pa.int64(), pa.float64()), strict=True)], ["doc_id", "first_token", "end_token", "probability"])
-
-    return map_batches(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), work, "doc_id long, first_token long, end_token long, probability double")
+def offending(docs: DataFrame, model: SentenceModel) -> DataFrame:
+    """doc_id, first_token, end_token, probability of each offending sentence."""
+    return score(docs, model).select("doc_id", F.inline("offending"))
 
 
 def op3_toxicity(spark, sf_dir):
     docs = table(spark, sf_dir, "documents")
     model = train(docs, table(spark, sf_dir, "labels").where(fold("doc_id", 5) != 0))
-    return score(docs, model).select("doc_id", (fold("doc_id", 5) == 0).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
+    return score(docs, model).select("doc_id", (fold("doc_id", 5) == 0).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"), "offending")

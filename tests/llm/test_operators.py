@@ -63,11 +63,46 @@ def test_stream_damage():
     assert transport_stream.section_crc(media[5:21]) == 0
 
 
+def test_stream_sync_is_found_again():
+    data = random.Random(2).randbytes(12_000)
+    media = transport_stream.multiplex(data)
+    p = transport_stream.PACKET
+    lcs = lambda got: sum(m.size for m in __import__("difflib").SequenceMatcher(None, data, got, autojunk=False).get_matching_blocks())
+    for broken in (media[: 5 * p] + b"x" + media[5 * p :], media[: 5 * p + 90] + b"x" + media[5 * p + 90 :], media[: 5 * p] + media[5 * p + 1 :], media[: 9 * p] + b"\x47" * 50 + media[9 * p :], b"junk" * 9 + media):
+        seen = transport_stream.demultiplex(broken)
+        assert 1 <= seen["lost_sync"] <= 3 and seen["packets"] >= len(media) // p - 2
+        assert lcs(seen["streams"][transport_stream.ES_PID]["data"]) >= 12_000 - 2 * p
+    bad = bytearray(media)
+    bad[7 * p] = 0  # one sync byte: only that packet is lost
+    seen = transport_stream.demultiplex(bytes(bad))
+    assert (seen["lost_sync"], seen["packets"], seen["continuity_errors"]) == (1, len(media) // p - 1, 1)
+    assert transport_stream.demultiplex(b"")["packets"] == transport_stream.demultiplex(b"G" * 50)["packets"] == 0
+
+
+def test_repeated_tables_are_parsed_once():
+    import time
+
+    media = transport_stream.multiplex(random.Random(3).randbytes(3000))
+    tables, rest = media[: 2 * transport_stream.PACKET], media[2 * transport_stream.PACKET :]
+
+    def took(n):
+        at = time.process_time()
+        seen = transport_stream.demultiplex(tables * n + rest)
+        assert seen["programs"] == {1: {transport_stream.ES_PID: transport_stream.STREAM_TYPE}}
+        return time.process_time() - at
+
+    took(10)
+    assert took(8000) < 8 * took(2000) + 0.05
+
+
 def test_media_query(spark, odd):
     got = transport_stream.media_features(transport_stream.store_text(odd))
     for r, text in zip(got.collect(), [x["text"] or "" for x in odd.collect()], strict=True):
         body = transport_stream.padded(text.encode())
         assert (r["n_bytes"], r["payload_bytes"], r["payload_sha256"], r["tail_crc32"]) == (len(text.encode()), len(body), hashlib.sha256(body).hexdigest(), zlib.crc32(body[-16:]))
+    for r in got.collect():
+        assert [u["random_access"] for u in r["access_units"]] == [i % 4 == 0 for i in range(len(r["access_units"]))]
+        assert [(u["pts"], u["start"]) for u in r["access_units"]] == [(90_000 + 3600 * i, i * transport_stream.UNIT) for i in range(-(-r["payload_bytes"] // transport_stream.UNIT))]
     units = transport_stream.access_units(transport_stream.store_text(odd.where("doc_id = 9"))).collect()
     assert len(units) == -(-len(transport_stream.padded(b"ab" * 40_000)) // transport_stream.UNIT)
 
@@ -137,6 +172,31 @@ def test_toxicity_finds_sentences(spark, odd):
     assert toxicity.fit([]).score("anything", toxicity.fit([]).reader()) < 0.01
 
 
+def test_noisy_or_by_hand(spark):
+    """Scores of short texts: one minus the product of what each sentence leaves, written out."""
+    import math
+
+    model = toxicity.SentenceModel(-3.0, {"bad": 4.0, "ba~": 0.5, "worse": 2.5, "fine": -1.0}, -6.0, {"bad": 1.0, "worse": 1.0, "fine": 0.0}, np.zeros(0), 1)
+    rng = random.Random(1)
+    log1p_exp = lambda x: math.log(1 + math.exp(x))
+    rows = []
+    for i in range(60):
+        said = [[rng.choice(["bad", "worse", "fine", "other", "word"]) for _ in range(rng.randrange(1, 6))] for _ in range(rng.randrange(1, 7))]
+        left, spans, at = 1.0, [], 0
+        for own in said:
+            total = sum(model.weights.get(w, 0.0) for w in own)
+            p = 1 - math.exp(-max(0.0, log1p_exp(-3.0 + total) - log1p_exp(-3.0)))
+            left *= 1 - p
+            if p >= 0.5:
+                spans.append((at, at + len(own), round(p, 9)))
+            at += len(own)
+        rows.append((i, " ".join(" ".join(own) + "." for own in said), 1 - left / (1 + math.exp(-6.0)), spans))
+    got = {r["doc_id"]: r for r in toxicity.score(spark.createDataFrame([r[:2] for r in rows], "doc_id long, text string"), model).collect()}
+    for i, _, want, spans in rows:
+        assert got[i]["score"] == pytest.approx(want, abs=1e-9)
+        assert [(x["first_token"], x["end_token"], round(x["probability"], 9)) for x in got[i]["offending"]] == spans
+
+
 def test_language(spark, odd):
     from catflow.llm.language import op4_language
 
