@@ -420,27 +420,27 @@ def global_windows(spark, sf_dir):
 
 @query()
 def window_basin(spark, sf_dir):
-    return wl.w12_window_basin(spark, sf_dir, 4)
+    return wl.w12_window_basin(spark, sf_dir)
 
 
 @query()
 def login_visits(spark, sf_dir):
-    return wl.w11_visits(spark, sf_dir, 4)
+    return wl.w11_visits(spark, sf_dir)
 
 
 @query()
 def page_languages(spark, sf_dir):
-    return wl.w13_page_languages(spark, sf_dir, 8)
+    return wl.w13_page_languages(spark, sf_dir)
 
 
 @query()
 def masking_basins(spark, sf_dir):
-    return wl.w14_masking(spark, sf_dir, 5, 4)
+    return wl.w14_masking(spark, sf_dir)
 
 
 @query()
 def sale_fields(spark, sf_dir):
-    return wl.w18_sales(spark, sf_dir, 3)
+    return wl.w18_sales(spark, sf_dir)
 
 
 @query()
@@ -473,7 +473,8 @@ _set_step("power3", "pow(sum(b.w * b.w * b.w), 1.0 / 3)")
 
 
 @query()
-def token_basins(spark, sf_dir):
+def token_sums(spark, sf_dir):
+    """The heaviest words of three rounds of the sum rule over documents as sets of words."""
     return wl.w16_token_basin(spark, sf_dir, rounds=3)
 
 
@@ -600,7 +601,7 @@ def purity_rounds(spark, sf_dir):
 @query()
 def planted_cluster(spark, sf_dir):
     """iter, purity of the largest-magnitude rule on the planted cluster."""
-    return rows_of(spark, list(enumerate(wl.w02_planted_cluster(spark, sf_dir, rounds=5))), "iter long, purity double")
+    return rows_of(spark, [(i, round(p, 9)) for i, p in enumerate(wl.w02_planted_cluster(spark, sf_dir, rounds=5))], "iter long, purity double")
 
 
 @query()
@@ -612,8 +613,8 @@ def separation_rounds(spark, sf_dir):
 def rule_comparison(spark, sf_dir):
     """rule, iters to 90 % of the larger set (-1: not within the rounds), monotone."""
     out = []
-    for rule in ("absmax", "sum", "product"):
-        shares = wl.w05_rule_comparison(spark, rule, 6)
+    for rule in ("absmax", "power5", "power3", "power2", "sum", "product"):
+        shares = wl.w05_rule_comparison(spark, rule)
         n = measures.iters_to(shares)
         out.append((rule, -1 if n is None else n, measures.is_monotone(shares)))
     return rows_of(spark, out, "rule string, iters int, monotone boolean")
@@ -621,7 +622,7 @@ def rule_comparison(spark, sf_dir):
 
 @query()
 def redundant_columns(spark, sf_dir):
-    return rows_of(spark, [(c, wl.w04_redundant_columns(spark, sf_dir, c, rounds=5)) for c in (0, 3)], "columns int, purity double")
+    return rows_of(spark, [(c, round(wl.w04_redundant_columns(spark, sf_dir, c), 9)) for c in (0, 3)], "columns int, purity double")
 
 
 # ---------------------------------------------------------------- baselines
@@ -697,3 +698,10 @@ def timing_run(spark, sf_dir):
     return wl.w06_timing_run(spark, sf_dir)
 
 
+def _more() -> None:
+    from catflow.twins import twins
+
+    SQL.update(twins())
+
+
+_more()

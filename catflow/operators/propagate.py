@@ -1,13 +1,15 @@
 """The iteration: gather the other members' weights, combine, add up at the nodes, rescale, focus, keep orthogonal.
 
 Weights are a table field, node_id, w1..wm with one column for each configuration that travels along; all share one scan
-of the tuples. If the weights fit the broadcast budget they go to the tuples (one small exchange of partial sums per
+of the tuples. `run` picks the plan (plans/regimes.py): small tables of weights go by the Arrow kernel, tables whose nodes
+fit nowhere by the all-shuffle plan, all others by the relational plan here. If the weights fit the broadcast budget they go to the tuples (one small exchange of partial sums per
 round); otherwise both sides are joined by shuffle. Weights are stored after every round, so a lost executor costs
 one round at most.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass, field, replace
 from functools import reduce
 
@@ -17,7 +19,7 @@ from pyspark.sql import functions as F
 
 from catflow.operators.combiners import Combiner
 from catflow.operators.encode import Encoded
-from catflow.sources.tables import settle
+from catflow.sources.tables import Slots, settle
 
 #: Bytes of weights that are broadcast at most.
 BROADCAST_BYTES = 64 << 20
@@ -169,7 +171,7 @@ def triangular(g: np.ndarray, tol: float = 1e-13) -> np.ndarray:
     return out
 
 
-def orthonormalise(w: DataFrame, scope: str = "global", k: int = 1, passes: int = 2) -> DataFrame:
+def orthonormalise(w: DataFrame, scope: str = "global", k: int = 1, passes: int = 2, store: Callable[[DataFrame, str], DataFrame] = settle) -> DataFrame:
     """Orthogonal configurations. Global: of length sqrt(k) as whole vectors, so the first, already rescaled field by
     field, stays as it is. Field: orthonormal inside each field."""
     names = columns(w)
@@ -190,7 +192,7 @@ def orthonormalise(w: DataFrame, scope: str = "global", k: int = 1, passes: int
             out.append(x.alias(c))
         w = w.select("field", "node_id", *out)
         if nth + 1 < passes:
-            w = settle(w, "ortho")
+            w = store(w, "ortho")
     return w
 
 
@@ -217,11 +219,11 @@ def mask_frequent(enc: Encoded, spec: Spec, fld: str, q: int) -> Spec:
     return spec.mask(fld, [r["value"] for r in top])
 
 
-def step(enc: Encoded, w: DataFrame, spec: Spec) -> DataFrame:
+def step(enc: Encoded, w: DataFrame, spec: Spec, by: Callable = propagate, store: Callable[[DataFrame, str], DataFrame] = settle) -> DataFrame:
     """One application of the map: combine and add, rescale, focus, orthonormalise."""
-    w = focus(normalise(propagate(enc, w, spec.combiner), spec.norm, spec.norm_scope), enc, spec)
+    w = focus(normalise(by(enc, w, spec.combiner), spec.norm, spec.norm_scope), enc, spec)
     if spec.m > 1:
-        w = orthonormalise(settle(w, "weights"), spec.ortho, enc.k)
+        w = orthonormalise(store(w, "weights"), spec.ortho, enc.k, store=store)
     return w
 
 
@@ -256,22 +258,50 @@ def fingerprint_delta(a: DataFrame, b: DataFrame) -> float:
     return max(r["delta"] or 0.0 for r in delta(a, b).collect())
 
 
-def run(enc: Encoded, w: DataFrame, spec: Spec, iters: int, *, tol: float | None = None, max_period: int = 4, trace: bool = False) -> RunResult:
-    """Iterate up to `iters` rounds from `w`. With tol, stop at a fixed point or at a cycle of at most max_period."""
-    w = settle(normalise(w, spec.norm, spec.norm_scope), "weights")
+def run(enc: Encoded, w: DataFrame, spec: Spec, iters: int, *, tol: float | None = None, max_period: int = 4, trace: bool = False, plan: str = "auto") -> RunResult:
+    """Iterate up to `iters` rounds from `w`. With tol, stop at a fixed point or at a cycle of at most max_period.
+
+    plan: auto, kernel, relational or large. Without trace and tol only the last rounds stay in the shared folder."""
+    from catflow.plans.regimes import choose, long_propagate
+
+    if plan == "auto":
+        plan = {"kernel": "kernel", "large": "large"}.get(choose(enc, spec.m, spec=spec)["plan"], "relational")
+    if plan == "kernel":
+        return _run_kernel(enc, w, spec, iters, tol, max_period, trace)
+    by = long_propagate if plan == "large" else propagate
+    keep = trace or tol is not None
+    store = settle if keep else Slots(w.sparkSession, "weights", 6)
+    w = store(normalise(w, spec.norm, spec.norm_scope), "weights")
     if spec.m > 1:
-        w = settle(orthonormalise(w, spec.ortho, enc.k), "weights")
+        w = store(orthonormalise(w, spec.ortho, enc.k, store=store), "weights")
     history = [w]
     for n in range(1, iters + 1):
-        w = settle(step(enc, w, spec), "weights")
+        w = store(step(enc, w, spec, by, store), "weights")
         if tol is not None:
             for period, old in enumerate(reversed(history[-max_period:]), 1):
                 if fingerprint_delta(old, w) <= tol:
                     return RunResult(w, n, [*history, w], "fixed" if period == 1 else "cycle", period)
-        history = [*history, w] if trace or tol is not None else [w]
+        history = [*history, w] if keep else [w]
     return RunResult(w, iters, history)
 
 
+def _run_kernel(enc: Encoded, start: DataFrame, spec: Spec, iters: int, tol: float | None, max_period: int, trace: bool) -> RunResult:
+    from catflow.plans.kernel import Kernel
+
+    kernel = Kernel(enc, spec)
+    w = kernel.load(start)
+    history, kind, period = [w], "open", 0
+    for n in range(1, iters + 1):
+        w = kernel.step(w)
+        same = [p for p, old in enumerate(reversed(history[-max_period:]), 1) if tol is not None and np.abs(old - w).max(initial=0.0) <= tol]
+        history = [*history, w] if trace or tol is not None else [w]
+        if same:
+            kind, period, iters = "fixed" if same[0] == 1 else "cycle", same[0], n
+            break
+    frames = [kernel.frame(x) for x in history]
+    return RunResult(frames[-1], iters, frames, kind, period)
+
+
 def long_form(w: DataFrame, run_id: int = 0) -> DataFrame:
     """run_id, basin, field, node_id, weight."""
     return w.select(F.lit(run_id).alias("run_id"), F.explode(F.array(*[F.struct(F.lit(int(c[1:])).alias("basin"), F.col(c).alias("weight")) for c in columns(w)])).alias("x"), "field", "node_id").select("run_id", "x.basin", "field", "node_id", "x.weight")

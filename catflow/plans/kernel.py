@@ -7,25 +7,38 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from catflow.operators.combiners import Combiner
 from catflow.operators.encode import Encoded
-from catflow.operators.propagate import BROADCAST_BYTES, Spec, triangular
+from catflow.operators.propagate import Spec, triangular
 from catflow.sources.tables import settle, ship
 
 
+#: Bytes of nodes and weights that the kernel takes at most: they are on the driver and in every worker.
+KERNEL_BYTES = 16 << 20
+
+
+def fits(enc: Encoded, spec: Spec) -> bool:
+    """May the kernel take this table and rule?"""
+    return spec.combiner.fn is None and enc.n_nodes * (64 + 8 * spec.m) <= KERNEL_BYTES
+
+
 def dense(enc: Encoded) -> tuple[DataFrame, DataFrame]:
-    """Tuples d0..d{k-1}, cnt and nodes with `d`: numbers 0.. over all fields. For node counts within the broadcast bound."""
-    if enc.n_nodes * 64 > BROADCAST_BYTES * 8:
+    """Tuples d0..d{k-1}, cnt and nodes with `d`: numbers 0.. over all fields. For node counts within the kernel's bound."""
+    if enc.n_nodes * 64 > KERNEL_BYTES:
         raise ValueError("too many nodes for the kernel; use the relational plan")
-    nodes = settle(enc.nodes.withColumn("d", (F.row_number().over(Window.orderBy("field", "node_id")) - 1).cast("int")), "dense-nodes")
-    t = enc.tuples
-    for i in range(enc.k):
-        side = nodes.where(F.col("field") == i).select(F.col("node_id").alias(f"n{i}"), F.col("d").alias(f"d{i}"))
-        t = t.join(F.broadcast(side), f"n{i}", "left")
-    return settle(t.select(*[F.coalesce(f"d{i}", F.lit(-1)).alias(f"d{i}") for i in range(enc.k)], "cnt"), "dense-tuples"), nodes
+    if "dense" not in enc._ids:
+        own = enc.nodes.orderBy("field", "node_id").toArrow()  # within the bound
+        own = own.append_column("d", pa.array(np.arange(own.num_rows, dtype=np.int32)))
+        nodes = settle(enc.nodes.sparkSession.createDataFrame(own), "dense-nodes")
+        t = enc.tuples
+        for i in range(enc.k):
+            side = nodes.where(F.col("field") == i).select(F.col("node_id").alias(f"n{i}"), F.col("d").alias(f"d{i}"))
+            t = t.join(F.broadcast(side), f"n{i}", "left")
+        enc._ids["dense"] = settle(t.select(*[F.coalesce(f"d{i}", F.lit(-1)).alias(f"d{i}") for i in range(enc.k)], "cnt"), "dense-tuples"), nodes
+    return enc._ids["dense"]
 
 
 def _pick(a, b):
@@ -75,45 +88,63 @@ def sums(tuples: DataFrame, k: int, w: np.ndarray, combiner: Combiner) -> np.nda
     return out
 
 
-def run_kernel(enc: Encoded, start: DataFrame, spec: Spec, iters: int, store: tuple[DataFrame, DataFrame] | None = None, watch=None) -> DataFrame:
-    """field, node_id, w1..wm after `iters` rounds from `start`. watch(round, fields, values, weights) sees every round."""
-    from catflow.operators.propagate import columns
-
-    tuples, nodes = store or dense(enc)
-    names = columns(start)
-    first = nodes.join(start, ["field", "node_id"]).orderBy("d").select("field", "value", *names).toArrow()
-    fld, w = first.column("field").to_numpy(), np.stack([first.column(c).to_numpy() for c in names], axis=1)
-    values = first.column("value").to_pylist()
-
-    def scale(x):
-        groups = [np.arange(len(x))] if spec.norm_scope == "global" else [np.flatnonzero(fld == f) for f in range(enc.k)]
-        for g in groups:
-            size = {"l2": lambda v: np.sqrt((v * v).sum(0)), "l1": lambda v: np.abs(v).sum(0), "max": lambda v: np.abs(v).max(0), "none": lambda v: np.ones(v.shape[1])}[spec.norm](x[g])
-            x[g] = np.where(size > 0, x[g] / np.where(size > 0, size, 1), 0)
+class Kernel:
+    """Weights as arrays in the order of the dense numbers, and one round of the map on them."""
+
+    def __init__(self, enc: Encoded, spec: Spec, store: tuple[DataFrame, DataFrame] | None = None):
+        self.enc, self.spec = enc, spec
+        self.tuples, self.nodes = store or dense(enc)
+        own = self.nodes.orderBy("d").select("field", "value").toArrow()
+        self.fields, self.values = own.column("field").to_numpy(), own.column("value").to_pylist()
+        masked = {(enc.fields.index(f), v) for f, vs in spec.masks for v in vs}
+        extra = {(enc.fields.index(f), v): a for f, v, a in spec.augments}
+        at = [(int(f), v) for f, v in zip(self.fields, self.values, strict=True)]
+        self.hidden, self.more = np.array([x in masked for x in at], bool), np.array([extra.get(x, 0.0) for x in at], float)
+
+    def load(self, w: DataFrame) -> np.ndarray:
+        """The start: rescaled and orthogonal."""
+        self.names = [c for c in w.columns if c.startswith("w") and c[1:].isdigit()]
+        got = self.nodes.join(w, ["field", "node_id"]).orderBy("d").select(*self.names).toArrow()
+        return self.orthogonal(self.scale(np.stack([got.column(c).to_numpy() for c in self.names], axis=1)))
+
+    def scale(self, x: np.ndarray) -> np.ndarray:
+        spec = self.spec
+        size = {"l2": lambda v: np.sqrt((v * v).sum(0)), "l1": lambda v: np.abs(v).sum(0), "max": lambda v: np.abs(v).max(0), "none": lambda v: np.ones(v.shape[1])}[spec.norm]
+        for g in [np.arange(len(x))] if spec.norm_scope == "global" else [np.flatnonzero(self.fields == f) for f in range(self.enc.k)]:
+            if len(g):
+                length = size(x[g])
+                x[g] = np.where(length > 0, x[g] / np.where(length > 0, length, 1), 0)
         return x
 
-    def orthogonal(x):
+    def orthogonal(self, x: np.ndarray) -> np.ndarray:
         if x.shape[1] == 1:
             return x
-        for g, length in [(np.arange(len(x)), np.sqrt(enc.k))] if spec.ortho == "global" else [(np.flatnonzero(fld == f), 1.0) for f in range(enc.k)]:
+        whole = self.spec.ortho == "global"
+        for g, length in [(np.arange(len(x)), np.sqrt(self.enc.k))] if whole else [(np.flatnonzero(self.fields == f), 1.0) for f in range(self.enc.k)]:
             for _ in range(2):
                 keep = x[g, 0].copy()
                 x[g] = x[g] @ triangular(x[g].T @ x[g]).T * length
                 x[g, 0] = keep
         return x
 
-    masked = {(enc.fields.index(f), v) for f, vs in spec.masks for v in vs}
-    extra = {(enc.fields.index(f), v): a for f, v, a in spec.augments}
-    hidden = np.array([(int(f), v) in masked for f, v in zip(fld, values, strict=True)])
-    more = np.array([extra.get((int(f), v), 0.0) for f, v in zip(fld, values, strict=True)])
-    w = orthogonal(scale(w))
+    def step(self, w: np.ndarray) -> np.ndarray:
+        w = self.scale(sums(self.tuples, self.enc.k, w, self.spec.combiner))
+        w[self.hidden] = 0
+        w[:, : w.shape[1] if self.spec.augment_all else 1] += self.more[:, None]
+        return self.orthogonal(w)
+
+    def frame(self, w: np.ndarray) -> DataFrame:
+        """field, node_id, w1..wm."""
+        table = pa.table({"d": pa.array(np.arange(len(w), dtype=np.int32)), **{c: np.ascontiguousarray(w[:, j]) for j, c in enumerate(self.names)}})
+        return self.nodes.join(F.broadcast(self.nodes.sparkSession.createDataFrame(table)), "d").select("field", "node_id", *self.names)
+
+
+def run_kernel(enc: Encoded, start: DataFrame, spec: Spec, iters: int, store: tuple[DataFrame, DataFrame] | None = None, watch=None) -> DataFrame:
+    """field, node_id, w1..wm after `iters` rounds from `start`. watch(round, fields, values, weights) sees every round."""
+    kernel = Kernel(enc, spec, store)
+    w = kernel.load(start)
     for n in range(iters):
-        w = scale(sums(tuples, enc.k, w, spec.combiner))
-        w[hidden] = 0
-        w[:, : w.shape[1] if spec.augment_all else 1] += more[:, None]
-        w = orthogonal(w)
+        w = kernel.step(w)
         if watch:
-            watch(n + 1, fld, values, w)
-    spark = enc.nodes.sparkSession
-    table = pa.table({"d": pa.array(np.arange(len(w), dtype=np.int32)), **{c: w[:, j] for j, c in enumerate(names)}})
-    return nodes.join(F.broadcast(spark.createDataFrame(table)), "d").select("field", "node_id", *names)
+            watch(n + 1, kernel.fields, kernel.values, w)
+    return kernel.frame(w)

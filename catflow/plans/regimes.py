@@ -7,18 +7,23 @@ from pyspark.sql import functions as F
 
 from catflow.operators.combiners import Combiner
 from catflow.operators.encode import Encoded
-from catflow.operators.propagate import BROADCAST_BYTES
+from catflow.operators.propagate import BROADCAST_BYTES, Spec, columns
 
 
-def choose(enc: Encoded, m: int, budget: int = BROADCAST_BYTES) -> dict[str, str]:
-    """Plan for the table, and for each field whether its weights are broadcast or shuffled."""
-    rows = {r["field"]: r["n"] for r in enc.nodes.groupBy("field").agg(F.count("*").alias("n")).collect()}
-    size = {f: n * (24 + 8 * m) for f, n in rows.items()}
+def choose(enc: Encoded, m: int, budget: int = BROADCAST_BYTES, spec: Spec | None = None) -> dict[str, str]:
+    """Plan for the table, and for each field whether its weights are broadcast or shuffled. Plans: kernel (nodes and
+    weights fit every worker and the driver, and the rule is one of the engine's), small (all weights are broadcast),
+    hybrid, large (all are shuffled)."""
+    from catflow.plans.kernel import fits
+
+    size = {f: enc.field_sizes.get(f, 0) * (24 + 8 * m) for f in range(enc.k)}
     fit, left = {}, budget
     for f in sorted(size, key=size.get):
         fit[f] = size[f] <= left
         left -= size[f] if fit[f] else 0
     plan = "small" if all(fit.values()) else "large" if not any(fit.values()) else "hybrid"
+    if plan == "small" and spec is not None and fits(enc, spec):
+        plan = "kernel"
     return {"plan": plan, **{enc.fields[f]: "broadcast" if ok else "shuffle" for f, ok in sorted(fit.items())}}
 
 
@@ -32,14 +37,12 @@ def worth_merging(df: DataFrame, fields: list[str], share: float = 0.01) -> floa
 def long_propagate(enc: Encoded, w: DataFrame, combiner: Combiner) -> DataFrame:
     """One round without any broadcast: members as rows, combined per tuple by aggregates, for tables whose nodes fit no
     executor. Frequent nodes are split off by Spark's skew handling in the first join."""
+    names, key = columns(w), [f"n{i}" for i in range(enc.k)]
     each = F.explode(F.array(*[F.struct(F.lit(i).alias("field"), F.col(f"n{i}").alias("node_id")) for i in range(enc.k)]))
-    t = enc.tuples.select(F.xxhash64(*[f"n{i}" for i in range(enc.k)]).alias("tuple"), "cnt", each.alias("x")).select("tuple", "cnt", "x.*").where(F.col("node_id").isNotNull())
-    rows = t.join(w.hint("merge"), ["field", "node_id"])
+    rows = enc.tuples.select(*key, "cnt", each.alias("x")).select(*key, "cnt", "x.*").where(F.col("node_id").isNotNull()).join(w.hint("merge"), ["field", "node_id"])
     # the members of a tuple are few (one for each field), so they meet in one row
-    met = rows.groupBy("tuple", "cnt").agg(F.array_sort(F.collect_list(F.struct("field", "node_id", "w1"))).alias("m"))
-    member = lambda i: F.get(F.filter("m", lambda x: x["field"] == i), 0)
-    by_field = [member(i) for i in range(enc.k)]
-    given = combiner.others([x["w1"] for x in by_field])
-    out = F.explode(F.array(*[F.struct(F.lit(i).alias("field"), by_field[i]["node_id"].alias("node_id"), given[i].alias("w1")) for i in range(enc.k)]))
-    sums = met.select("cnt", out.alias("x")).select("cnt", "x.*").where(F.col("node_id").isNotNull()).groupBy("field", "node_id").agg(F.sum(F.col("cnt") * F.col("w1")).alias("w1"))
-    return w.select("field", "node_id").join(sums, ["field", "node_id"], "left").select("field", "node_id", F.coalesce("w1", F.lit(0.0)).alias("w1"))
+    met = rows.groupBy(*key, "cnt").agg(*[F.max(F.when(F.col("field") == i, F.struct(*names))).alias(f"m{i}") for i in range(enc.k)])
+    given = {c: combiner.others([F.col(f"m{i}")[c] for i in range(enc.k)]) for c in names}
+    out = F.explode(F.array(*[F.struct(F.lit(i).alias("field"), F.col(f"n{i}").alias("node_id"), *[given[c][i].alias(c) for c in names]) for i in range(enc.k)]))
+    sums = met.select("cnt", out.alias("x")).select("cnt", "x.*").where(F.col("node_id").isNotNull()).groupBy("field", "node_id").agg(*[F.sum(F.col("cnt") * F.col(c)).alias(c) for c in names])
+    return w.select("field", "node_id").join(sums, ["field", "node_id"], "left").select("field", "node_id", *[F.coalesce(c, F.lit(0.0)).alias(c) for c in names])

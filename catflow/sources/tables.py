@@ -38,10 +38,12 @@ def plain_sql(text: str) -> str:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir, or a temporary folder of our own where it is unset."""
+    """spark.checkpoint.dir; a temporary folder of our own where that is unset and all of Spark runs on this machine."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if base:
         return base.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the whole cluster shares")
     if not _OWN_DIR:
         _OWN_DIR.append(tempfile.mkdtemp(prefix="catflow-"))
     return _OWN_DIR[0]
@@ -49,11 +51,25 @@ def shared_dir(spark: SparkSession) -> str:
 
 def settle(df: DataFrame, label: str) -> DataFrame:
     """Write to the shared folder and read back: cuts lineage; every executor can read it."""
-    path = f"{shared_dir(df.sparkSession)}/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    return _stored(df, f"{shared_dir(df.sparkSession)}/{label}-{uuid.uuid4().hex}", "error")
+
+
+def _stored(df: DataFrame, path: str, mode: str) -> DataFrame:
+    df.write.mode(mode).option("compression", "zstd").parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+class Slots:
+    """`settle` into `n` folders in turn: what was stored n calls ago is overwritten, so a long iteration keeps few."""
+
+    def __init__(self, spark: SparkSession, label: str, n: int):
+        self.base, self.n, self.calls = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}", n, 0
+
+    def __call__(self, df: DataFrame, label: str = "") -> DataFrame:
+        self.calls += 1
+        return _stored(df, f"{self.base}/{self.calls % self.n}", "overwrite")
+
+
 def read_words(spark: SparkSession, path: str, schema: str) -> DataFrame:
     """A table as a text file with fields set apart by blanks."""
     return spark.read.schema(schema).csv(path, sep=" ")

@@ -155,6 +155,13 @@ def test_plans_agree(spark, rule):
     a = run(enc, w, Spec(wl.RULES[rule]), 1).weights
     assert delta(a, normalise(long_propagate(enc, w, wl.RULES[rule]))).first()["delta"] < 1e-9
     assert delta(a, run_kernel(enc, w, Spec(wl.RULES[rule]), 1)).first()["delta"] < 1e-9
+    many = init_random(enc, 6, m=3)
+    spec = Spec(wl.RULES[rule], m=3).mask("p_type", ["x"])
+    ends = [run(enc, many, spec, 2, plan=plan) for plan in ("relational", "kernel", "large", "auto")]
+    assert all(max(r["delta"] for r in delta(ends[0].weights, x.weights).collect()) < 1e-9 for x in ends[1:])
+    stop = [run(enc, w, Spec(wl.RULES[rule]), 3, tol=10.0, plan=plan) for plan in ("relational", "kernel")]
+    assert {(x.kind, x.period, x.iters, len(x.history)) for x in stop} == {("fixed", 1, 1, 2)}
+    assert choose(enc, 1, spec=spec)["plan"] == "kernel" and choose(enc, 1, spec=Spec(Combiner.custom(lambda xs: xs[0])))["plan"] == "small"
     assert choose(enc, 1)["plan"] == "small" and choose(enc, 1, 1000)["plan"] == "hybrid" and choose(enc, 1, 1)["plan"] == "large"
 
 
