@@ -3,9 +3,10 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 from statistics import mean, pstdev
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from catflow.operators.encode import Encoded
@@ -41,8 +42,32 @@ def separation(enc: Encoded, w: DataFrame, truth: DataFrame, basin: int = 2, q:
     return float(separation_frame(enc, w, truth, basin, q).first()["separation"])
 
 
-def series(enc: Encoded, history: list[DataFrame], measure: Callable[[DataFrame], float]) -> list[float]:
-    return [measure(w) for w in history]
+def _tagged(enc: Encoded, history: list[DataFrame], c: str) -> DataFrame:
+    """iter, field, field_name, value, w of all states, so one job measures them."""
+    states = reduce(DataFrame.unionByName, [w.select("field", "node_id", F.col(c).alias("w"), F.lit(i).alias("iter")) for i, w in enumerate(history)])
+    return enc.nodes.join(states, ["field", "node_id"]).select("iter", "field", "field_name", "value", (F.round("w", 6) + F.lit(0.0)).alias("w"))
+
+
+def purity_series(enc: Encoded, history: list[DataFrame], truth: DataFrame, q: int = 10, basin: int = 1) -> list[float]:
+    """`purity` of every state."""
+    place = Window.partitionBy("iter", "field").orderBy(F.desc("w"), "value")
+    known = _truth(enc, truth)
+    top = _tagged(enc, history, f"w{basin}").withColumn("rank", F.row_number().over(place)).where(F.col("rank") <= q)
+    hits = {r["iter"]: r["n"] for r in top.join(F.broadcast(known), ["field_name", "value"], "left_semi").groupBy("iter").agg(F.count("*").alias("n")).collect()}
+    all_ = known.count()
+    return [hits.get(i, 0) / all_ for i in range(len(history))]
+
+
+def separation_series(enc: Encoded, history: list[DataFrame], truth: DataFrame, basin: int = 2, q: int = 10) -> list[float]:
+    """`separation` of every state."""
+    known = _truth(enc, truth)
+    sided = _tagged(enc, history, f"w{basin}").where("w <> 0").withColumn("side", F.when(F.col("w") > 0, "+").otherwise("-"))
+    place = Window.partitionBy("iter", "field", "side").orderBy(F.desc(F.abs("w")), "value")
+    ends_ = sided.withColumn("rank", F.row_number().over(place)).where(F.col("rank") <= q).join(F.broadcast(known), ["field_name", "value"])
+    sign = F.when(F.col("grp") == "A", 1).when(F.col("grp") == "B", -1).otherwise(0)
+    each = ends_.groupBy("iter", "side").agg(F.abs(F.sum(sign)).alias("n")).groupBy("iter").agg(F.sum("n").alias("n"))
+    apart, all_ = {r["iter"]: r["n"] for r in each.collect()}, known.count()
+    return [apart.get(i, 0) / all_ for i in range(len(history))]
 
 
 def iters_to(shares: list[float], target: float = 0.9) -> int | None:

@@ -342,7 +342,7 @@ def plot_edges(spark, sf_dir):
 @query()
 def node_similarity(spark, sf_dir):
     enc, w = _basin2(spark, sf_dir)
-    return ro.node_similarity(enc, w, "cust_nation")
+    return ro.node_similarity(enc, w, "cust_nation", 50)
 
 
 @query()
@@ -478,6 +478,43 @@ def token_sums(spark, sf_dir):
     return wl.w16_token_basin(spark, sf_dir, rounds=3)
 
 
+@query()
+def token_basins(spark, sf_dir):
+    """Five basins of documents as sets of words under the largest-magnitude rule: which languages their ends hold."""
+    return wl.w16_token_basins(spark, sf_dir, rounds=10)
+
+
+@query()
+def set_basins_round1(spark, sf_dir):
+    """One round of the sum rule on two orthogonal configurations over baskets."""
+    from catflow.operators.sets import run_sets
+
+    inc = wl.basket_incidence(spark, sf_dir)
+    w = run_sets(inc, start_sets(inc, seed=5, m=2), Combiner.sum(), 1)
+    return w.select(F.col("node_id").alias("value"), *[(F.round(c, 6) + F.lit(0.0)).alias(c) for c in ("w1", "w2")])
+
+
+@query()
+def event_window_basin(spark, sf_dir):
+    return wl.w12_window_basin(spark, sf_dir, events=True)
+
+
+@query()
+def document_plot(spark, sf_dir):
+    return wl.w13_documents(spark, sf_dir, density=5)
+
+
+@query()
+def masking_trade(spark, sf_dir):
+    """Masking a nation in the two-community table."""
+    return wl.w14_masking(spark, sf_dir, text=wl.TWO, fields=wl.TWO_FIELDS, masked=("cust_nation", _nation(spark, sf_dir)))
+
+
+@query()
+def five_region_basins(spark, sf_dir):
+    return wl.w15_five_regions(spark, sf_dir)
+
+
 # ---------------------------------------------------------------- theory
 
 _SIX = plain_sql(wl.SIX)

@@ -4,14 +4,17 @@ from __future__ import annotations
 
 import math
 from dataclasses import dataclass, replace
+from functools import reduce
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from catflow.operators.encode import Encoded
 from catflow.operators.initial import init_many
-from catflow.operators.propagate import Spec, columns, normalise, propagate
-from catflow.sources.tables import settle
+from catflow.operators.propagate import Spec, columns, run
+from catflow.sources.tables import settle, ship
 
 
 def starts_needed(eps: float, b: int) -> int:
@@ -28,17 +31,12 @@ class Discovery:
 
 def iterate_many(enc: Encoded, w: DataFrame, spec: Spec, iters: int, block: int = 16) -> DataFrame:
     """Independent runs, one for each column, in blocks that share every scan: run_id, field, node_id, weight."""
-    names, parts = columns(w), []
+    names, parts, plain = columns(w), [], replace(spec, m=1, masks=(), augments=())
     for at in range(0, len(names), block):
         own = names[at : at + block]
-        x = settle(normalise(w.select("field", "node_id", *own), spec.norm, spec.norm_scope), "runs")
-        for _ in range(iters):
-            x = settle(normalise(propagate(enc, x, spec.combiner), spec.norm, spec.norm_scope), "runs")
+        x = run(enc, w.select("field", "node_id", *own), plain, iters).weights
         parts.append(x.select("field", "node_id", F.explode(F.array(*[F.struct(F.lit(int(c[1:])).alias("run_id"), F.col(c).alias("weight")) for c in own])).alias("y")).select("y.run_id", "field", "node_id", "y.weight"))
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return out
+    return reduce(DataFrame.unionByName, parts)
 
 
 def fingerprints(ends: DataFrame, q: int = 3, digits: int = 2) -> DataFrame:
@@ -52,8 +50,20 @@ def merge_near(ends: DataFrame, prints: DataFrame, cosine: float = 0.99) -> Data
     """run_id, basin_id: fingerprints whose first runs are nearly parallel are one basin. Distinct fingerprints are few;
     their number, not the data's size, bounds what the driver joins."""
     firsts = prints.groupBy("print").agg(F.min("run_id").alias("run_id"))
-    x = ends.join(firsts, "run_id").select("run_id", "field", "node_id", "weight")
-    pairs = x.alias("a").join(x.alias("b"), (F.col("a.field") == F.col("b.field")) & (F.col("a.node_id") == F.col("b.node_id"))).groupBy(F.col("a.run_id").alias("p"), F.col("b.run_id").alias("q")).agg(F.sum(F.col("a.weight") * F.col("b.weight")).alias("dot")).where(F.col("p") <= F.col("q")).collect()
+    ids = sorted(r["run_id"] for r in firsts.collect())
+    wide = ends.where(F.col("run_id").isin(ids)).groupBy("field", "node_id").agg(*[F.max(F.when(F.col("run_id") == p, F.col("weight"))).alias(f"r{p}") for p in ids])
+    ship(ends.sparkSession)
+
+    def products(batches):
+        total = np.zeros((len(ids), len(ids)))
+        for batch in batches:
+            x = np.stack([np.nan_to_num(c.to_numpy(zero_copy_only=False).astype(float)) for c in batch.columns])
+            total += x @ x.T
+        p, q = np.triu_indices(len(ids))
+        yield pa.RecordBatch.from_arrays([pa.array(p.astype(np.int32)), pa.array(q.astype(np.int32)), pa.array(total[p, q])], ["p", "q", "dot"])
+
+    got = wide.select(*[f"r{p}" for p in ids]).mapInArrow(products, "p int, q int, dot double").groupBy("p", "q").agg(F.sum("dot").alias("dot")).collect()
+    pairs = sorted(({"p": ids[r["p"]], "q": ids[r["q"]], "dot": r["dot"]} for r in got), key=lambda r: (r["p"], r["q"]))
     size = {r["p"]: math.sqrt(r["dot"]) for r in pairs if r["p"] == r["q"]}
     root = {p: p for p in size}
 
@@ -85,16 +95,21 @@ def basin_measure(found: Discovery) -> DataFrame:
     return counts.crossJoin(F.broadcast(total)).select("basin_id", "runs", F.round(F.col("runs") / F.col("all"), 6).alias("measure"))
 
 
-def basin_similarity(enc: Encoded, fld: str, spec: Spec, iters: int = 12, most: int = 64) -> DataFrame:
-    """value, basin_id: the basin that a start over each value of a field leads to (its `most` most frequent values).
-    Values with one basin_id are similar."""
-    i = enc.fields.index(fld)
-    values = [r["value"] for r in enc.nodes.where(F.col("field") == i).orderBy(F.desc("freq"), "value").limit(most).collect()]
-    over = enc.tuples.join(F.broadcast(enc.nodes.where(F.col("field") == i).orderBy(F.desc("freq"), "value").limit(most).select(F.col("node_id").alias(f"n{i}"), "value")), f"n{i}")
-    members = over.select("value", F.explode(F.array(*[F.struct(F.lit(j).alias("field"), F.col(f"n{j}").alias("node_id")) for j in range(enc.k)])).alias("x")).select("value", "x.*").distinct()
-    wide = members.groupBy("field", "node_id").agg(*[F.max((F.col("value").eqNullSafe(F.lit(v))).cast("double")).alias(f"w{n + 1}") for n, v in enumerate(values)])
-    start = enc.nodes.select("field", "node_id").join(wide, ["field", "node_id"], "left").fillna(0.0)
-    ends = settle(iterate_many(enc, start, replace(spec, m=1), iters), "ends")
+def basin_similarity(enc: Encoded, fld: str, spec: Spec, iters: int = 12, block: int = 64) -> DataFrame:
+    """value, basin_id: the basin that a start over each value of a field leads to, `block` values at a time. Values with
+    one basin_id are similar."""
+    i, parts = enc.fields.index(fld), []
+    spark = enc.nodes.sparkSession
+    values = [r["value"] for r in enc.nodes.where(F.col("field") == i).orderBy(F.desc("freq"), "value").collect()]
+    for at in range(0, len(values), block):
+        own = values[at : at + block]
+        named = spark.createDataFrame([(at + n + 1, v) for n, v in enumerate(own)], "run_id int, own string")
+        side = enc.nodes.where(F.col("field") == i).join(F.broadcast(named), F.col("value").eqNullSafe(F.col("own"))).select(F.col("node_id").alias(f"n{i}"), "run_id")
+        over = enc.tuples.join(F.broadcast(side), f"n{i}")
+        members = over.select("run_id", F.explode(F.array(*[F.struct(F.lit(j).alias("field"), F.col(f"n{j}").alias("node_id")) for j in range(enc.k)])).alias("x")).select("run_id", "x.*").distinct()
+        wide = members.groupBy("field", "node_id").agg(*[F.max((F.col("run_id") == at + n + 1).cast("double")).alias(f"w{at + n + 1}") for n in range(len(own))])
+        start = enc.nodes.select("field", "node_id").join(wide, ["field", "node_id"], "left").fillna(0.0)
+        parts.append(settle(iterate_many(enc, start, replace(spec, m=1), iters), "ends"))
+    ends = reduce(DataFrame.unionByName, parts)
     runs = merge_near(ends, fingerprints(ends))
-    spark = ends.sparkSession
     return spark.createDataFrame([(n + 1, v) for n, v in enumerate(values)], "run_id int, value string").join(runs, "run_id").select("value", "basin_id")

@@ -96,7 +96,7 @@ def plot_frame(enc: Encoded, w: DataFrame, basin: int = 1, density: int = 100, j
     return picked.select("tuple", "cnt", points.alias("x")).select("tuple", "cnt", "x.*")
 
 
-def node_similarity(enc: Encoded, w: DataFrame, fld: str, q: int = 50, digits: int = 6) -> DataFrame:
+def node_similarity(enc: Encoded, w: DataFrame, fld: str, q: int, digits: int = 6) -> DataFrame:
     """a, b, similarity: cosine of the basin coordinates of two values of one field (its q most frequent ones), also of
     values that never share a tuple."""
     names = columns(w)

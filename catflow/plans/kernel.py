@@ -117,7 +117,7 @@ class Kernel:
         return x
 
     def orthogonal(self, x: np.ndarray) -> np.ndarray:
-        if x.shape[1] == 1:
+        if self.spec.m == 1:  # further columns are starts of their own
             return x
         whole = self.spec.ortho == "global"
         for g, length in [(np.arange(len(x)), np.sqrt(self.enc.k))] if whole else [(np.flatnonzero(self.fields == f), 1.0) for f in range(self.enc.k)]:

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -200,16 +201,21 @@ def join_asof(t):
     return e.select("event_id", "event_type", F.last(F.when(c("event_type") == "click", c("s")), ignorenulls=True).over(w).alias("click_s")).where(c("event_type") == "purchase").select("event_id", "click_s")
 
 
-_SPAN = f"WITH d AS (SELECT user_id, {_SEC} AS s FROM events), v AS (SELECT user_id, min(s) AS lo, min(s) + 86400 AS hi FROM d GROUP BY 1)"
+_SESSIONS = f"""WITH d AS (SELECT user_id, {_SEC} AS s, lag({_SEC}) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS before FROM events),
+ g AS (SELECT *, sum(CASE WHEN before IS NULL OR s - before > 1800 THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY s ROWS UNBOUNDED PRECEDING) AS nth FROM d),
+ v AS (SELECT user_id, min(s) AS lo, max(s) + 300 AS hi FROM g GROUP BY user_id, nth)"""
 
 
-@op(_SPAN + " SELECT a.user_id AS a, b.user_id AS b FROM v a JOIN v b ON a.user_id < b.user_id AND a.lo < b.hi AND b.lo < a.hi")
+@op(_SESSIONS + " SELECT a.user_id AS a, a.lo AS a_start, b.user_id AS b, b.lo AS b_start FROM v a JOIN v b ON a.user_id < b.user_id AND a.lo < b.hi AND b.lo < a.hi")
 def join_interval(t):
-    v = _events(t).groupBy("user_id").agg(F.min("s").alias("lo")).withColumn("hi", c("lo") + 86400)
-    cut = lambda x: v.select(c("user_id").alias(x), c("lo").alias(f"lo_{x}"), c("hi").alias(f"hi_{x}"), F.explode(F.sequence(F.floor(c("lo") / 86400), F.floor((c("hi") - 1) / 86400))).alias("day"))
-    met = cut("a").join(cut("b"), "day").where((c("a") < c("b")) & (c("lo_a") < c("hi_b")) & (c("lo_b") < c("hi_a")))
-    # a pair meets in each day it shares; it is kept in the first one
-    return met.where(c("day") == F.floor(F.greatest("lo_a", "lo_b") / 86400)).select("a", "b")
+    """Sessions of two users that overlap (a session: events at most half an hour apart, and five minutes after)."""
+    near = Window.partitionBy("user_id").orderBy("s", "event_id")
+    parted = _events(t).withColumn("new", F.coalesce((c("s") - F.lag("s").over(near) > 1800).cast("int"), F.lit(1))).withColumn("nth", F.sum("new").over(near.rowsBetween(Window.unboundedPreceding, 0)))
+    v = parted.groupBy("user_id", "nth").agg(F.min("s").alias("lo"), (F.max("s") + 300).alias("hi"))
+    cut = lambda x: v.select(c("user_id").alias(x), c("lo").alias(f"{x}_start"), c("hi").alias(f"{x}_end"), F.explode(F.sequence(F.floor(c("lo") / 900), F.floor((c("hi") - 1) / 900))).alias("slot"))
+    met = cut("a").join(cut("b"), "slot").where((c("a") < c("b")) & (c("a_start") < c("b_end")) & (c("b_start") < c("a_end")))
+    # a pair meets in each quarter of an hour it shares; it is kept in the first one
+    return met.where(c("slot") == F.floor(F.greatest("a_start", "b_start") / 900)).select("a", "a_start", "b", "b_start")
 
 
 @op("WITH i AS (SELECT DISTINCT l_orderkey, l_partkey FROM lineitem) SELECT a.l_partkey AS a, b.l_partkey AS b, count(*) AS n FROM i a JOIN i b ON a.l_orderkey = b.l_orderkey AND a.l_partkey < b.l_partkey GROUP BY 1, 2")
@@ -473,10 +479,10 @@ def str_split(t):
     return t.part.select("p_partkey", F.split("p_name", " ")[0].alias("first"), F.size(F.split("p_name", " ")).cast("long").alias("words"))
 
 
-@op("SELECT a.n_name AS a, b.n_name AS b, levenshtein(a.n_name, b.n_name) AS d FROM nation a JOIN nation b ON a.n_nationkey < b.n_nationkey")
+@op("SELECT p_partkey, levenshtein(p_name, p_type) AS d, CAST(levenshtein(lower(p_name), lower(p_brand)) AS BIGINT) AS e FROM part")
 def str_distance(t):
-    a, b = t.nation.select(c("n_nationkey").alias("i"), c("n_name").alias("a")), t.nation.select(c("n_nationkey").alias("j"), c("n_name").alias("b"))
-    return a.join(F.broadcast(b), c("i") < c("j")).select("a", "b", F.levenshtein("a", "b").cast("long").alias("d"))  # 25 nations
+    """Edit distances of each part's name from its type and brand."""
+    return t.part.select("p_partkey", F.levenshtein("p_name", "p_type").cast("long").alias("d"), F.levenshtein(F.lower("p_name"), F.lower("p_brand")).cast("long").alias("e"))
 
 
 @op("SELECT o_orderkey, date_diff('day', DATE '1990-01-01', CAST(o_orderdate AS DATE)) AS days, CAST(CAST(CAST(o_orderdate AS DATE) + INTERVAL 1 MONTH AS DATE) AS VARCHAR) AS next_month, CAST(last_day(CAST(o_orderdate AS DATE)) AS VARCHAR) AS month_end, CAST(CAST(CAST(o_orderdate AS DATE) + INTERVAL 10 DAY AS DATE) AS VARCHAR) AS later FROM orders")
@@ -553,15 +559,20 @@ def signed_root(t):
 
 
 @op("""WITH v AS (SELECT vec_id, embedding::DOUBLE[64] AS e FROM embeddings), s AS (
-SELECT a.vec_id AS q, b.vec_id AS id, round(array_cosine_similarity(a.e, b.e), 6) AS sim FROM v a JOIN v b ON a.vec_id < 10 AND a.vec_id <> b.vec_id)
+SELECT a.vec_id AS q, b.vec_id AS id, round(array_cosine_similarity(a.e, b.e), 6) AS sim FROM v a JOIN v b ON a.vec_id % 100 = 0 AND a.vec_id <> b.vec_id)
 SELECT q, id, sim FROM (SELECT *, row_number() OVER (PARTITION BY q ORDER BY sim DESC, id) AS r FROM s) WHERE r <= 5""")
 def vec_cosine_topk(t):
-    """Exact top-5 of ten queries; the queries are broadcast (ten rows), so the table is scanned once."""
+    """Exact top-5 of the rows whose id is divisible by 100: some thousands of them at a time are broadcast, and the
+    table is scanned once for those."""
     v = t.embeddings.select("vec_id", c("embedding").cast("array<double>").alias("e"))
     dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    q = F.broadcast(v.where("vec_id < 10").select(c("vec_id").alias("q"), c("e").alias("qe")))
-    s = v.join(q, c("q") != c("vec_id")).select("q", c("vec_id").alias("id"), F.round(dot("e", "qe") / F.sqrt(dot("e", "e") * dot("qe", "qe")), 6).alias("sim"))
-    return s.withColumn("r", F.row_number().over(Window.partitionBy("q").orderBy(F.desc("sim"), "id"))).where("r <= 5").select("q", "id", "sim")
+    asked = v.where("vec_id % 100 = 0").select(c("vec_id").alias("q"), c("e").alias("qe"))
+    blocks, found = max(1, -(-asked.count() // 4096)), []
+    for i in range(blocks):
+        some = F.broadcast(asked.where(F.pmod(F.xxhash64("q"), F.lit(blocks)) == i))
+        s = v.join(some, c("q") != c("vec_id")).select("q", c("vec_id").alias("id"), F.round(dot("e", "qe") / F.sqrt(dot("e", "e") * dot("qe", "qe")), 6).alias("sim"))
+        found.append(s.withColumn("r", F.row_number().over(Window.partitionBy("q").orderBy(F.desc("sim"), "id"))).where("r <= 5").select("q", "id", "sim"))
+    return reduce(DataFrame.unionByName, found)
 
 
 @op(r"WITH w AS (SELECT DISTINCT doc_id, unnest(regexp_extract_all(lower(text), '[a-z]+')) AS word FROM documents), f AS (SELECT word, count(*) AS df FROM w GROUP BY 1) SELECT word, df FROM f WHERE df BETWEEN 5 AND 400")

@@ -79,7 +79,19 @@ def readings() -> dict[str, str]:
         words += f""", s{i} AS (SELECT s, sum(w) AS total, count(*) AS size FROM inc JOIN x{i} USING (n) GROUP BY s),
  y{i} AS (SELECT n, sum(total - w) AS w FROM inc JOIN x{i} USING (n) JOIN s{i} USING (s) WHERE size > 1 GROUP BY n),
  x{i + 1} AS MATERIALIZED (SELECT n, w / sqrt(sum(w * w) OVER ()) AS w FROM (SELECT x{i}.n, coalesce(y{i}.w, 0) AS w FROM x{i} LEFT JOIN y{i} USING (n)))"""
+    unit = lambda seed: gen.hash_unit_sql(gen.string_number_sql("n"), seed)
+    apart = lambda source: gen.orthogonal_sql(source, ["w1", "w2"], "global", 1)
+    whole = lambda source: gen.scaled_sql(source, "l2", "global", ["w1", "w2"])
+    baskets = f"""WITH inc AS MATERIALIZED (SELECT DISTINCT l_orderkey AS s, CAST(l_partkey AS VARCHAR) AS n FROM lineitem),
+ x0 AS MATERIALIZED ({apart(whole(f"SELECT 0 AS field, n AS value, {unit(5)} AS w1, {unit(6)} AS w2 FROM (SELECT DISTINCT n FROM inc)"))}),
+ a AS (SELECT s, sum(w1) AS t1, sum(w2) AS t2, count(*) AS size FROM inc JOIN x0 ON n = value GROUP BY s),
+ y AS (SELECT value, sum(t1 - w1) AS w1, sum(t2 - w2) AS w2 FROM inc JOIN x0 ON n = value JOIN a USING (s) WHERE size > 1 GROUP BY value),
+ x1 AS ({apart(whole("SELECT 0 AS field, x0.value, coalesce(y.w1, 0) AS w1, coalesce(y.w2, 0) AS w2 FROM x0 LEFT JOIN y USING (value)"))})
+ SELECT value, round(w1, 6) + 0.0 AS w1, round(w2, 6) + 0.0 AS w2 FROM x1"""
+    steps = f"SELECT e0, e1, e2, e3 FROM (SELECT event_type AS e0, {LEAD.format('event_type')} FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)) WHERE more IS NOT NULL"
     return {
+        "set_basins_round1": baskets,
+        "event_window_basin": uniform(steps, ["e0", "e1", "e2", "e3"], "product", 8) + " " + top_sql(3),
         "step_power2": gen.weights_sql(PARTS, PF, "power2", 1),
         "trajectory": f"WITH {gen.tuples_sql(TWO, TF)},\n{states},\nr AS ({all_}) SELECT iter, field_name, rank, value, weight FROM ({four})",
         "over_nation": over + " " + top_sql(10),
@@ -169,6 +181,7 @@ SELECT basin_id, count(*) AS runs, round(count(*) / {float(n)}, 6) AS measure FR
         joined = ",\n".join(chains)
         masks.append(f"SELECT '{name}' AS masked, count(DISTINCT top) AS basins FROM (WITH {gen.tuples_sql(plain_sql(wl.DOC_FIELDS), fields)},\n{joined}\n{' UNION ALL '.join(tops)})")
     return {
+        "five_region_basins": measured(plain_sql(wl.FIVE), TF, 0.2, 5, 12),
         "complete_union_starts": " UNION ALL ".join(out),
         "basin_measure": measured(planted.complete_union_sql(4, 2), three, 0.25, 4, 12),
         "basin_discovery": measured(TWO, TF, 0.5, 4, 6),

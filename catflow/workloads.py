@@ -2,18 +2,18 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from catflow import measures, planted
 from catflow.operators.basins import basin_measure, basin_similarity, discover_basins
 from catflow.operators.combiners import Combiner
 from catflow.operators.encode import Encoded, encode
-from catflow.operators.initial import init_over, init_random, init_uniform
+from catflow.operators.initial import init_many, init_over, init_random, init_uniform
 from catflow.operators.propagate import Spec, canonical_sign, run
-from catflow.operators.readout import ends, named, top_nodes
+from catflow.operators.readout import ends, named, plot_frame, top_nodes
 from catflow.operators.sequence import sliding_tuples
-from catflow.operators.sets import incidence, normalise_sets, step_sets, token_sets
+from catflow.operators.sets import incidence, run_sets, start_sets, token_sets
 from catflow.sources.tables import load, settle, sql
 
 #: Base tables as SQL that both engines read ({name}: a given table).
@@ -64,7 +64,7 @@ def w02_planted_cluster(spark, sf_dir, extra: int = 200, rule: str = "absmax", r
     enc = encode(planted.planted_one(spark, sf_dir, extra), ["f0", "f1", "f2"])
     truth = planted.truth(spark, {"A": range(10)})
     found = run(enc, init_random(enc, seed), Spec(RULES[rule]), rounds, trace=True)
-    return measures.series(enc, found.history, lambda w: measures.purity(enc, w, truth))
+    return measures.purity_series(enc, found.history, truth)
 
 
 def w03_two_clusters(spark, sf_dir, extra: int = 200, rule: str = "absmax", rounds: int = 20, seed: int = 1, ortho: str = "global", every: int = 5) -> list[float]:
@@ -72,7 +72,7 @@ def w03_two_clusters(spark, sf_dir, extra: int = 200, rule: str = "absmax", roun
     enc = encode(planted.planted_two(spark, sf_dir, extra), ["f0", "f1", "f2"])
     truth = planted.truth(spark, {"A": range(10), "B": range(10, 20)})
     found = run(enc, init_random(enc, seed, m=2), Spec(RULES[rule], m=2, ortho=ortho), rounds, trace=True)
-    return measures.series(enc, found.history[::every], lambda w: measures.separation(enc, w, truth))
+    return measures.separation_series(enc, found.history[::every], truth)
 
 
 def w04_redundant_columns(spark, sf_dir, columns_: int = 2, extra: int = 200, rule: str = "absmax", rounds: int = 10, seed: int = 1) -> float:
@@ -87,7 +87,7 @@ def w05_rule_comparison(spark, rule: str, rounds: int = 12, seed: int = 1, q: in
     truth = planted.truth(spark, {"B": range(width, 2 * width)})
     combiner = Combiner.power(2, allow_even=True) if rule == "power2" else RULES[rule]
     found = run(enc, init_random(enc, seed), Spec(combiner), rounds, trace=True)
-    return [s * width / q for s in measures.series(enc, found.history, lambda w: measures.found_share(enc, w, truth, q).first()["share"])]
+    return [s * width / q for s in measures.purity_series(enc, found.history, truth, q)]
 
 
 def w08_region_split(spark, sf_dir, rule: str = "absmax", rounds: int = 30, seed: int = 1, m: int = 2, ortho: str = "field") -> DataFrame:
@@ -103,17 +103,22 @@ def w09_over_nation(spark, sf_dir, nation: str, rounds: int = 5) -> DataFrame:
     return top_nodes(enc, run(enc, init_over(enc, "cust_nation", nation), Spec(Combiner.product()), rounds).weights, 10)
 
 
+def with_next_hour(spark, sf_dir, **columns_) -> DataFrame:
+    """Columns of each event, its hour and that of the next one, by the windows of the global sequence."""
+    names = [*columns_, "hour"]
+    item = F.concat_ws("\t", *[F.coalesce(x.cast("string"), F.lit("")) for x in columns_.values()], F.hour("ts").cast("string"))
+    pairs = sliding_tuples(load(spark, sf_dir, "events").select("ts", "event_id", item.alias("item")), ["ts", "event_id"], "item", 2)
+    this, after = F.split("e0", "\t"), F.split("e1", "\t")
+    return pairs.select(*[this[i].alias(n) for i, n in enumerate(names)], after[len(names) - 1].alias("next_hour"))
+
+
 def w10_over_hour(spark, sf_dir, hour: str = "12", rounds: int = 5, norm: str = "l2") -> DataFrame:
-    enc = encoded(spark, sf_dir, HOURS, HOURS_FIELDS)
+    enc = encode(with_next_hour(spark, sf_dir, event_type=F.col("event_type")), HOURS_FIELDS)
     return top_nodes(enc, run(enc, init_over(enc, "hour", hour), Spec(Combiner.product(), norm=norm), rounds).weights, 6)
 
 
 def w11_visits(spark, sf_dir, rounds: int = 10) -> DataFrame:
-    ev = load(spark, sf_dir, "events")
-    from pyspark.sql import Window
-
-    w = Window.orderBy("ts", "event_id")
-    rows = ev.select("user_id", F.get_json_object("props", "$.k").alias("k"), F.hour("ts").alias("hour"), F.lead(F.hour("ts")).over(w).alias("next_hour")).where("next_hour is not null")
+    rows = with_next_hour(spark, sf_dir, user_id=F.col("user_id"), k=F.get_json_object("props", "$.k"))
     enc = encode(rows, ["user_id", "k", "hour", "next_hour"])
     return top_nodes(enc, run(enc, init_uniform(enc), Spec(), rounds).weights, 5)
 
@@ -126,28 +131,35 @@ def role_windows(spark, sf_dir, length: int = 4) -> DataFrame:
     return sliding_tuples(load(spark, sf_dir, "conversations"), ["turn"], "role", length, ["conv_id"])
 
 
-def w12_window_basin(spark, sf_dir, rounds: int = 8) -> DataFrame:
-    enc = encode(role_windows(spark, sf_dir), ["e0", "e1", "e2", "e3"])
+def w12_window_basin(spark, sf_dir, rounds: int = 8, events: bool = False) -> DataFrame:
+    """The heaviest items of each place in windows of roles, or of event types."""
+    enc = encode((event_windows if events else role_windows)(spark, sf_dir), ["e0", "e1", "e2", "e3"])
     return top_nodes(enc, run(enc, init_uniform(enc), Spec(Combiner.product()), rounds).weights, 3)
 
 
+def w13_documents(spark, sf_dir, rounds: int = 20, seed: int = 1, density: int = 1) -> DataFrame:
+    """The plot of the second basin of documents with labels, for `density` in 100 of the tuples."""
+    enc = encoded(spark, sf_dir, DOC_FIELDS, ["lang", "source", "quality", "toxic"])
+    return plot_frame(enc, canonical_sign(run(enc, init_random(enc, seed, m=2), Spec(m=2), rounds).weights), 2, density)
+
+
 def w13_page_languages(spark, sf_dir, rounds: int = 20, seed: int = 1) -> DataFrame:
     enc = encoded(spark, sf_dir, PAGE_FIELDS, ["host", "path_lang", "html_lang"])
     w = run(enc, init_random(enc, seed, m=2), Spec(m=2), rounds).weights
     return named(enc, canonical_sign(w)).where("field > 0").select("field_name", "value", "w2")
 
 
-def w14_masking(spark, sf_dir, rounds: int = 10, starts: int = 6) -> DataFrame:
-    """How many distinct basins random starts reach with and without the most frequent value masked."""
-    text, fields = DOC_FIELDS, ["lang", "source", "quality", "toxic"]
-    enc = encoded(spark, sf_dir, text, fields)
+def w14_masking(spark, sf_dir, rounds: int = 10, starts: int = 6, text: str = DOC_FIELDS, fields=("lang", "source", "quality", "toxic"), masked=("lang", "en")) -> DataFrame:
+    """How many distinct basins random starts reach with and without a frequent value masked."""
+    enc = encoded(spark, sf_dir, text, list(fields))
     out = []
-    for name, masks in (("none", ()), ("lang=en", (("lang", ("en",)),))):
-        tops = []
-        for s in range(starts):
-            w = run(enc, init_random(enc, 11 + s), Spec(Combiner.product(), masks=masks), rounds).weights
-            tops.append(tuple(r["value"] for r in top_nodes(enc, w, 1, digits=3).orderBy("field_name").collect()))
-        out.append((name, len(set(tops))))
+    for name, masks in (("none", ()), ("=".join(masked), ((masked[0], (masked[1],)),))):
+        w = run(enc, init_many(enc, [11 + s for s in range(starts)]), Spec(Combiner.product(), masks=masks), rounds).weights
+        each = F.explode(F.array(*[F.struct(F.lit(s).alias("start"), F.round(f"w{s + 1}", 3).alias("w")) for s in range(starts)]))
+        long = enc.nodes.join(w, ["field", "node_id"]).select("field", "value", each.alias("x")).select("field", "value", "x.*")
+        place = Window.partitionBy("start", "field").orderBy(F.desc("w"), "value")
+        top = long.withColumn("rank", F.row_number().over(place)).where("rank = 1").groupBy("start").agg(F.array_sort(F.collect_list(F.struct("field", "value"))).alias("top"))
+        out.append((name, top.select("top").distinct().count()))
     return spark.createDataFrame(out, "masked string, basins int")
 
 
@@ -156,21 +168,43 @@ def w15_basins(spark, sf_dir, eps: float = 0.25, b_max: int = 4) -> DataFrame:
     return basin_measure(discover_basins(enc, Spec(Combiner.product()), eps, b_max))
 
 
+def w15_five_regions(spark, sf_dir, eps: float = 0.2, b_max: int = 5, iters: int = 12) -> DataFrame:
+    """Basins of the product rule on the trade of five regions, and how often random starts reach each."""
+    return basin_measure(discover_basins(encoded(spark, sf_dir, FIVE, TWO_FIELDS), Spec(Combiner.product()), eps, b_max, iters))
+
+
 def w15_start_nodes(spark, a: int = 3, b: int = 2) -> DataFrame:
     enc = encode(planted.complete_union(spark, a, b), ["f0", "f1", "f2"])
     return basin_similarity(enc, "f0", Spec(Combiner.product()), iters=6)
 
 
+def _word_languages(inc: DataFrame, docs: DataFrame) -> DataFrame:
+    """node_id, lang: the language of most documents that hold a word."""
+    counts = inc.join(docs.select(F.col("doc_id").alias("set_id"), "lang"), "set_id").groupBy("node_id", "lang").agg(F.count("*").alias("n"))
+    return counts.groupBy("node_id").agg(F.max_by("lang", F.struct("n", "lang")).alias("lang"))
+
+
 def w16_token_basin(spark, sf_dir, rule: str = "sum", rounds: int = 10, q: int = 20) -> DataFrame:
     """rank, value, weight of the heaviest words, with each word's main language."""
     docs = load(spark, sf_dir, "documents")
     inc = settle(token_sets(docs), "tokens")
-    w = normalise_sets(inc.select("node_id").distinct().withColumn("w1", F.lit(1.0)))
-    for _ in range(rounds):
-        w = settle(step_sets(inc, w, RULES[rule]), "set-weights")
-    langs = inc.join(docs.select(F.col("doc_id").alias("set_id"), "lang"), "set_id").groupBy("node_id", "lang").agg(F.count("*").alias("n")).groupBy("node_id").agg(F.max_by("lang", F.struct("n", "lang")).alias("lang"))
+    w = run_sets(inc, start_sets(inc), RULES[rule], rounds)
     top = w.orderBy(F.desc(F.round("w1", 9)), "node_id").limit(q)
-    return top.join(langs, "node_id").select(F.col("node_id").alias("word"), F.round("w1", 6).alias("weight"), "lang")
+    return top.join(_word_languages(inc, docs), "node_id").select(F.col("node_id").alias("word"), F.round("w1", 6).alias("weight"), "lang")
+
+
+def w16_token_basins(spark, sf_dir, rule: str = "absmax", rounds: int = 25, m: int = 5, q: int = 20) -> DataFrame:
+    """basin, side, main (the commonest main language of the q words at that end), share: how the non-principal basins of
+    documents as sets of words part the languages."""
+    docs = load(spark, sf_dir, "documents")
+    inc = settle(token_sets(docs), "tokens")
+    w = run_sets(inc, start_sets(inc, seed=1, m=m), RULES[rule], rounds)
+    each = F.explode(F.array(*[F.struct(F.lit(b).alias("basin"), F.round(f"w{b}", 9).alias("w")) for b in range(2, m + 1)]))
+    long = w.select("node_id", each.alias("x")).select("node_id", "x.*").where("w <> 0").withColumn("side", F.when(F.col("w") > 0, "+").otherwise("-"))
+    place = Window.partitionBy("basin", "side").orderBy(F.desc(F.abs("w")), "node_id")
+    ends_ = long.withColumn("rank", F.row_number().over(place)).where(F.col("rank") <= q).join(_word_languages(inc, docs), "node_id")
+    counts = ends_.groupBy("basin", "side", "lang").agg(F.count("*").alias("n"))
+    return counts.groupBy("basin", "side").agg(F.max_by("lang", F.struct("n", "lang")).alias("main"), F.round(F.max("n") / F.sum("n"), 6).alias("share"))
 
 
 def baskets(spark, sf_dir) -> DataFrame:

@@ -184,7 +184,7 @@ def test_reading_out(spark):
     assert all(r["share"] == 1 for r in measures.end_purity(enc, w, wl.region_truth(spark, SMALL)).collect())
     top = ro.top_nodes(enc, w, 3).collect()
     assert max(r["rank"] for r in top) == 3
-    same = {(r["a"], r["b"]): r["similarity"] for r in ro.node_similarity(enc, w, "cust_nation").collect()}
+    same = {(r["a"], r["b"]): r["similarity"] for r in ro.node_similarity(enc, w, "cust_nation", 50).collect()}
     assert all((s > 0.5) == (truth[a] == truth[b]) for (a, b), s in same.items() if abs(s) > 0.8)
     assert ro.plot_frame(enc, w, density=100, jitter=0.1).count() == 2 * enc.tuples.count()
     assert ro.score_tuples(enc, w, Combiner.sum()).count() == enc.tuples.count()
