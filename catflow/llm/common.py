@@ -3,51 +3,20 @@
 from __future__ import annotations
 
 import ctypes
-import os
 import sys
-import tempfile
-import uuid
 from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from catflow.sources.tables import load, settle, shared_dir, ship  # noqa: F401
+
 #: Bytes of text worked on at once inside a Python worker.
 SLAB = 1 << 19
-_OWN_DIR: list[str] = []
-
-
-def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """A table of the data folder, by Spark's own reader (the folder may be in any store)."""
-    return spark.read.parquet(f"{str(sf_dir).rstrip('/')}/{name}.parquet")
-
-
-def ship(spark: SparkSession) -> None:
-    """Let Python workers import this package from where the driver has it."""
-    root = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
-    env = spark.sparkContext.environment
-    if root not in env.get("PYTHONPATH", "").split(":"):
-        env["PYTHONPATH"] = ":".join(x for x in (root, env.get("PYTHONPATH", "")) if x)
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that the cluster shares (spark.checkpoint.dir); one of our own only where that is unset."""
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if base:
-        return base.rstrip("/")
-    if not _OWN_DIR:
-        _OWN_DIR.append(tempfile.mkdtemp(prefix="catflow-"))
-    return _OWN_DIR[0]
-
 
-def settle(df: DataFrame, label: str) -> DataFrame:
-    """Write `df` to the shared folder and read it back: cuts lineage and survives a lost executor."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+table = load  # by Spark's own reader, so the folder may be in any store
 
 
 def _trim() -> None:

@@ -56,7 +56,8 @@ def targets(sized: DataFrame) -> DataFrame:
     before = by_ratio.rowsBetween(Window.unboundedPreceding, -1)
     everything = Window.partitionBy()
     want = F.sum("source_size").over(everything) * SHARE
-    level = filled.select("*", (want - F.coalesce(F.sum("cap").over(before), F.lit(0.0))).alias("left_over"), (F.sum("weight").over(everything) - F.coalesce(F.sum("weight").over(before), F.lit(0.0))).alias("open_weight"))
+    used = lambda c: F.coalesce(F.sum(c).over(before), F.lit(0.0))
+    level = filled.select("*", (want - used("cap")).alias("left_over"), (F.sum("weight").over(everything) - used("weight")).alias("open_weight"))
     full = level.withColumn("full", F.col("left_over") / F.col("open_weight") >= F.col("cap") / F.col("weight"))
     # the level of all open sources is what the first of them sees: the remainder over the weights still open
     first_open = F.min_by(F.col("left_over") / F.col("open_weight"), F.when(~F.col("full"), F.struct(F.col("cap") / F.col("weight"), F.col("key")))).over(everything)
@@ -67,7 +68,8 @@ def targets(sized: DataFrame) -> DataFrame:
 def running(df: DataFrame, outer: list[str], inner: str, order: list[str], value: Column, name: str) -> DataFrame:
     """`name`: sum of `value` over the rows before this one, by (inner, order) inside `outer`, in two levels."""
     part = df.groupBy(*outer, inner).agg(F.sum(value).alias("_part"))
-    ahead = part.select(*outer, inner, F.coalesce(F.sum("_part").over(Window.partitionBy(*outer).orderBy(inner).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_ahead"))
+    groups = Window.partitionBy(*outer).orderBy(inner).rowsBetween(Window.unboundedPreceding, -1)
+    ahead = part.select(*outer, inner, F.coalesce(F.sum("_part").over(groups), F.lit(0)).alias("_ahead"))
     near = Window.partitionBy(*outer, inner).orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
     return df.join(ahead, [*outer, inner]).withColumn(name, F.col("_ahead") + F.coalesce(F.sum(value).over(near), F.lit(0))).drop("_ahead")
 
@@ -78,7 +80,13 @@ def schedule(goal: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
     everything = Window.partitionBy()
     before = Window.orderBy("key").rowsBetween(Window.unboundedPreceding, -1)
     scale = F.lit(float(1 << POINT_BITS)) / F.sum("target").over(everything)
-    share = goal.where("target > 0").select("key", F.ceil(F.col("take") / block_words).alias("quota"), F.floor(F.coalesce(F.sum("target").over(before), F.lit(0.0)) * scale).cast("long").alias("lo"), F.floor(F.sum("target").over(Window.orderBy("key").rowsBetween(Window.unboundedPreceding, 0)) * scale).cast("long").alias("hi"))
+    upto = Window.orderBy("key").rowsBetween(Window.unboundedPreceding, 0)
+    share = goal.where("target > 0").select(
+        "key",
+        F.ceil(F.col("take") / block_words).alias("quota"),
+        F.floor(F.coalesce(F.sum("target").over(before), F.lit(0.0)) * scale).cast("long").alias("lo"),
+        F.floor(F.sum("target").over(upto) * scale).cast("long").alias("hi"),
+    )
     slots = int(goal.agg(F.ceil(F.sum("take") / block_words)).first()[0] or 0)
     s = F.col("slot") + 1
     high, low = F.floor(s / 65536).cast("long"), F.pmod(s, F.lit(65536))
@@ -90,7 +98,8 @@ def schedule(goal: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
     ranked = running(owned, ["key"], "chunk", ["slot"], F.lit(1), "rank").select("slot", "key", "rank", "quota")
     # what the discrepancy leaves short of the quota is appended
     had = owned.groupBy("key").agg(F.count("*").alias("had"))
-    missing = share.join(had, "key", "left").select("key", F.coalesce("had", F.lit(0)).alias("had"), "quota").where("had < quota").select("key", F.explode(F.sequence("had", F.col("quota") - 1)).alias("rank"))
+    short = share.join(had, "key", "left").select("key", F.coalesce("had", F.lit(0)).alias("had"), "quota").where("had < quota")
+    missing = short.select("key", F.explode(F.sequence("had", F.col("quota") - 1)).alias("rank"))
     late = missing.select((F.lit(slots) + F.col("rank")).alias("slot"), "key", "rank")
     return ranked.where("rank < quota").select("slot", "key", "rank").unionByName(late)
 
@@ -104,9 +113,12 @@ def mix(docs: DataFrame, block_words: int = BLOCK_WORDS) -> tuple[DataFrame, Dat
     near = Window.partitionBy("key", "bucket").orderBy("place", "doc_id", "size", "start")
     rows = settle(placed.withColumn("nth", F.row_number().over(near)).withColumn("row", F.concat_ws(":", "key", "bucket", "nth")), "mix-places")
     # sources are few beside documents; each row gets its source's numbers
-    laps = rows.where("size > 0").join(goal, "key").select("row", "key", "doc_id", "size", "take", F.explode(F.array(*[F.struct(F.lit(i).alias("lap"), (F.col("start") + F.col("source_size") * i).alias("a")) for i in range(LAPS)])).alias("x")).select("row", "key", "doc_id", "take", "x.lap", "x.a", F.least(F.col("x.a") + F.col("size"), F.col("take")).alias("b")).where("a < b")
+    each = F.explode(F.array(*[F.struct(F.lit(i).alias("lap"), (F.col("start") + F.col("source_size") * i).alias("a")) for i in range(LAPS)]))
+    laps = rows.where("size > 0").join(goal, "key").select("row", "key", "doc_id", "size", "take", each.alias("x"))
+    laps = laps.select("row", "key", "doc_id", "take", "x.lap", "x.a", F.least(F.col("x.a") + F.col("size"), F.col("take")).alias("b")).where("a < b")
     cut = laps.select("*", F.explode(F.sequence(F.floor(F.col("a") / block_words), F.floor((F.col("b") - 1) / block_words))).alias("rank"))
-    pieces = cut.join(schedule(goal, block_words), ["key", "rank"]).select("slot", "row", "doc_id", "lap", (F.greatest("a", F.col("rank") * block_words) - F.col("a")).alias("from_word"), (F.least("b", (F.col("rank") + 1) * block_words) - F.col("a")).alias("to_word"))
+    from_, to = F.greatest("a", F.col("rank") * block_words) - F.col("a"), F.least("b", (F.col("rank") + 1) * block_words) - F.col("a")
+    pieces = cut.join(schedule(goal, block_words), ["key", "rank"]).select("slot", "row", "doc_id", "lap", from_.alias("from_word"), to.alias("to_word"))
     return rows, goal, pieces
 
 
@@ -114,19 +126,26 @@ def taken(docs: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
     """doc_id, size, source_size, target, taken of every document."""
     rows, goal, pieces = mix(docs, block_words)
     got = pieces.groupBy("row").agg(F.sum(F.col("to_word") - F.col("from_word")).alias("got"))
-    return rows.join(goal, "key").join(got, "row", "left").select("doc_id", "size", "source_size", "target", F.coalesce("got", F.lit(0)).cast("long").alias("taken"))
+    words = F.coalesce("got", F.lit(0)).cast("long").alias("taken")
+    return rows.join(goal, "key").join(got, "row", "left").select("doc_id", "size", "source_size", "target", words)
 
 
 def mixed_documents(docs: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
     """The documents that the mix takes, with the columns of `docs`: one row for each lap that takes the document, its
-    text cut to the words taken in that lap (only the document where a source's target ends is cut)."""
+    text cut after the words taken in that lap, with the white space between them as it was (only the document where a
+    source's target ends is cut)."""
     rows, _, pieces = mix(docs, block_words)
     same = Window.partitionBy("doc_id", "key", "size")
     laps = pieces.groupBy("row", "lap").agg(F.max("to_word").alias("_catflow_words"))
-    wanted = rows.withColumn("_catflow_nth", F.row_number().over(same.orderBy("row"))).join(laps, "row").select(F.col("doc_id").alias("_catflow_id"), F.col("key").alias("_catflow_of"), F.col("size").alias("_catflow_all"), "_catflow_nth", "_catflow_words")
-    own = docs.withColumns({"_catflow_key": _source_key(), "_catflow_size": _size()}).withColumn("_catflow_row", F.row_number().over(Window.partitionBy("doc_id", "_catflow_key", "_catflow_size").orderBy("text")))
-    joined = own.join(wanted, F.col("doc_id").eqNullSafe(F.col("_catflow_id")) & (F.col("_catflow_key") == F.col("_catflow_of")) & (F.col("_catflow_size") == F.col("_catflow_all")) & (F.col("_catflow_row") == F.col("_catflow_nth")))
-    cut = F.when(F.col("_catflow_words") >= F.col("_catflow_size"), F.col("text")).otherwise(F.array_join(F.slice(F.regexp_extract_all("text", F.lit(f"({WORDS})")), F.lit(1), F.col("_catflow_words").cast("int")), " "))
+    wanted = rows.withColumn("_catflow_nth", F.row_number().over(same.orderBy("row"))).join(laps, "row")
+    wanted = wanted.select(F.col("doc_id").alias("_catflow_id"), F.col("key").alias("_catflow_of"), F.col("size").alias("_catflow_all"), "_catflow_nth", "_catflow_words")
+    equal_rows = Window.partitionBy("doc_id", "_catflow_key", "_catflow_size").orderBy("text")
+    own = docs.withColumns({"_catflow_key": _source_key(), "_catflow_size": _size()}).withColumn("_catflow_row", F.row_number().over(equal_rows))
+    same_row = (F.col("_catflow_key") == F.col("_catflow_of")) & (F.col("_catflow_size") == F.col("_catflow_all")) & (F.col("_catflow_row") == F.col("_catflow_nth"))
+    joined = own.join(wanted, F.col("doc_id").eqNullSafe(F.col("_catflow_id")) & same_row)
+    pieces_ = F.regexp_extract_all("text", F.lit(rf"([\x20\x09-\x0D]*{WORDS})"))  # each word with what stands before it
+    head = F.array_join(F.slice(pieces_, F.lit(1), F.col("_catflow_words").cast("int")), "")
+    cut = F.when(F.col("_catflow_words") >= F.col("_catflow_size"), F.col("text")).otherwise(head)
     return joined.select(*[cut.alias(c) if c == "text" else F.col(f"`{c}`") for c in docs.columns])
 
 

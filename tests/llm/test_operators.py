@@ -122,8 +122,9 @@ def test_mixing(spark, odd):
     assert rows_of(mixing.taken(odd), "doc_id", "taken") == rows_of(mixing.taken(odd.repartition(3)), "doc_id", "taken")
     mixed = mixing.mixed_documents(odd)
     assert mixed.columns == odd.columns
-    words = {}
+    words, texts = {}, [r["text"] or "" for r in odd.collect()]
     for r in mixed.collect():
+        assert any(t.startswith(r["text"]) for t in texts)  # white space stays
         words[r["doc_id"]] = words.get(r["doc_id"], 0) + len(WORD.findall(r["text"]))
     want: dict = {}
     for r in got:
