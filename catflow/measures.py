@@ -58,6 +58,11 @@ def purity_series(enc: Encoded, history: list[DataFrame], truth: DataFrame, q: i
     return [hits.get(i, 0) / all_ for i in range(len(history))]
 
 
+def starts_purity(enc: Encoded, w: DataFrame, truth: DataFrame, starts: int, q: int = 10) -> list[float]:
+    """`purity` of starts that ran side by side, one for each column."""
+    return purity_series(enc, [w.select("field", "node_id", F.col(f"w{s + 1}").alias("w1")) for s in range(starts)], truth, q)
+
+
 def separation_series(enc: Encoded, history: list[DataFrame], truth: DataFrame, basin: int = 2, q: int = 10) -> list[float]:
     """`separation` of every state."""
     known = _truth(enc, truth)

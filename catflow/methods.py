@@ -662,6 +662,18 @@ def redundant_columns(spark, sf_dir):
     return rows_of(spark, [(c, round(wl.w04_redundant_columns(spark, sf_dir, c), 9)) for c in (0, 3)], "columns int, purity double")
 
 
+@query("SELECT f0, f1, f2, f3, f4, f5, grp FROM (" + planted.planted_random_sql(200, 3) + ")")
+def planted_random(spark, sf_dir):
+    return planted.planted_random(spark, sf_dir)
+
+
+@query()
+def random_columns(spark, sf_dir):
+    """Purity after ten rounds beside columns of random attributes, averaged over four starts."""
+    got = [(c, wl.w04_random_columns(spark, sf_dir, c, 200, starts=4)) for c in (0, 3)]
+    return rows_of(spark, [(c, round(sum(x) / len(x), 9)) for c, x in got], "columns int, purity double")
+
+
 # ---------------------------------------------------------------- baselines
 
 

@@ -12,6 +12,7 @@ from catflow.sources.tables import load
 BACKGROUND = """SELECT l_partkey % 1000 AS f0, (7 * l_orderkey + 131 * l_suppkey) % 1000 AS f1, CAST(round(l_extendedprice * 100) AS BIGINT) % 1000 AS f2,
  l_quantity AS q, l_discount AS d, l_tax AS t, l_linenumber AS ln, l_suppkey AS sk, month(l_shipdate) AS mo
  FROM {lineitem} ORDER BY l_orderkey, l_partkey, l_suppkey, l_extendedprice LIMIT 5000"""
+ROWS, WIDTH = 5000, 1000
 #: Real columns without relation to the planted groups, as whole numbers.
 IRRELEVANT = ("CAST(q AS BIGINT)", "CAST(round(d * 100) AS BIGINT)", "CAST(round(t * 100) AS BIGINT)", "CAST(ln AS BIGINT)", "CAST(sk AS BIGINT)", "CAST(mo AS BIGINT)")
 
@@ -23,12 +24,26 @@ def background(spark: SparkSession, sf_dir: str, redundant: int = 0) -> DataFram
     return rows.select("f0", "f1", "f2", *[F.expr(x).alias(f"f{3 + i}") for i, x in enumerate(IRRELEVANT[:redundant])], F.lit("").alias("grp"))
 
 
-def planted_rows(spark: SparkSession, extra: int, base: int, grp: str, fields: int = 3, width: int = 10, redundant: int = 0) -> DataFrame:
-    """`extra` rows whose first fields take only the values base..base+width-1; redundant fields are spread at random."""
+def planted_random(spark, sf_dir, extra: int = 200, columns: int = 3, table: int = 0) -> DataFrame:
+    """The planted cluster with columns of random attributes: WIDTH values each, drawn for every row on its own. `table`
+    picks other rows of the background and other draws."""
+    line = load(spark, sf_dir, "lineitem").orderBy("l_orderkey", "l_partkey", "l_suppkey", "l_extendedprice").offset(ROWS * table).limit(ROWS)
+    row = F.col("l_orderkey") * 7919 + F.col("l_partkey") * 31 + F.col("l_linenumber")
+    own = [F.col("l_partkey") % 1000, (7 * F.col("l_orderkey") + 131 * F.col("l_suppkey")) % 1000, F.round(F.col("l_extendedprice") * 100).cast("long") % 1000]
+    more = lambda x, s: [hash_bucket(x, s + 100 * table + i, WIDTH).alias(f"f{3 + i}") for i in range(columns)]
+    rows = line.select(*[x.alias(f"f{i}") for i, x in enumerate(own)], *more(row, 60), F.lit("").alias("grp"))
+    i = F.col("id") + 1
+    planted = spark.range(extra).select(*[hash_bucket(i, s + 100 * table, 10).alias(f"f{s - 1}") for s in (1, 2, 3)], *more(i, 50), F.lit("A").alias("grp"))
+    return rows.unionByName(planted)
+
+
+def planted_rows(spark: SparkSession, extra: int, base: int, grp: str, fields: int = 3, width: int = 10, redundant: int = 0, skip: int = 0) -> DataFrame:
+    """`extra` rows, but for the first `skip`, whose first fields take only the values base..base+width-1; redundant
+    fields are spread at random."""
     i = F.col("id") + 1
     own = [(hash_bucket(i, s + base, width) + base).alias(f"f{s - 1}") for s in range(1, fields + 1)]
     more = [hash_bucket(i, 50 + s + base, 40).alias(f"f{fields + s}") for s in range(redundant)]
-    return spark.range(extra).select(*own, *more, F.lit(grp).alias("grp"))
+    return spark.range(skip, extra).select(*own, *more, F.lit(grp).alias("grp"))
 
 
 def planted_one(spark, sf_dir, extra: int = 200, redundant: int = 0) -> DataFrame:
@@ -39,8 +54,10 @@ def planted_two(spark, sf_dir, extra: int = 200) -> DataFrame:
     return planted_one(spark, sf_dir, extra).unionByName(planted_rows(spark, extra, 10, "B"))
 
 
-def two_sets(spark, n_a: int = 1000, n_b: int = 1100, width: int = 40) -> DataFrame:
-    return planted_rows(spark, n_a, 0, "A", width=width).unionByName(planted_rows(spark, n_b, width, "B", width=width))
+def two_sets(spark, n_a: int = 1000, n_b: int = 1100, width: int = 40, table: int = 0) -> DataFrame:
+    """Two sets of tuples on separate values; `table` draws others."""
+    rows = planted_rows(spark, (table + 1) * n_a, 0, "A", width=width, skip=table * n_a)
+    return rows.unionByName(planted_rows(spark, (table + 1) * n_b, width, "B", width=width, skip=table * n_b))
 
 
 def complete_union(spark, a: int, b: int, k: int = 3) -> DataFrame:
@@ -75,6 +92,13 @@ def planted_one_sql(extra: int = 200, redundant: int = 0) -> str:
     return f"SELECT * FROM ({background_sql(redundant)}) UNION ALL SELECT * FROM ({planted_rows_sql(extra, 0, 'A', redundant=redundant)})"
 
 
+def planted_random_sql(extra: int = 200, columns: int = 3) -> str:
+    more = lambda x, s: "".join(f", {hash_bucket_sql(x, s + i, WIDTH)} AS f{3 + i}" for i in range(columns))
+    inner = BACKGROUND.replace("{lineitem}", "lineitem").replace(" AS f2,", " AS f2, l_orderkey * 7919 + l_partkey * 31 + l_linenumber AS row,")
+    own = ", ".join(f"{hash_bucket_sql('i', s, 10)} AS f{s - 1}" for s in (1, 2, 3))
+    return f"SELECT f0, f1, f2{more('row', 60)}, '' AS grp FROM ({inner}) UNION ALL SELECT {own}{more('i', 50)}, 'A' AS grp FROM (SELECT range AS i FROM range(1, {extra + 1}))"
+
+
 def planted_two_sql(extra: int = 200) -> str:
     return f"{planted_one_sql(extra)} UNION ALL SELECT * FROM ({planted_rows_sql(extra, 10, 'B')})"
 

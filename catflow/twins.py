@@ -131,6 +131,12 @@ def accuracy() -> dict[str, str]:
     three = ["f0", "f1", "f2"]
     purity = lambda extra, columns, rounds: _shares(planted.planted_one_sql(extra, columns), [f"f{i}" for i in range(3 + columns)], "absmax", rounds, gen.start_sql("random", 3, 1), 10, "TRY_CAST(value AS BIGINT) < 10", scale="1.0 / 30")
     wide = " UNION ALL ".join(f"SELECT {c} AS columns, round(share, 9) AS purity FROM ({purity(200, c, 10)}) WHERE iter = 10" for c in (0, 3))
+    four = []
+    for n in (0, 3):
+        names, cols = [f"f{i}" for i in range(3 + n)], ("w1", "w2", "w3", "w4")
+        ctes, last = gen.rounds_sql(3 + n, "absmax", 10, gen.start_sql("many", 3 + n, [1 + 17 * s for s in range(4)]), cols=cols)
+        ranks = " UNION ALL ".join(f"SELECT field, value, row_number() OVER (PARTITION BY field ORDER BY round({c}, 6) DESC, value) AS rank FROM {last}" for c in cols)
+        four.append(f"SELECT {n} AS columns, round(count(*) FILTER (rank <= 10 AND field < 3 AND TRY_CAST(value AS BIGINT) < 10) / 120.0, 9) AS purity FROM (WITH {gen.tuples_sql(planted.planted_random_sql(200, n), names)},\n{ctes}\n{ranks})")
     x, _ = gen.rounds_sql(3, "absmax", 8, gen.start_sql("many", 3, [1, 2]), cols=("w1", "w2"), ortho="field")
     both = lambda n: f"""SELECT {n} AS iter, (abs(sum(CASE WHEN side = '+' THEN g END) ) + abs(sum(CASE WHEN side = '-' THEN g END))) / 60.0 AS separation FROM (
  SELECT side, CASE WHEN CAST(value AS BIGINT) < 10 THEN 1 WHEN CAST(value AS BIGINT) < 20 THEN -1 ELSE 0 END AS g FROM (
@@ -144,6 +150,7 @@ def accuracy() -> dict[str, str]:
     return {
         "planted_cluster": f"SELECT iter, round(share, 9) AS purity FROM ({purity(200, 0, 5)})",
         "redundant_columns": wide,
+        "random_columns": " UNION ALL ".join(four),
         "separation_rounds": f"WITH {gen.tuples_sql('SELECT f0, f1, f2 FROM (' + planted.planted_two_sql(200) + ')', three)},\n{x}\n" + " UNION ALL ".join(both(n) for n in (0, 4, 8)),
         "rule_comparison": rules,
     }

@@ -81,6 +81,13 @@ def w04_redundant_columns(spark, sf_dir, columns_: int = 2, extra: int = 200, ru
     return measures.purity(enc, run(enc, init_random(enc, seed), Spec(RULES[rule]), rounds).weights, truth)
 
 
+def w04_random_columns(spark, sf_dir, columns_: int = 2, extra: int = 100, rule: str = "absmax", rounds: int = 10, starts: int = 10, table: int = 0) -> list[float]:
+    """Purity of the planted cluster beside columns of random attributes, for each of some starts that run at once."""
+    enc = encode(planted.planted_random(spark, sf_dir, extra, columns_, table), [f"f{i}" for i in range(3 + columns_)])
+    w = run(enc, init_many(enc, [1 + 17 * s for s in range(starts)]), Spec(RULES[rule]), rounds).weights
+    return measures.starts_purity(enc, w, planted.truth(spark, {"A": range(10)}), starts)
+
+
 def w05_rule_comparison(spark, rule: str, rounds: int = 12, seed: int = 1, q: int = 20, width: int = 40) -> list[float]:
     """Share of the larger set's nodes among the q heaviest of their fields, after each round (q / width at best)."""
     enc = encode(planted.two_sets(spark, width=width), ["f0", "f1", "f2"])

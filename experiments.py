@@ -1,88 +1,67 @@
-"""The accuracy experiments as averages over tables' starts, printed as Markdown. EXP_SF_DIR: data folder; EXP_STARTS: starts."""
+"""The accuracy experiments as averages over tables and starts, printed as Markdown.
+
+EXP_SF_DIR: data folder; EXP_TABLES, EXP_STARTS: tables and starts of each average (10 and 10: 100 runs a point)."""
 
 from __future__ import annotations
 
 import os
-from statistics import mean
+from functools import lru_cache, reduce
 
-import numpy as np
+from pyspark.sql import DataFrame
 
 from bench import session
-from catflow import planted
+from catflow import measures, planted
 from catflow.operators.combiners import Combiner
 from catflow.operators.encode import encode
-from catflow.operators.initial import init_random
-from catflow.operators.propagate import Spec
-from catflow.plans.kernel import dense, run_kernel
+from catflow.operators.initial import init_many, init_random
+from catflow.operators.propagate import Spec, run
 from catflow.workloads import RULES
 
-SF, STARTS = os.environ.get("EXP_SF_DIR", "/root/testdata/sf0.01"), int(os.environ.get("EXP_STARTS", "3"))
-
-
-def tops(fld, values, w, q, f, sign=1):
-    own = np.flatnonzero(fld == f)
-    return [int(values[i]) for i in sorted(own, key=lambda i: (-sign * round(w[i], 9), values[i]))[:q]]
+SF = os.environ.get("EXP_SF_DIR", "/root/testdata/sf0.01")
+TABLES, STARTS = (int(os.environ.get(x, "10")) for x in ("EXP_TABLES", "EXP_STARTS"))
+SEEDS = [1 + 17 * s for s in range(STARTS)]
+ALL_RULES = {**RULES, "power2": Combiner.power(2, allow_even=True)}
 
 
-def watched(spark, table, fields, spec, rounds, measure):
-    """measure(fields, values, weights) after each round, averaged over the starts."""
+def curves(table: DataFrame, fields: int, rule: str, rounds: int, truth: DataFrame, q: int) -> list[list[float]]:
+    """Share of the known values among the heaviest, for each start (they run side by side) after each round."""
     enc = encode(table, [f"f{i}" for i in range(fields)])
-    store, runs = dense(enc), []
-    for s in range(STARTS):
-        got: list[float] = []
-        run_kernel(enc, init_random(enc, 1 + 17 * s, m=spec.m), spec, rounds, store, lambda n, f, v, w, got=got: got.append(measure(f, v, w)))
-        runs.append(got)
-    return [mean(x) for x in zip(*runs, strict=True)]
-
-
-def purity(f, v, w):
-    return sum(x < 10 for i in range(3) for x in tops(f, v, w[:, 0], 10, i)) / 30
-
+    found = run(enc, init_many(enc, SEEDS), Spec(ALL_RULES[rule]), rounds, trace=True)
+    states = [w.select("field", "node_id", f"w{s + 1}").withColumnRenamed(f"w{s + 1}", "w1") for s in range(STARTS) for w in found.history]
+    flat = measures.purity_series(enc, states, truth, q)
+    return [flat[s * (rounds + 1) : (s + 1) * (rounds + 1)] for s in range(STARTS)]
 
-def separation(f, v, w):
-    total = 0
-    for sign in (1, -1):
-        at = [x for i in range(3) for x in tops(f, v, w[:, 1], 10, i, sign)]
-        total += abs(sum(x < 10 for x in at) - sum(10 <= x < 20 for x in at))
-    return total / 60
 
-
-def larger(f, v, w):
-    return sum(x >= 40 for i in range(3) for x in tops(f, v, w[:, 0], 20, i)) / 60
+def averaged(one, points: list[int]) -> list[str]:
+    """one(table): curves of all starts. Mean and deviation at some rounds."""
+    held = lru_cache(None)(one)
+    return ["{:.2f} ({:.2f})".format(*measures.average_runs(lambda t, s, n=n: held(t)[s][n], TABLES, STARTS)) for n in points]
 
 
 def show(title, head, rows):
-    print(f"\n**{title}**\n\n| {' | '.join(map(str, head))} |\n|{'---|' * len(head)}")
+    print(f"\n**{title}**\n\n| {' | '.join(map(str, head))} |\n|{'---|' * len(head)}", flush=True)
     for r in rows:
-        print("| " + " | ".join(f"{x:.2f}" if isinstance(x, float) else str(x) for x in r) + " |")
+        print("| " + " | ".join(map(str, r)) + " |", flush=True)
 
 
 def main() -> None:
     spark = session()
-    at = (2, 5, 10)
-    rows = []
-    for rule in ("absmax", "sum", "product"):
-        for extra in (50, 100, 200):
-            got = watched(spark, planted.planted_one(spark, SF, extra), 3, Spec(RULES[rule]), max(at), purity)
-            rows.append((rule, extra, *[got[i - 1] for i in at]))
-    show("Purity of a planted cluster", ("rule", "planted rows", *[f"round {i}" for i in at]), rows)
-    at = (5, 10, 15, 20)
+    small, large = planted.truth(spark, {"A": range(10)}), planted.truth(spark, {"B": range(40, 80)})
+    cells = ((rule, c) for rule in ("absmax", "sum", "product") for c in (0, 2, 4, 6))
+    got = {(rule, c): averaged(lambda t, rule=rule, c=c: curves(planted.planted_random(spark, SF, 100, c, t), 3 + c, rule, 10, small, 10), [2, 5, 10]) for rule, c in cells}
+    show("Purity beside random columns after rounds 2, 5 and 10 (100 planted rows)", ("rule", "columns", "round 2", "5", "10"), [(*k, *v) for k, v in got.items()])
     rows = []
+    for rule in ALL_RULES:
+        one = lambda t, rule=rule: [[x * 2 for x in y] for y in curves(planted.two_sets(spark, table=t), 3, rule, 12, large, 20)]
+        rows.append((rule, *averaged(one, [1, 2, 4, 8, 12])))
+    show("Share of the larger of two sets among the 20 heaviest", ("rule", "round 1", "2", "4", "8", "12"), rows)
+    both, rows = planted.truth(spark, {"A": range(10), "B": range(10, 20)}), []
+    enc = encode(planted.planted_two(spark, SF, 200), ["f0", "f1", "f2"])
     for rule in ("absmax", "sum", "product"):
-        for ortho in ("global", "field"):
-            got = watched(spark, planted.planted_two(spark, SF, 200), 3, Spec(RULES[rule], m=2, ortho=ortho), max(at), separation)
-            rows.append((rule, ortho, *[got[i - 1] for i in at]))
-    show("Separation of two clusters in the second basin", ("rule", "orthogonality", *[f"round {i}" for i in at]), rows)
-    rows = []
-    for rule in ("absmax", "sum", "product"):
-        rows.append((rule, *[watched(spark, planted.planted_one(spark, SF, 100, c), 3 + c, Spec(RULES[rule]), 10, purity)[-1] for c in (0, 2, 4, 6)]))
-    show("Purity after 10 rounds with irrelevant columns (100 planted rows)", ("rule", "0", "2", "4", "6"), rows)
-    rows = []
-    for rule, c in (*RULES.items(), ("power2", Combiner.power(2, allow_even=True))):
-        got = watched(spark, planted.two_sets(spark), 3, Spec(c), 12, larger)
-        first = next((i + 1 for i, x in enumerate(got) if x >= 0.9), None)
-        rows.append((rule, *[got[i - 1] for i in (1, 2, 4, 8, 12)], "-" if first is None else first))
-    show("Share of the larger set among the 20 heaviest", ("rule", "round 1", "2", "4", "8", "12", "rounds to 0.9"), rows)
+        runs = [run(enc, init_random(enc, s, m=2), Spec(RULES[rule], m=2, ortho="global"), 20, trace=True).history for s in SEEDS[:3]]
+        got = [measures.separation_series(enc, h[::5], both) for h in runs]
+        rows.append((rule, *[f"{reduce(lambda a, b: a + b, x) / len(x):.2f}" for x in zip(*got, strict=True)][1:]))
+    show("Separation of two clusters in the second basin (3 starts)", ("rule", "round 5", "10", "15", "20"), rows)
 
 
 if __name__ == "__main__":
