@@ -750,7 +750,7 @@ def timing_run(spark, sf_dir):
 def _more() -> None:
     from catflow.twins import twins
 
-    SQL.update(twins())
+    SQL.update(twins(_TRADE))
 
 
 _more()

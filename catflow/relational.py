@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from catflow.functions.portable import hash_number, hash_number_sql
+from catflow.oracle import weights_sql
 from catflow.sources.tables import load, read_words, shared_dir, ship
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -676,17 +677,19 @@ def udf_grouped_map(t):
     return t.part.select("p_partkey", "p_brand", "p_retailprice").groupBy("p_brand").applyInPandas(place, "p_partkey long, p_brand string, place long")
 
 
-@op()
+@op(weights_sql("SELECT * FROM part", ["p_brand", "p_type", "p_size"], "absmax", 1))
 def udf_map_arrow(t):
-    """One pass of the propagation kernel: field, node_id, w1 after a round from uniform weights."""
+    """One pass of the propagation kernel from uniform weights."""
     from catflow.operators.combiners import Combiner
     from catflow.operators.encode import encode
     from catflow.operators.initial import init_uniform
     from catflow.operators.propagate import Spec
+    from catflow.operators.readout import named
     from catflow.plans.kernel import run_kernel
 
     enc = encode(t.part, ["p_brand", "p_type", "p_size"])
-    return run_kernel(enc, init_uniform(enc), Spec(Combiner.absmax()), 1)
+    w = run_kernel(enc, init_uniform(enc), Spec(Combiner.absmax()), 1)
+    return named(enc, w).select("field_name", "value", c("w1").alias("weight"))
 
 
 @op("SELECT p_type AS value, count(*)::DOUBLE AS weight FROM part GROUP BY 1 ORDER BY 2 DESC, 1 LIMIT 3")

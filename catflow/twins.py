@@ -52,7 +52,10 @@ def basins() -> dict[str, str]:
     kind = """CASE WHEN least(s0, s1) < 0 AND greatest(s0, s1) > 0 THEN 'crossing' WHEN greatest(s0, s1) > 0 THEN CASE WHEN least(s0, s1) > 0 THEN 'inside +' ELSE 'partly +' END
  WHEN least(s0, s1) < 0 THEN CASE WHEN greatest(s0, s1) < 0 THEN 'inside -' ELSE 'partly -' END ELSE 'neutral' END"""
     dot = lambda x, y: f"({x}.w1 * {y}.w1 + {x}.w2 * {y}.w2)"
+    docs = _pair(plain_sql(wl.DOC_FIELDS), ["lang", "source", "quality", "toxic"], 20, ortho="global")
+    points = " UNION ALL ".join(f"SELECT tuple, cnt, {i} AS position, f{i} AS value, w2 AS y FROM p JOIN r ON r.field = {i} AND r.value = f{i}" for i in range(4))
     return {
+        "document_plot": docs + f", p AS (SELECT * FROM (SELECT *, {gen.string_number_sql('concat_ws(chr(124), f0, f1, f2, f3)')} AS tuple FROM t) WHERE tuple % 100 < 5) {points}",
         "basins_five": iterated(TWO, TF, "absmax", 5, gen.start_sql("many", 4, [1, 2, 3, 4, 5]), cols=five, ortho="global", signed=True) + f" SELECT field_name, value, {', '.join(five)} FROM r",
         "region_split": _pair(TWO, TF, 12) + f" SELECT field_name, r.value, grp AS region, CAST(sign(w2) AS INTEGER) AS side FROM r JOIN ({regions}) g ON g.field = r.field AND g.value = r.value",
         "ends_ten": two + f" SELECT field_name, side, rank, value, weight FROM ({ends_sql(10)})",
@@ -177,24 +180,66 @@ k AS MATERIALIZED (SELECT d.p, d.q FROM d JOIN s a ON a.run = d.p JOIN s b ON b.
 l0 AS (SELECT p AS run, p AS basin_id FROM k GROUP BY 1), {", ".join(f"l{i + 1} AS MATERIALIZED (SELECT p AS run, min(basin_id) AS basin_id FROM k JOIN l{i} ON run = q GROUP BY 1)" for i in range(6))}, j AS (SELECT basin_id FROM l6)
 SELECT basin_id, count(*) AS runs, round(count(*) / {float(n)}, 6) AS measure FROM j GROUP BY 1"""
 
+    return {
+        "five_region_basins": measured(plain_sql(wl.FIVE), TF, 0.2, 5, 12),
+        "complete_union_starts": " UNION ALL ".join(out),
+        "basin_measure": measured(planted.complete_union_sql(4, 2), three, 0.25, 4, 12),
+        "basin_discovery": measured(TWO, TF, 0.5, 4, 6),
+        "masking_basins": _masked(plain_sql(wl.DOC_FIELDS), ["lang", "source", "quality", "toxic"], "en", "'lang=en'"),
+        "masking_trade": _masked(TWO, TF, "__NATION__", "'cust_nation=' || '__NATION__'").replace("'__NATION__'", "(SELECT n_name FROM nation WHERE n_nationkey = 0)"),
+    }
+
+
+def _masked(base: str, fields: list[str], value: str, label: str) -> str:
+    """Distinct basins of six starts with and without a value of the first field."""
     masks = []
-    fields = ["lang", "source", "quality", "toxic"]
-    for name, hidden in (("none", ()), ("lang=en", ((0, ("en",)),))):
+    for name, hidden in (("'none'", ()), (label, ((0, (value,)),))):
         tops, chains = [], []
         for s in range(6):
             ctes, last = gen.rounds_sql(4, "product", 10, gen.start_sql("random", 4, 11 + s), masks=hidden, name=f"s{s}")
             chains.append(ctes)
             tops.append(f"SELECT {s} AS s, string_agg(value, '|' ORDER BY field) AS top FROM (SELECT field, value, row_number() OVER (PARTITION BY field ORDER BY round(w1, 3) DESC, value) AS rank FROM {last}) WHERE rank = 1")
         joined = ",\n".join(chains)
-        masks.append(f"SELECT '{name}' AS masked, count(DISTINCT top) AS basins FROM (WITH {gen.tuples_sql(plain_sql(wl.DOC_FIELDS), fields)},\n{joined}\n{' UNION ALL '.join(tops)})")
+        masks.append(f"SELECT {name} AS masked, count(DISTINCT top) AS basins FROM (WITH {gen.tuples_sql(base, fields)},\n{joined}\n{' UNION ALL '.join(tops)})")
+    return " UNION ALL ".join(masks)
+
+
+def contrasted(trade: str) -> dict[str, str]:
+    """The approaches that weight propagation is contrasted with; trade: SQL of the graph's edges in one direction."""
+    both = ["w1", "w2"]
+    unit = lambda source: gen.scaled_sql(source, "l2", "global", both)
+    apart = lambda source: unit(gen.orthogonal_sql(source, both, "global", 1))
+    hashed = lambda number, seed: gen.hash_unit_sql(number, seed)
+    start = f"SELECT 0 AS field, src AS value, 1.0::DOUBLE AS w1, {hashed(gen.string_number_sql('src'), 2)} AS w2 FROM e GROUP BY src"
+    spectral = f"WITH o AS ({trade}), e AS MATERIALIZED (SELECT src, dst FROM o UNION ALL SELECT dst, src FROM o), s AS MATERIALIZED (SELECT max(n)::DOUBLE AS c FROM (SELECT count(*) AS n FROM e GROUP BY src)), x0 AS MATERIALIZED ({apart(start)})"
+    for i in range(12):
+        sums = f"SELECT src AS value, sum(w1) AS a1, sum(w2) AS a2 FROM e JOIN x{i} ON dst = value GROUP BY src"
+        spectral += f",\nx{i + 1} AS MATERIALIZED ({apart(f'SELECT field, value, a1 + w1 * c AS w1, a2 + w2 * c AS w2 FROM x{i} JOIN ({sums}) USING (value), s')})"
+    pairs = " UNION ALL ".join(f"SELECT {i} AS field, f{i} AS value, {j} AS of, f{j} AS ov, sum(cnt) AS n FROM t GROUP BY f{i}, f{j}" for i in range(3) for j in range(3) if i != j)
+    number = f"({gen.string_number_sql('value')} + field)"
+    axes = f"WITH {gen.tuples_sql(PARTS, PF)}, p AS MATERIALIZED ({pairs}), c AS (SELECT sum(cnt)::DOUBLE AS all_ FROM t), x0 AS MATERIALIZED ({apart(f'SELECT field, value, {hashed(number, 3)} - 0.5 AS w1, {hashed(number, 4)} - 0.5 AS w2 FROM nodes')})"
+    for i in range(5):
+        sums = f"SELECT p.field, p.value, sum(n * w1) AS a1, sum(n * w2) AS a2 FROM p JOIN x{i} x ON x.field = of AND x.value = ov GROUP BY 1, 2"
+        mean = f"SELECT sum(freq * w1) AS m1, sum(freq * w2) AS m2 FROM x{i} JOIN nodes USING (field, value)"
+        axes += f",\nx{i + 1} AS MATERIALIZED ({apart(f'SELECT field, value, a1 + freq * w1 - freq * m1 / all_ AS w1, a2 + freq * w2 - freq * m2 / all_ AS w2 FROM x{i} JOIN nodes USING (field, value) JOIN ({sums}) USING (field, value), ({mean}), c')})"
+    modes = f"WITH {gen.tuples_sql(PARTS, PF)}, m0 AS MATERIALIZED (SELECT row_number() OVER (ORDER BY cnt DESC, f0, f1, f2) - 1 AS c, f0, f1, f2 FROM t ORDER BY c LIMIT 4)"
+    for i in range(3):
+        apart_ = " + ".join(f"CAST(t.f{j} IS DISTINCT FROM m.f{j} AS INTEGER)" for j in range(3))
+        modes += f",\nr{i} AS MATERIALIZED (SELECT f0, f1, f2, cnt, arg_min(c, d * 10 + c) AS c, min(d) AS d FROM (SELECT t.*, m.c, {apart_} AS d FROM t, m{i} m) GROUP BY f0, f1, f2, cnt)"
+        best = ", ".join(f"coalesce((SELECT f{j} FROM r{i} WHERE r{i}.c = m.c GROUP BY f{j} ORDER BY sum(cnt) DESC, f{j} LIMIT 1), f{j}) AS f{j}" for j in range(3))
+        modes += f",\nm{i + 1} AS MATERIALIZED (SELECT c, {best} FROM m{i} m)"
+    bit = lambda f, v: f"(SELECT b FROM n WHERE n.field = {f} AND n.value = {v})"
+    halves = f"""WITH {gen.tuples_sql(plain_sql(wl.SIX), ['a', 'b', 'c'])}, n AS MATERIALIZED (SELECT field, value, CAST(1 << (row_number() OVER (ORDER BY field, value) - 1) AS BIGINT) AS b FROM nodes),
+ k AS (SELECT cnt, {' | '.join(bit(i, f'f{i}') for i in range(3))} AS mask FROM t), s AS (SELECT range AS side FROM range(1 << (SELECT count(*) FROM n)) WHERE range % 2 = 1 AND bit_count(range) = (SELECT count(*) // 2 FROM n)),
+ z AS (SELECT side, sum(CASE WHEN mask & side = mask OR mask & side = 0 THEN 0 ELSE cnt END) AS cut FROM k, s GROUP BY side)
+ SELECT min(cut) AS crossing, (SELECT count(*) // 2 FROM n) AS half FROM z"""
     return {
-        "five_region_basins": measured(plain_sql(wl.FIVE), TF, 0.2, 5, 12),
-        "complete_union_starts": " UNION ALL ".join(out),
-        "basin_measure": measured(planted.complete_union_sql(4, 2), three, 0.25, 4, 12),
-        "basin_discovery": measured(TWO, TF, 0.5, 4, 6),
-        "masking_basins": " UNION ALL ".join(masks),
+        "spectral_partition": spectral + " SELECT value AS node, round(w1, 4) AS w1, round(abs(w2), 4) AS w2 FROM x12",
+        "onehot_pca": axes + " SELECT field_name, value, round(w1, 4) + 0.0 AS w1, round(w2, 4) + 0.0 AS w2 FROM x5 JOIN nodes USING (field, value)",
+        "k_modes": modes + " SELECT c AS cluster, CAST(sum(cnt) AS BIGINT) AS rows, CAST(sum(cnt * d) AS BIGINT) AS cost FROM r2 GROUP BY c",
+        "brute_bisection": halves,
     }
 
 
-def twins() -> dict[str, str]:
-    return {**basins(), **readings(), **stops(), **accuracy(), **starts()}
+def twins(trade: str) -> dict[str, str]:
+    return {**basins(), **readings(), **stops(), **accuracy(), **starts(), **contrasted(trade)}
