@@ -6,7 +6,9 @@ explain most of what is left get tables of their own, boosted in the same way. A
 looked-up values, so every feature's and pair's share can be read from its table.
 
 The model is learned from at most `max_rows` labelled rows, picked by the hash of their ids. Every whole text is scored;
-null and empty texts have the features of an empty text. Without two labels in the sample all scores are the share of
+null and empty texts have the features of an empty text, null ids and repeated rows are scored like others, row by row, and
+other columns are left out. Rows with a null id or label teach nothing; of several labels of one id the greatest counts.
+Without two labels in the sample all scores are the share of
 label 1 (0.5 if there is no label).
 """
 

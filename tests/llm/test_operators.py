@@ -270,6 +270,37 @@ def test_quality(spark, odd):
     assert [r["score"] for r in quality.score(odd, empty).collect()] == [0.5] * odd.count()
 
 
+def features_slowly(text):
+    """The features of one text, counted one by one."""
+    data = (text or "").encode()
+    words, lines = data.split(), [x for x in data.split(b"\n") if x]
+    count = lambda chars: sum(data.count(bytes([c])) for c in chars)
+    low, up = count(b"abcdefghijklmnopqrstuvwxyz"), count(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ")
+    blank = count(b" \t\r\x0b\x0c\n")
+    n, total, letters = max(len(words), 1), max(len(data), 1), max(low + up, 1)
+    wide = sum(1 for c in data if c > 126 or (c < 32 and c not in b"\t\r\x0b\x0c\n") or c in b"`")
+    return [
+        np.log1p(len(data)), (total - blank) / n, up / letters, count(b"0123456789") / total, count(b"!?") / n, count(b"#$%&*+=@^_~\\/") / n,
+        count(b"|") / n, count(b".:;") / n, count(b",") / n, None if b"-" in data else wide / total, np.log1p(total / max(len(lines), 1)),
+        1 - len(set(lines)) / max(len(lines), 1), len(set(words)) / n, max((words.count(w) for w in words), default=0) / n,
+        sum(1 for w in words if len(w) < 4) / n, count(b"()[]{}<>\"'") / n,
+    ]
+
+
+def test_quality_features_and_tables():
+    rng = random.Random(2)
+    texts = [None, "", " \n ", "One, two! (three)", "é☃ ß\n\nx\nx"] + ["".join(rng.choice("aB3!#|.,\n ()é") for _ in range(rng.randrange(300))) for _ in range(60)]
+    got = quality.features(pa.array(texts))
+    for row, text in zip(got, texts, strict=True):
+        for name, a, b in zip(quality.NAMES, row, features_slowly(text), strict=True):
+            assert b is None or a == pytest.approx(b, abs=1e-12), (name, text)
+    x = got[:, :4]
+    model = quality.AdditiveModel([np.array([0.5, 2.0]), np.array([1.0]), np.zeros(0), np.array([0.0])], [np.array([1.0, -2.0, 3.0]), np.array([0.1, 0.2]), np.array([5.0]), np.array([-1.0, 1.0])], [(0, 1, np.arange(6.0).reshape(3, 2))], 0.3)
+    for row, margin in zip(x, model.margin(x), strict=True):
+        at = [sum(v >= c for c in cuts) for v, cuts in zip(row, model.cuts, strict=True)]
+        assert margin == pytest.approx(0.3 + sum(t[i] for t, i in zip(model.tables, at, strict=True)) + model.pairs[0][2][at[0], at[1]])
+
+
 def test_additive_model_learns_a_pair():
     rng = np.random.default_rng(1)
     x = rng.random((3000, 3))

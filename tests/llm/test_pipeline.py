@@ -14,6 +14,26 @@ if not os.path.exists(os.path.join(ROOT, "corpus_pipeline.py")):
     pytest.skip("no pipeline", allow_module_level=True)
 
 
+@pytest.mark.parametrize("rows", [0, 12])
+def test_stages_on_odd_tables(spark, rows):
+    """Nulls in every column, empty, repeated, tied and long texts, or none at all, from the first stage to the last."""
+    import corpus_pipeline as cp
+
+    passage = " ".join(f"word{i % 37} of{i % 11}" for i in range(80))
+    odd = [(1, passage, "en", "a", 1), (2, passage, "en", "a", 1), (2, passage, "en", "a", 1), (3, None, None, None, None), (4, "", "en", "b", 0), (5, "  \n\t ", None, "b", 5), (None, passage + " tail", "de", None, None), (6, "é" * 130 + passage, "fr", "c", 9), (7, "x", "en", "a", 1), (8, "☃ 123 !!", "en", "a", 8), (9, "ab" * 40_000, "en", "b", None), (10, passage.upper(), "en", "c", 2)]
+    docs = spark.createDataFrame(odd[:rows], "doc_id long, text string, lang string, source string, n_chars long")
+    for name, stage in cp.STAGES[:-1]:
+        docs = stage(spark, docs, SMALL)
+        assert docs.columns == ["doc_id", "text", "lang", "source", "n_chars"], name
+        docs = spark.createDataFrame(docs.collect(), docs.schema)
+        assert not rows or {7, 8} <= {r["doc_id"] for r in docs.collect()}
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    model = pieces.Pieces.load()
+    got = cp.STAGES[-1][1](spark, docs, SMALL).collect()
+    assert sorted((r["doc_id"] or -1, model.decode(r["ids"])) for r in got) == sorted((r["doc_id"] or -1, r["text"]) for r in docs.collect())
+    assert not rows or (3 not in texts and 4 not in texts)  # the mix takes no empty documents
+
+
 def test_stages(spark):
     import corpus_pipeline as cp
 
