@@ -120,6 +120,17 @@ def episodes(df: DataFrame, order: list[str], item: str, width: int, seq: list[s
     return rows.select("first", F.explode("later").alias("second")).groupBy("first", "second").agg(F.count("*").alias("support")).where(F.col("support") >= min_support)
 
 
+def episode_triples(df: DataFrame, order: list[str], item: str, width: int, seq: list[str], min_support: int = 1) -> DataFrame:
+    """first, second, third, support: items that follow one another, in this order, in windows of `width` items; a window
+    is counted by its first item, once for each triple."""
+    w = Window.partitionBy(*seq).orderBy(*order)
+    later = [f"_{j}" for j in range(1, width)]
+    pairs = F.array_distinct(F.array(*[F.struct(F.col(a).alias("second"), F.col(b).alias("third")) for a, b in combinations(later, 2)]))
+    rows = df.select(F.col(item).alias("first"), *[F.lead(item, j).over(w).alias(f"_{j}") for j in range(1, width)]).select("first", pairs.alias("pairs"))
+    rows = rows.select("first", F.explode("pairs").alias("x")).select("first", "x.*").where("second is not null and third is not null")
+    return rows.groupBy("first", "second", "third").agg(F.count("*").alias("support")).where(F.col("support") >= min_support)
+
+
 def onehot_pca(enc: Encoded, m: int = 2, iters: int = 25, seed: int = 3) -> DataFrame:
     """field, node_id, w1..wm: principal axes of the one-hot encoded, centred table, by orthogonal power iteration on pair
     counts (the covariance is pair counts plus frequencies minus the product of the means)."""

@@ -557,16 +557,28 @@ def triangle_average(spark, sf_dir):
     return theory.neighbour_average(edges, x, 5).select("node", F.round("x", 6).alias("x"))
 
 
+def _who_wins(spark, crossings: int) -> DataFrame:
+    out = []
+    for a, b in ((2, 1), (3, 2), (4, 2)):
+        enc = encode(planted.complete_union(spark, a, b, crossings=crossings), ["f0", "f1", "f2"])
+        ends = bs.iterate_many(enc, init_many(enc, list(range(1, 33))), Spec(Combiner.product()), 6)
+        of = lambda x: F.sum(F.when(F.col("value").startswith(x), F.col("weight"))).alias(x.lower())
+        sums = ends.join(enc.nodes, ["field", "node_id"]).groupBy("run_id").agg(of("A"), of("B"))
+        won = sums.agg(F.avg((F.col("a") > F.col("b")).cast("double"))).first()[0]
+        out.append((a, b, 32, float(won), theory.larger_wins_bound(a, b)))
+    return rows_of(spark, out, "a int, b int, starts int, larger double, bound double")
+
+
 @query()
 def complete_union_starts(spark, sf_dir):
     """a, b, starts, larger (share that went to the larger hypergraph), bound (least chance by the theorem)."""
-    out = []
-    for a, b in ((2, 1), (3, 2)):
-        enc = encode(planted.complete_union(spark, a, b), ["f0", "f1", "f2"])
-        ends = bs.iterate_many(enc, init_many(enc, list(range(1, 17))), Spec(Combiner.product()), 6)
-        won = ends.join(enc.nodes, ["field", "node_id"]).groupBy("run_id").agg(F.sum(F.when(F.col("value").startswith("A"), F.col("weight"))).alias("a"), F.sum(F.when(F.col("value").startswith("B"), F.col("weight"))).alias("b")).agg(F.avg((F.col("a") > F.col("b")).cast("double"))).first()[0]
-        out.append((a, b, 16, float(won), theory.larger_wins_bound(a, b)))
-    return rows_of(spark, out, "a int, b int, starts int, larger double, bound double")
+    return _who_wins(spark, 0)
+
+
+@query()
+def crossing_union_starts(spark, sf_dir):
+    """The same with two tuples across the two hypergraphs."""
+    return _who_wins(spark, 2)
 
 
 @query(planted.complete_union_sql(3, 2))
@@ -706,6 +718,13 @@ def episodes(spark, sf_dir):
     return baselines.episodes(load(spark, sf_dir, "events"), ["ts", "event_id"], "event_type", 4, ["user_id"])
 
 
+@query("""WITH l AS (SELECT event_id, event_type AS first, lead(event_type, 1) OVER s AS x, lead(event_type, 2) OVER s AS y, lead(event_type, 3) OVER s AS z FROM events WINDOW s AS (PARTITION BY user_id ORDER BY ts, event_id)),
+ p AS (SELECT event_id, first, x AS second, y AS third FROM l UNION ALL SELECT event_id, first, x, z FROM l UNION ALL SELECT event_id, first, y, z FROM l)
+SELECT first, second, third, count(DISTINCT event_id) AS support FROM p WHERE second IS NOT NULL AND third IS NOT NULL GROUP BY 1, 2, 3""")
+def episode_triples(spark, sf_dir):
+    return baselines.episode_triples(load(spark, sf_dir, "events"), ["ts", "event_id"], "event_type", 4, ["user_id"])
+
+
 @query()
 def k_modes(spark, sf_dir):
     rows, _, _ = baselines.k_modes(load(spark, sf_dir, "part"), PF, 4, 3)

@@ -60,13 +60,15 @@ def two_sets(spark, n_a: int = 1000, n_b: int = 1100, width: int = 40, table: in
     return rows.unionByName(planted_rows(spark, (table + 1) * n_b, width, "B", width=width, skip=table * n_b))
 
 
-def complete_union(spark, a: int, b: int, k: int = 3) -> DataFrame:
-    """Every choice of one of a values from each of k fields, and the same for b other values."""
+def complete_union(spark, a: int, b: int, k: int = 3, crossings: int = 0) -> DataFrame:
+    """Every choice of one of a values from each of k fields, and the same for b other values; and a few tuples across,
+    whose last member is of the other kind than the rest."""
 
     def whole(n: int, name: str) -> DataFrame:
         return spark.range(n**k).select(*[F.concat(F.lit(name), (F.floor(F.col("id") / n**i) % n).cast("string")).alias(f"f{i}") for i in range(k)])
 
-    return whole(a, "A").unionByName(whole(b, "B"))
+    across = [F.concat(F.lit("B" if i == k - 1 else "A"), F.pmod("id", F.lit(b if i == k - 1 else a)).cast("string")).alias(f"f{i}") for i in range(k)]
+    return whole(a, "A").unionByName(whole(b, "B")).unionByName(spark.range(crossings).select(*across))
 
 
 def truth(spark, groups: dict[str, range], fields: int = 3) -> DataFrame:
@@ -107,8 +109,10 @@ def two_sets_sql(n_a: int = 1000, n_b: int = 1100, width: int = 40) -> str:
     return f"SELECT * FROM ({planted_rows_sql(n_a, 0, 'A', width=width)}) UNION ALL SELECT * FROM ({planted_rows_sql(n_b, width, 'B', width=width)})"
 
 
-def complete_union_sql(a: int, b: int, k: int = 3) -> str:
+def complete_union_sql(a: int, b: int, k: int = 3, crossings: int = 0) -> str:
     part = lambda n, name: "SELECT " + ", ".join(f"'{name}' || CAST((range // {n**i}) % {n} AS VARCHAR) AS f{i}" for i in range(k)) + f" FROM range({n**k})"
-    return f"{part(a, 'A')} UNION ALL {part(b, 'B')}"
+    last = lambda i: ("B", b) if i == k - 1 else ("A", a)
+    across = ", ".join(f"'{last(i)[0]}' || CAST(range % {last(i)[1]} AS VARCHAR) AS f{i}" for i in range(k))
+    return f"{part(a, 'A')} UNION ALL {part(b, 'B')}" + (f" UNION ALL SELECT {across} FROM range({crossings})" if crossings else "")
 
 

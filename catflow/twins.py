@@ -161,12 +161,17 @@ def accuracy() -> dict[str, str]:
 
 def starts() -> dict[str, str]:
     """Many starts: who wins, and which end states are nearly parallel."""
-    three, out = ["f0", "f1", "f2"], []
-    for a, b in ((2, 1), (3, 2)):
-        cols = tuple(f"w{i}" for i in range(1, 17))
-        ctes, last = gen.rounds_sql(3, "product", 6, gen.start_sql("many", 3, list(range(1, 17))), cols=cols)
-        sums = " UNION ALL ".join(f"SELECT sum(CASE WHEN value LIKE 'A%' THEN {c} END) AS a, sum(CASE WHEN value LIKE 'B%' THEN {c} END) AS b FROM {last}" for c in cols)
-        out.append(f"SELECT {a} AS a, {b} AS b, 16 AS starts, avg(CASE WHEN a > b THEN 1.0 ELSE 0.0 END) AS larger, {larger_wins_bound(a, b)!r}::DOUBLE AS bound FROM (WITH {gen.tuples_sql(planted.complete_union_sql(a, b), three)},\n{ctes}\n{sums})")
+    three = ["f0", "f1", "f2"]
+
+    def who_wins(crossings: int) -> str:
+        out = []
+        for a, b in ((2, 1), (3, 2), (4, 2)):
+            cols = tuple(f"w{i}" for i in range(1, 33))
+            ctes, last = gen.rounds_sql(3, "product", 6, gen.start_sql("many", 3, list(range(1, 33))), cols=cols)
+            sums = " UNION ALL ".join(f"SELECT sum(CASE WHEN value LIKE 'A%' THEN {c} END) AS a, sum(CASE WHEN value LIKE 'B%' THEN {c} END) AS b FROM {last}" for c in cols)
+            base = planted.complete_union_sql(a, b, crossings=crossings)
+            out.append(f"SELECT {a} AS a, {b} AS b, 32 AS starts, avg(CASE WHEN a > b THEN 1.0 ELSE 0.0 END) AS larger, {larger_wins_bound(a, b)!r}::DOUBLE AS bound FROM (WITH {gen.tuples_sql(base, three)},\n{ctes}\n{sums})")
+        return " UNION ALL ".join(out)
 
     def measured(base: str, fields: list[str], eps: float, most: int, rounds: int) -> str:
         n = starts_needed(eps, most)
@@ -182,7 +187,8 @@ SELECT basin_id, count(*) AS runs, round(count(*) / {float(n)}, 6) AS measure FR
 
     return {
         "five_region_basins": measured(plain_sql(wl.FIVE), TF, 0.2, 5, 12),
-        "complete_union_starts": " UNION ALL ".join(out),
+        "complete_union_starts": who_wins(0),
+        "crossing_union_starts": who_wins(2),
         "basin_measure": measured(planted.complete_union_sql(4, 2), three, 0.25, 4, 12),
         "basin_discovery": measured(TWO, TF, 0.5, 4, 6),
         "masking_basins": _masked(plain_sql(wl.DOC_FIELDS), ["lang", "source", "quality", "toxic"], "en", "'lang=en'"),
