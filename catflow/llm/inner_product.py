@@ -10,7 +10,8 @@ are found by brute force over all rows, and the cheapest setting that reaches `r
 is compared, repeats over the tables counted, estimated on at most `fit_rows` rows. Without such a setting the cells are so
 wide that the probes reach all rows. Every row is indexed in every table; buckets of more than `block` rows are split
 into blocks, to each of which the bucket's queries go, so a hot bucket is shared by many tasks and no pairs are written
-out: a task keeps the best k of each query. Queries whose buckets held fewer than k candidates (and fewer than there are)
+out: a task keeps the best k of each query, and of these only what reaches the k-th best score in the sample of rows,
+which every true neighbour does. Queries whose buckets held fewer than k candidates (and fewer than there are)
 are asked again, some thousands at a time, against all rows in blocks, so every query gets its k.
 
 Scores are inner products of the original vectors in double precision; ties go to the smaller id. Vectors that are
@@ -21,7 +22,7 @@ repeated rows of one id count once, and an id with several vectors by the best o
 from __future__ import annotations
 
 import itertools
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 from functools import lru_cache
 
 import numpy as np
@@ -51,6 +52,8 @@ class Index:
     tables: int = 4
     functions: int = 6
     seed: int = 7
+    sample_ids: np.ndarray = field(default_factory=lambda: np.zeros(0, np.int64))
+    sample: np.ndarray | None = None  # some rows, at most fit_rows
 
     def cells(self, vectors: np.ndarray, query: bool) -> np.ndarray:
         """Position of each vector on each projection, in cell widths: (tables, rows, functions)."""
@@ -85,6 +88,16 @@ class Index:
         order = self.order(place)[..., : self.probes]
         return self.named(self.keys(np.floor(place)[:, :, None, :] + patterns(self.functions)[order]))
 
+    def bound(self, vectors: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
+        """A score that the k-th neighbour of each query has at least: that of the k-th best id of the sample."""
+        if self.sample is None or len(np.unique(self.sample_ids)) <= k:
+            return np.full(len(ids), -np.inf)
+        query, _, score = _best(vectors, ids, self.sample, self.sample_ids, k)[:3]
+        least = np.full(len(ids), np.inf)
+        np.minimum.at(least, query, score)
+        least[np.bincount(query, minlength=len(ids)) < k] = -np.inf
+        return least - 1e-9 * (1 + np.abs(least))
+
     def buckets(self, vectors: np.ndarray) -> np.ndarray:
         """The bucket of each row in each table: (tables, rows)."""
         return self.named(self.keys(np.floor(self.cells(vectors, False))))
@@ -176,6 +189,8 @@ def fit(rows: DataFrame, every: int, k: int, recall: float = 0.95, fit_queries:
     if not len(near):
         return index
     base = np.array([r["v"] for r in some])
+    held = int(shape["n"]) // 8  # so that many more than k rows reach the bound and probes needn't find all of them
+    index.sample_ids, index.sample = np.array([r["vec_id"] for r in some[:held]], np.int64), base[:held]
     best = None
     index.tables = max(TABLES)
     for index.functions, index.width in itertools.product(FUNCTIONS, WIDTHS):
@@ -233,13 +248,22 @@ def search(vectors: DataFrame, every: int = 20, k: int = 20, key: str = "vec_id"
                 take = np.tile(np.repeat(np.arange(len(ids)), keys.shape[-1]), own.tables)
                 yield pa.RecordBatch.from_arrays([pa.array(keys.ravel()), pa.array(ids[take])], ["bucket", "vec_id"])
 
+    def bounded(batches):
+        own = shared.value
+        for batch in batches:
+            for at in range(0, batch.num_rows, 512):
+                part = batch.slice(at, 512)
+                least = own.bound(_matrix(part.column(1), size), part.column(0).to_numpy(), k)
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(least)], ["vec_id", "v", "least"])
+
     base = settle(rows.mapInArrow(lean(hashed), "bucket long, vec_id long, v array<double>").select("bucket", "vec_id", F.col("v").cast("array<float>").alias("f"), F.when(F.col("v") != F.col("v").cast("array<float>").cast("array<double>"), F.col("v")).alias("d")), "ann-base")
     blocks = base.groupBy("bucket").agg(F.count("*").alias("n")).select("bucket", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
     vector = F.coalesce("d", F.col("f").cast("array<double>"))
-    held = base.join(blocks, "bucket").select("bucket", F.pmod(F.xxhash64("vec_id"), F.col("blocks")).cast("int").alias("block"), F.lit(0).alias("kind"), "vec_id", vector.alias("v"))
+    held = base.join(blocks, "bucket").select("bucket", F.pmod(F.xxhash64("vec_id"), F.col("blocks")).cast("int").alias("block"), F.lit(0).alias("kind"), "vec_id", vector.alias("v"), F.lit(0.0).alias("least"))
     asked = rows.where(F.pmod("vec_id", F.lit(every)) == 0)
     visits = asked.mapInArrow(lean(probed), "bucket long, vec_id long").join(blocks, "bucket").select("vec_id", "bucket", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"))
-    visits = visits.join(asked, "vec_id").select("bucket", "block", F.lit(1).alias("kind"), "vec_id", "v")
+    with_bounds = asked.mapInArrow(lean(bounded), "vec_id long, v array<double>, least double")
+    visits = visits.join(with_bounds, "vec_id").select("bucket", "block", F.lit(1).alias("kind"), "vec_id", "v", "least")
     dealt = held.unionByName(visits).repartition("bucket", "block").sortWithinPartitions("bucket", "block", "kind")
 
     def ranked(batches):
@@ -250,8 +274,8 @@ def search(vectors: DataFrame, every: int = 20, k: int = 20, key: str = "vec_id"
             return pa.RecordBatch.from_arrays([pa.array(p) for p in parts], ["query_id", "vec_id", "score"])
 
         for batch in batches:
-            bucket, block, kind, key_, vec = (batch.column(i) for i in range(5))
-            bucket, block, kind, key_, vec = bucket.to_numpy(), block.to_numpy(), kind.to_numpy(), key_.to_numpy(), _matrix(vec, size)
+            bucket, block, kind, key_, least = (batch.column(i).to_numpy() for i in (0, 1, 2, 3, 5))
+            vec = _matrix(batch.column(4), size)
             cut = np.flatnonzero((bucket[1:] != bucket[:-1]) | (block[1:] != block[:-1]) | (kind[1:] != kind[:-1])) + 1
             found = []
             for a, b in itertools.pairwise([0, *cut.tolist(), len(bucket)]):
@@ -267,7 +291,8 @@ def search(vectors: DataFrame, every: int = 20, k: int = 20, key: str = "vec_id"
                     ids, x = [own_ids], [own_x]
                     for i in range(a, b, 512):
                         qi, near, score, _ = _best(vec[i : min(b, i + 512)], key_[i : min(b, i + 512)], own_x, own_ids, k)
-                        found.append((key_[i : min(b, i + 512)][qi], near, score))
+                        fine = score >= least[i : min(b, i + 512)][qi]
+                        found.append((key_[i : min(b, i + 512)][qi[fine]], near[fine], score[fine]))
             if found:
                 best = list(_cut(*(np.concatenate([best[j], *(f[j] for f in found)]) for j in range(3)), k))
             if len(best[0]) > 2_000_000:
