@@ -661,9 +661,9 @@ def separation_rounds(spark, sf_dir):
 @query()
 def rule_comparison(spark, sf_dir):
     """rule, iters to 90 % of the larger set (-1: not within the rounds), monotone."""
-    out = []
+    out, enc = [], encode(planted.two_sets(spark), ["f0", "f1", "f2"])
     for rule in ("absmax", "power5", "power3", "power2", "sum", "product"):
-        shares = wl.w05_rule_comparison(spark, rule)
+        shares = wl.w05_rule_comparison(spark, rule, enc=enc)
         n = measures.iters_to(shares)
         out.append((rule, -1 if n is None else n, measures.is_monotone(shares)))
     return rows_of(spark, out, "rule string, iters int, monotone boolean")

@@ -88,9 +88,9 @@ def w04_random_columns(spark, sf_dir, columns_: int = 2, extra: int = 100, rule:
     return measures.starts_purity(enc, w, planted.truth(spark, {"A": range(10)}), starts)
 
 
-def w05_rule_comparison(spark, rule: str, rounds: int = 12, seed: int = 1, q: int = 20, width: int = 40) -> list[float]:
+def w05_rule_comparison(spark, rule: str, rounds: int = 12, seed: int = 1, q: int = 20, width: int = 40, enc: Encoded | None = None) -> list[float]:
     """Share of the larger set's nodes among the q heaviest of their fields, after each round (q / width at best)."""
-    enc = encode(planted.two_sets(spark, width=width), ["f0", "f1", "f2"])
+    enc = enc or encode(planted.two_sets(spark, width=width), ["f0", "f1", "f2"])
     truth = planted.truth(spark, {"B": range(width, 2 * width)})
     combiner = Combiner.power(2, allow_even=True) if rule == "power2" else RULES[rule]
     found = run(enc, init_random(enc, seed), Spec(combiner), rounds, trace=True)
