@@ -11,6 +11,7 @@ from tests.test_queries import QUERIES, cells, duck  # noqa: F401
 
 MOVED = {
     "brute_bisection": "lineitem",
+    "complete_union": "lineitem",
 }
 
 
