@@ -13,6 +13,7 @@ MOVED = {
     "brute_bisection": "lineitem",
     "complete_union": "lineitem",
     "signed_root": "customer",
+    "source_range": "orders",
 }
 
 
