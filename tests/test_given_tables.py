@@ -14,6 +14,7 @@ MOVED = {
     "complete_union": "lineitem",
     "signed_root": "customer",
     "source_range": "orders",
+    "starts_needed": "lineitem",
 }
 
 
