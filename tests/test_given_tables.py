@@ -15,6 +15,7 @@ MOVED = {
     "signed_root": "customer",
     "source_range": "orders",
     "starts_needed": "lineitem",
+    "triangle_average": "lineitem",
 }
 
 
