@@ -16,6 +16,7 @@ MOVED = {
     "source_range": "orders",
     "starts_needed": "lineitem",
     "triangle_average": "lineitem",
+    "two_sets": "orders",
 }
 
 
