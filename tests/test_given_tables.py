@@ -17,6 +17,7 @@ MOVED = {
     "starts_needed": "lineitem",
     "triangle_average": "lineitem",
     "two_sets": "orders",
+    "udf_scalar_pandas": "orders",
 }
 
 
