@@ -30,10 +30,11 @@ from struct import pack
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from catflow.llm.common import lean, settle, ship, table
+from catflow.llm.common import lean, settle, ship, slabs, table
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
@@ -41,6 +42,8 @@ MARK = "▁"
 GIANT, CHUNK, FAN = 65_536, 32_768, 16
 UNITS = re.compile(f"{MARK}*[^{MARK}\\n]+|{MARK}+|\\n")
 FREE = (0, -1)
+#: Units and pairs of pieces that a worker remembers at most (units: twice, those of late and those before).
+UNITS_KEPT, PAIRS_KEPT = 40_000, 300_000
 
 
 @dataclass
@@ -54,12 +57,13 @@ class Pieces:
     safe: bool  # no piece stands across a cut
     _pairs: dict[int, bool] = field(default_factory=dict)
     _memo: dict[str, bytes] = field(default_factory=dict)
+    _before: dict[str, bytes] = field(default_factory=dict)
     _trie: dict = field(default_factory=dict)
     _raw: list[bytes] = field(default_factory=list)
     unknown: float = 0.0
 
     def __getstate__(self):
-        return {**self.__dict__, "_pairs": {}, "_memo": {}, "_trie": {}, "_raw": []}
+        return {**self.__dict__, "_pairs": {}, "_memo": {}, "_before": {}, "_trie": {}, "_raw": []}
 
     @classmethod
     def make(cls, pieces: list[tuple[str, float]], byte_ids: list[int], merges: bool, normal: list[bool] | None = None) -> Pieces:
@@ -106,7 +110,7 @@ class Pieces:
         known = self._pairs.get(key)
         if known is None:
             x, y = self.texts[left], self.texts[right]
-            if len(self._pairs) > 2_000_000:
+            if len(self._pairs) >= PAIRS_KEPT:
                 self._pairs.clear()
             known = self._pairs[key] = self.merged(x + y) == [x, y]
         return known
@@ -206,14 +210,17 @@ class Pieces:
         """Ids of a text between two safe cuts, as 32-bit numbers."""
         known = self._memo.get(text)
         if known is None:
-            ids = self.only_path(text) if self.merges else None
-            if ids is None:
-                _, start, piece = self.solve(text)
-                ids = self.trace(text, start, piece, 0, len(text))
-            known = pack(f"{len(ids)}i", *ids)
-            if len(self._memo) > 400_000:
-                self._memo.clear()
-            self._memo[text] = known
+            known = self._before.get(text)
+            if known is None:
+                ids = self.only_path(text) if self.merges else None
+                if ids is None:
+                    _, start, piece = self.solve(text)
+                    ids = self.trace(text, start, piece, 0, len(text))
+                known = pack(f"{len(ids)}i", *ids)
+            if len(self._memo) >= UNITS_KEPT:  # what is used again moves on, the rest goes
+                self._before, self._memo = self._memo, {}
+            if len(text) <= 64:
+                self._memo[text] = known
         return known
 
     # ------------------------------------------------------------ whole texts
@@ -421,8 +428,10 @@ def encoded(docs: DataFrame, model: Pieces, key: str = "doc_id", giant: int = GI
     def whole(batches):
         own = shared.value
         for batch in batches:
-            ids = [None if not x.is_valid else own.encode(x.as_py()) for x in batch.column(1)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(ids, pa.list_(pa.int32()))], ["key", "ids"])
+            for a, b in slabs(pc.fill_null(pc.binary_length(batch.column(1)), 0).to_numpy(zero_copy_only=False)):
+                part = batch.slice(a, b - a)
+                ids = [None if not x.is_valid else own.encode(x.as_py()) for x in part.column(1)]
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(ids, pa.list_(pa.int32()))], ["key", "ids"])
 
     short = rows.where(F.col("text").isNull() | ~long_).mapInArrow(lean(whole), "key long, ids array<int>")
     near = model.longest
