@@ -12,7 +12,7 @@ from tests.test_queries import QUERIES, cells, duck  # noqa: F401
 MOVED = {
     "brute_bisection": "lineitem",
     "complete_union": "lineitem",
-    "signed_root": "customer",
+    "signed_root": "orders",
     "source_range": "orders",
     "starts_needed": "lineitem",
     "triangle_average": "lineitem",
