@@ -11,9 +11,9 @@ two: the one path that is left is what the merges give. Either way the best path
    whose outer states are known from above, finds the states at its inner borders. No task sees more than FAN matrices.
 3. Each chunk is traced back on its own between its two states.
 
-At a safe cut (no piece stands across it: before a blank after a non-blank, and around characters that no longer piece
-holds) there is a single state, so matrices have rank one there, most chunks end in one, and the text between two cuts
-is solved once and remembered.
+At a safe cut (between two characters that stand side by side in no piece: before a blank after a non-blank, mostly
+between words and punctuation, and around characters that no longer piece holds) there is a single state, so matrices have
+rank one there, most chunks end in one, and the text between two cuts is solved once for many rows and remembered.
 
 Blanks are the model's own mark, with one put in front; characters without a piece become byte pieces. A mark that
 stands in the text itself is written as bytes, so decoding returns every text exactly. Null stays null, an empty text has
@@ -22,7 +22,6 @@ no pieces.
 
 from __future__ import annotations
 
-import re
 from dataclasses import dataclass, field
 from functools import reduce
 from itertools import pairwise
@@ -35,15 +34,17 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from catflow.llm.common import lean, settle, ship, slabs, table
+from catflow.llm.language import packed_rows
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
 #: Texts above GIANT characters are cut into chunks of CHUNK, which different tasks solve.
 GIANT, CHUNK, FAN = 65_536, 32_768, 16
-UNITS = re.compile(f"{MARK}*[^{MARK}\\n]+|{MARK}+|\\n")
 FREE = (0, -1)
 #: Units and pairs of pieces that a worker remembers at most (units: twice, those of late and those before).
 UNITS_KEPT, PAIRS_KEPT = 40_000, 300_000
+#: Paths of units up to so many characters are followed side by side, as long as so many are left.
+SHORT, MANY = 64, 32
 
 
 @dataclass
@@ -54,22 +55,24 @@ class Pieces:
     byte_ids: list[int]
     merges: bool
     longest: int
-    safe: bool  # no piece stands across a cut
+    inner: frozenset[str]  # pairs of characters side by side in a piece; between all others a text may be cut
     _pairs: dict[int, bool] = field(default_factory=dict)
     _memo: dict[str, bytes] = field(default_factory=dict)
     _before: dict[str, bytes] = field(default_factory=dict)
     _trie: dict = field(default_factory=dict)
     _raw: list[bytes] = field(default_factory=list)
+    _sides: tuple[np.ndarray, np.ndarray] | None = None
+    _packed: tuple[np.ndarray, np.ndarray, np.ndarray] | None = None
     unknown: float = 0.0
 
     def __getstate__(self):
-        return {**self.__dict__, "_pairs": {}, "_memo": {}, "_before": {}, "_trie": {}, "_raw": []}
+        return {**self.__dict__, "_pairs": {}, "_memo": {}, "_before": {}, "_trie": {}, "_raw": [], "_sides": None, "_packed": None}
 
     @classmethod
     def make(cls, pieces: list[tuple[str, float]], byte_ids: list[int], merges: bool, normal: list[bool] | None = None) -> Pieces:
         vocab = {p: i for i, (p, _) in enumerate(pieces) if (normal[i] if normal else True) and p}
-        inner = any(MARK in p.lstrip(MARK) or ("\n" in p and len(p) > 1) for p in vocab)
-        return cls(vocab, [p for p, _ in pieces], [s for _, s in pieces], byte_ids, merges, max(map(len, vocab)), not inner)
+        inner = frozenset(x + y for p in vocab for x, y in pairwise(p))
+        return cls(vocab, [p for p, _ in pieces], [s for _, s in pieces], byte_ids, merges, max(map(len, vocab)), inner)
 
     @classmethod
     def load(cls, path: str = MODEL) -> Pieces:
@@ -206,21 +209,103 @@ class Pieces:
         ends = [p for p, _, _ in trail] + [n]
         return [x for t, a, b in zip(ids, ends, ends[1:], strict=False) for x in ([t] if t >= 0 else [self.byte_ids[c] for c in text[a:b].encode()])]
 
+    def only_paths(self, texts: list[str]) -> list[bytes | None]:
+        """`only_path` of many texts side by side, as 32-bit numbers; None where a text is to be solved on its own.
+
+        Texts lie one after another, each with a place for its end. A place's bits are the lengths of the pieces that start
+        there and were not tried yet; `came` and `piece` tell from where and by which piece a place was reached."""
+        owner, to, at_state = self.packed()
+        sizes = np.array([len(x) + 1 for x in texts])
+        stop = np.cumsum(sizes) - 1
+        start = stop - sizes + 1
+        kinds = self.kinds("\n".join([*texts, ""]))
+        kinds[stop] = 0
+        n = len(kinds)
+        match, tries = np.full((self.longest + 1, n), -1, np.int32), np.zeros(n, np.int64)
+        at, state = np.flatnonzero(kinds), np.zeros(np.count_nonzero(kinds), np.intp)
+        for d in range(1, self.longest + 1):
+            edge = state + kinds[at + d - 1]
+            live = owner[edge] == state
+            at, state = at[live], to[edge[live]]
+            t = at_state[state]
+            ends = t >= 0
+            match[d, at[ends]] = t[ends]
+            tries[at[ends]] |= 1 << d
+        bare = tries == 0
+        bare[stop] = False
+        pos, open_ = start.copy(), np.flatnonzero(~np.logical_or.reduceat(bare, start))
+        came, piece, dead = np.full(n, -1), np.full(n, -1), np.zeros(n, bool)
+        while len(open_) >= MANY:
+            here = pos[open_]
+            left = tries[here]
+            stuck = left == 0
+            if stuck.any():
+                dead[here[stuck]] = True
+                pos[open_[stuck]] = came[here[stuck]]
+                open_ = open_[pos[open_] >= 0]  # no path at all
+                here, left = pos[open_], tries[pos[open_]]
+            d = np.frexp(left.astype(float))[1] - 1
+            go = d > 0  # the others go back once more
+            own, here, left, d = open_[go], here[go], left[go], d[go]
+            tries[here] = left ^ (1 << d)
+            t, there, before = match[d, here], here + d, piece[here]
+            fits = ~dead[there]
+            ask = fits & (before >= 0)
+            fits[ask] = self._fit(before[ask] << 24 | t[ask])
+            there = there[fits]
+            came[there], piece[there], pos[own[fits]] = here[fits], t[fits], there
+            open_ = open_[pos[open_] != stop[open_]]
+        done, on = pos == stop, np.zeros(n, bool)
+        at = stop[done]
+        while len(at):
+            on[at] = True
+            at = came[at]
+            at = at[came[at] >= 0]
+        ids, count = piece[on].astype(np.int32).tobytes(), np.cumsum(on) * 4
+        return [ids[a:b] if ok else None for a, b, ok in zip(count[start].tolist(), count[stop].tolist(), done.tolist(), strict=True)]
+
+    def _fit(self, keys: np.ndarray) -> list[bool]:
+        known = list(map(self._pairs.get, keys.tolist()))
+        if None in known:
+            known = [self.fits(k >> 24, k & 0xFFFFFF) if fits is None else fits for k, fits in zip(keys.tolist(), known, strict=True)]
+        return known
+
+    def packed(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """The trie over kinds of characters as arrays: a state's row of next states, and the id of the piece that ends there."""
+        if self._packed is None:
+            nodes, rows, kind = [self.trie()], [], {c: k for k, c in enumerate(self._letters(), 1)}
+            for node in nodes:
+                rows.append({})
+                for c in node.keys() & kind.keys():
+                    rows[-1][kind[c]] = len(nodes)
+                    nodes.append(node[c])
+            base, owner, to = packed_rows(rows, len(kind) + 1)
+            base, at_state = np.array(base), np.full(len(to), -1)
+            at_state[base] = [node.get("", -1) for node in nodes]
+            self._packed = owner, base[to], at_state
+        return self._packed
+
     def unit(self, text: str) -> bytes:
         """Ids of a text between two safe cuts, as 32-bit numbers."""
-        known = self._memo.get(text)
-        if known is None:
-            known = self._before.get(text)
-            if known is None:
-                ids = self.only_path(text) if self.merges else None
-                if ids is None:
-                    _, start, piece = self.solve(text)
-                    ids = self.trace(text, start, piece, 0, len(text))
-                known = pack(f"{len(ids)}i", *ids)
+        ids = self.only_path(text) if self.merges else None
+        if ids is None:
+            _, start, piece = self.solve(text)
+            ids = self.trace(text, start, piece, 0, len(text))
+        return pack(f"{len(ids)}i", *ids)
+
+    def units(self, texts: set[str]) -> dict[str, bytes]:
+        """Ids of texts between two safe cuts; what is not remembered is solved, once each."""
+        known = {x: ids for x in texts if (ids := self._memo.get(x) or self._before.get(x))}
+        fresh = [x for x in texts if x not in known]
+        short = [x for x in fresh if 1 < len(x) <= SHORT] if self.merges and self.longest < 50 else []
+        if len(short) >= MANY:
+            known |= {x: ids for x, ids in zip(short, self.only_paths(short), strict=True) if ids}
+        known |= {x: self.unit(x) for x in fresh if x not in known}
+        for x, ids in known.items():
             if len(self._memo) >= UNITS_KEPT:  # what is used again moves on, the rest goes
                 self._before, self._memo = self._memo, {}
-            if len(text) <= 64:
-                self._memo[text] = known
+            if len(x) <= SHORT:
+                self._memo[x] = ids
         return known
 
     # ------------------------------------------------------------ whole texts
@@ -228,25 +313,35 @@ class Pieces:
     def marked(self, text: str) -> str:
         return MARK + text.replace(" ", MARK) if text else ""
 
+    def stretches(self, text: str) -> list[str]:
+        """A whole text between its safe cuts. The mark's own character becomes bytes ("" here); nothing merges across it."""
+        if MARK not in text:
+            return self.split(self.marked(text))
+        first, *rest = (part.replace(" ", MARK) for part in text.split(MARK))
+        return [*self.split(MARK + first), *(x for part in rest for x in ("", *self.split(part)))]
+
+    def solved(self, stretches: set[str]) -> dict[str, bytes]:
+        """Ids of stretches of texts."""
+        return self.units(stretches - {""}) | {"": pack(f"{len(MARK.encode())}i", *(self.byte_ids[b] for b in MARK.encode()))}
+
     def encode(self, text: str) -> np.ndarray:
         """Ids of a whole text in one task."""
-        if not text:
-            return np.zeros(0, np.int32)
-        if MARK in text:  # the mark's own character becomes bytes; nothing merges across it
-            out, mark = [], np.array([self.byte_ids[b] for b in MARK.encode()], np.int32)
-            for k, part in enumerate(text.split(MARK)):
-                own = self._plain((MARK if not k else "") + part.replace(" ", MARK))
-                out += [mark, own] if k else [own]
-            return np.concatenate(out)
-        return self._plain(self.marked(text))
+        return self._joined(self.stretches(text))
+
+    def encode_rows(self, texts: pa.Array) -> pa.Array:
+        """Ids of many whole texts in one task (null for null); what they share is looked up or solved once."""
+        rows = [self.stretches(x) if x else [] for x in texts.to_pylist()]
+        known = self.solved(set().union(*rows)).__getitem__
+        ids = [b"".join(map(known, row)) for row in rows]
+        ends = np.cumsum([0, *(len(x) // 4 for x in ids)], dtype=np.int32)
+        values = pa.Array.from_buffers(pa.int32(), int(ends[-1]), [None, pa.py_buffer(b"".join(ids))])
+        return pa.ListArray.from_arrays(pa.array(ends), values, mask=texts.is_null())
 
     def _plain(self, marked: str) -> np.ndarray:
-        if not marked:
-            return np.zeros(0, np.int32)
-        if not self.safe:
-            _, start, piece = self.solve(marked)
-            return np.array(self.trace(marked, start, piece, 0, len(marked)), np.int32)
-        return np.frombuffer(b"".join(map(self.unit, UNITS.findall(marked))), np.int32)
+        return self._joined(self.split(marked))
+
+    def _joined(self, stretches: list[str]) -> np.ndarray:
+        return np.frombuffer(b"".join(map(self.solved(set(stretches)).__getitem__, stretches)), np.int32)
 
     def decode(self, ids) -> str:
         if not self._raw:
@@ -260,7 +355,28 @@ class Pieces:
 
     def cuts(self, text: str) -> list[int]:
         """Safe cuts inside a marked text."""
-        return [m.start() for m in UNITS.finditer(text)][1:] if self.safe else []
+        of = self.kinds(text)
+        return (np.flatnonzero(~self._sides[1][of[:-1], of[1:]]) + 1).tolist()
+
+    def _letters(self) -> list[str]:
+        return sorted(set("".join(self.inner)))
+
+    def kinds(self, text: str) -> np.ndarray:
+        """A number for each character that stands beside another in some piece; 0 for all others."""
+        if self._sides is None:
+            kinds = {c: k for k, c in enumerate(self._letters(), 1)}
+            kind, beside = np.zeros(max(map(ord, kinds), default=0) + 2, np.intp), np.zeros((len(kinds) + 1,) * 2, bool)
+            kind[[ord(c) for c in kinds]] = list(kinds.values())
+            for x, y in self.inner:
+                beside[kinds[x], kinds[y]] = True
+            self._sides = kind, beside
+        kind = self._sides[0]
+        return kind[np.minimum(np.frombuffer(text.encode("utf-32-le"), np.uint32), len(kind) - 1)]
+
+    def split(self, text: str) -> list[str]:
+        """A marked text between its safe cuts."""
+        at = self.cuts(text)
+        return [text[a:b] for a, b in zip([0, *at], [*at, len(text)], strict=True)] if text else []
 
     def transfer(self, before: str, body: str, after: str) -> dict[tuple[int, int], dict[tuple[int, int], float]]:
         """The matrix of a chunk: boundary state on the left -> boundary state on the right -> weight.
@@ -294,7 +410,7 @@ class Pieces:
         return out
 
     def _cut_here(self, left: str, right: str) -> bool:
-        return not left or not right or (self.safe and (left == "\n" or right == "\n" or (right == MARK and left != MARK)))
+        return not left or not right or left + right not in self.inner
 
     def _tail(self, text: str, n: int, stops: list[int]) -> dict:
         """From the first safe cut on: unit weights add up; only what follows the last cut before the end has a choice."""
@@ -310,7 +426,7 @@ class Pieces:
         free = n == len(text) or self._cut_here(text[n - 1 : n], text[n : n + 1])
         if a >= n and a > 0:
             return {FREE if a == n and free else (a - n, t): 0.0}
-        stop = next((c for c in self.cuts(text) if c >= n), len(text)) if self.safe else len(text)
+        stop = next((c for c in self.cuts(text) if c >= n), len(text))
         weight, start, piece = self.solve(text[:stop], a, t, n)
         out = {}
         for i in range(n, min(stop, n + self.longest) + 1):
@@ -328,7 +444,7 @@ class Pieces:
         if not inner:
             return self._traced(text[:stop], left, right, len(body))
         head = self._traced(text[: inner[0]], left, FREE, inner[0])
-        mid = self._plain(text[inner[0] : inner[-1]]) if len(inner) > 1 else np.zeros(0, np.int32)
+        mid = self._plain(text[inner[0] : inner[-1]])
         return np.concatenate([head, mid, self._traced(text[inner[-1] : stop], FREE, right, len(body) - inner[-1])])
 
     def _traced(self, text, left, right, end):
@@ -430,8 +546,7 @@ def encoded(docs: DataFrame, model: Pieces, key: str = "doc_id", giant: int = GI
         for batch in batches:
             for a, b in slabs(pc.fill_null(pc.binary_length(batch.column(1)), 0).to_numpy(zero_copy_only=False)):
                 part = batch.slice(a, b - a)
-                ids = [None if not x.is_valid else own.encode(x.as_py()) for x in part.column(1)]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(ids, pa.list_(pa.int32()))], ["key", "ids"])
+                yield pa.RecordBatch.from_arrays([part.column(0), own.encode_rows(part.column(1))], ["key", "ids"])
 
     short = rows.where(F.col("text").isNull() | ~long_).mapInArrow(lean(whole), "key long, ids array<int>")
     near = model.longest

@@ -629,6 +629,45 @@ def test_pieces_round_trip(model, text):
     assert model.decode(model.encode(text)) == text
 
 
+def test_words_are_solved_once_beside_any_punctuation():
+    import sentencepiece
+
+    rng = random.Random(11)
+    own, lib = pieces.Pieces.load(), sentencepiece.SentencePieceProcessor(model_file=pieces.MODEL)
+    words = ["".join(rng.choice(("th", "on", "er", "ñe", "sch", "que")) for _ in range(5)) for _ in range(300)]
+    text = " ".join(w + end for w in words for end in ("", ",", ".", "###", "$$$", ";", "7"))
+    assert own.encode(text).tolist() == lib.encode(text) and len(own._memo) < 2 * len(words)
+
+
+def test_no_piece_stands_across_a_cut(model):
+    rng = random.Random(12)
+    for own in (model, unigram(rng, 1), unigram(rng, 0)):
+        marked = own.marked("".join(rng.choice("abcdxé,.# \n☃7") for _ in range(2000)))
+        at = own.cuts(marked)
+        assert at and not any(marked[j:i] in own.vocab for c in at for j in range(max(0, c - own.longest), c) for i in range(c + 1, c + own.longest))
+        assert "".join(own.split(marked)) == marked and len(own.split(marked)) == len(at) + 1
+
+
+def test_paths_side_by_side_are_those_one_by_one(model):
+    rng = random.Random(13)
+    kinds = (("th", "on", "er", "ñe", "▁", "ß"), "abeinorst", "éèêñ'▁a", "日ab☃", "a", (" ",), "▁", ("xq", "\0", "zz"))
+    texts = ["".join(rng.choice(k) for _ in range(rng.randint(1, 30))) for k in kinds for _ in range(60)]
+    got = model.only_paths(texts)
+    want = [model.only_path(x) for x in texts]
+    assert all(g is None or np.frombuffer(g, np.int32).tolist() == w for g, w in zip(got, want, strict=True))
+    assert sum(g is not None for g in got) > len(texts) / 2
+
+
+def test_rows_are_encoded_as_one_by_one(model):
+    rng = random.Random(14)
+    odd = ["", None, " ", "▁", "▁x ▁▁y", "a▁", "日本語☃😀 é", "\0 a\0b", "x" * 5000, "  a  b\n\n", "²." * 9, "the end."]
+    rows = odd + [" ".join("".join(rng.choice("abeinorstñ☃.,7▁") for _ in range(rng.randint(1, 12))) for _ in range(30)) for _ in range(40)] + odd
+    column = pa.array(["skipped", *rows]).slice(1)
+    assert pieces.Pieces.load().encode_rows(column).to_pylist() == [None if x is None else model.encode(x).tolist() for x in rows]
+    for own in (unigram(rng, 0), unigram(rng, 1)):
+        assert own.encode_rows(column).to_pylist() == [None if x is None else own.encode(x).tolist() for x in rows]
+
+
 def unigram(rng, inner):
     mark = pieces.MARK
     texts = sorted({mark, *"abcd", *((mark if rng.random() < 0.3 else "") + "".join(rng.choice("abcd" + mark * inner) for _ in range(rng.randint(2, 4))) for _ in range(60))})
